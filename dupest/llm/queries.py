@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from dupest.llm import bpe, token_file, url_filter
+from dupest.llm import bpe, line_dedup, minhash, pii, token_file, url_filter
 from dupest.llm.shared import read
 
 
@@ -24,13 +25,61 @@ def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_file.token_files(read(spark, sf_dir, "documents"), word_bpe_path())
 
 
+def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts and digests of the spans that ``find_pii`` finds."""
+    found = pii.find_pii(read(spark, sf_dir, "documents"))
+
+    def of(*kinds: str):
+        return F.filter("spans", lambda s: s["kind"].isin(*kinds))
+
+    return found.select(
+        "doc_id",
+        *[F.size(of(k)).cast("long").alias(f"n_{k}") for k in pii.BASE],
+        F.sha2(pii.listed(of(*pii.BASE)), 256).alias("base_sha256"),
+        pii.listed(F.col("spans")).alias("spans"),
+        F.array_join(F.transform("spans", lambda s: s["score"].cast("string")), ",").alias("scores"),
+    )
+
+
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each document of a source loses, and the digest of its cleaned text."""
+    cleaned = line_dedup.drop_boilerplate(read(spark, sf_dir, "documents"))
+    return cleaned.select("doc_id", "source", "n_lines", "n_dropped", F.md5("text").alias("text_md5"))
+
+
+def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(read(spark, sf_dir, "documents"), k=3, percent=85)
+
+
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge_urls(read(spark, sf_dir, "pages")).drop("pattern")
 
 
+OP6_SQL = f"""
+WITH pages AS (
+  SELECT doc_id, source, text, coalesce(source, chr(0)) AS host, string_split(text, chr(10)) AS lines FROM documents
+), once AS (
+  SELECT DISTINCT host, text FROM pages WHERE text IS NOT NULL
+), each AS (
+  SELECT DISTINCT host, text, line
+  FROM (SELECT host, text, trim(unnest(string_split(text, chr(10))), E' \\t\\n\\x0b\\f\\r') AS line FROM once) WHERE line <> ''
+), bad AS (
+  SELECT e.host, e.line FROM each e JOIN (SELECT host, count(*) AS total FROM once GROUP BY host) t USING (host)
+  GROUP BY e.host, e.line, t.total HAVING count(*) >= {line_dedup.LEAST_PAGES} AND count(*) > {line_dedup.RATIO}::DOUBLE * t.total
+), cut AS (
+  SELECT p.doc_id, p.source, p.text, p.lines,
+    list_filter(p.lines, lambda x: NOT list_contains(coalesce(b.bad, []), trim(x, E' \\t\\n\\x0b\\f\\r'))) AS kept
+  FROM pages p LEFT JOIN (SELECT host, list(line) AS bad FROM bad GROUP BY host) b USING (host)
+)
+SELECT doc_id, source, coalesce(len(lines), 0)::BIGINT AS n_lines, coalesce(len(lines) - len(kept), 0)::BIGINT AS n_dropped,
+  md5(array_to_string(kept, chr(10))) AS text_md5
+FROM cut
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and name[2].isdigit()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op6_line_dedup": OP6_SQL}

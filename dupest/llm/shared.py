@@ -54,3 +54,11 @@ SPACE = r"[\x20\x09-\x0D]"
 def words(text: Column) -> Column:
     """Runs of anything but ASCII white space; null and empty texts have none."""
     return F.filter(F.split(F.coalesce(text, F.lit("")), f"{SPACE}+"), lambda w: w != "")
+
+
+def let(value: Column, body) -> Column:
+    """``body`` of a value that is computed once a row, though lambdas in it use it many times.
+
+    A plain column that an optimizer rule moves into a lambda would be computed once an element.
+    """
+    return F.transform(F.array(value), body)[0]
