@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dupest.llm import bpe, line_dedup, minhash, pii, token_file, url_filter
+from dupest.llm import bpe, decontam, line_dedup, minhash, pii, quality, sql, token_file, toxicity, url_filter, warc
 from dupest.llm.shared import read
 
 
@@ -17,6 +17,14 @@ def word_bpe_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge(read(spark, sf_dir, "documents")).drop("clean_text")
+
+
+def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.overlaps(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+
+
 def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(read(spark, sf_dir, "documents"), word_bpe_path(), with_ids=False)
 
@@ -47,34 +55,21 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cleaned.select("doc_id", "source", "n_lines", "n_dropped", F.md5("text").alias("text_md5"))
 
 
+def op9_warc_fixity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Archive of all pages and a replica damaged on purpose (pages with id % 211 = 7), audited."""
+    return warc.fixity(read(spark, sf_dir, "pages"), flip_every=211)
+
+
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(read(spark, sf_dir, "documents"), k=3, percent=85)
 
 
-def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return url_filter.judge_urls(read(spark, sf_dir, "pages")).drop("pattern")
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.judge(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
 
 
-OP6_SQL = f"""
-WITH pages AS (
-  SELECT doc_id, source, text, coalesce(source, chr(0)) AS host, string_split(text, chr(10)) AS lines FROM documents
-), once AS (
-  SELECT DISTINCT host, text FROM pages WHERE text IS NOT NULL
-), each AS (
-  SELECT DISTINCT host, text, line
-  FROM (SELECT host, text, trim(unnest(string_split(text, chr(10))), E' \\t\\n\\x0b\\f\\r') AS line FROM once) WHERE line <> ''
-), bad AS (
-  SELECT e.host, e.line FROM each e JOIN (SELECT host, count(*) AS total FROM once GROUP BY host) t USING (host)
-  GROUP BY e.host, e.line, t.total HAVING count(*) >= {line_dedup.LEAST_PAGES} AND count(*) > {line_dedup.RATIO}::DOUBLE * t.total
-), cut AS (
-  SELECT p.doc_id, p.source, p.text, p.lines,
-    list_filter(p.lines, lambda x: NOT list_contains(coalesce(b.bad, []), trim(x, E' \\t\\n\\x0b\\f\\r'))) AS kept
-  FROM pages p LEFT JOIN (SELECT host, list(line) AS bad FROM bad GROUP BY host) b USING (host)
-)
-SELECT doc_id, source, coalesce(len(lines), 0)::BIGINT AS n_lines, coalesce(len(lines) - len(kept), 0)::BIGINT AS n_dropped,
-  md5(array_to_string(kept, chr(10))) AS text_md5
-FROM cut
-"""
+def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filter.judge_urls(read(spark, sf_dir, "pages")).drop("pattern")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -82,4 +77,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_line_dedup": OP6_SQL}
+    return {"op1_quality": sql.op1(), "op4_decontamination": sql.op4(), "op6_line_dedup": sql.op6(), "op8_url_filter": sql.op8(), "op9_warc_fixity": sql.op9()}
