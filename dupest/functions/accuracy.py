@@ -62,7 +62,7 @@ def relative_error(truth: Column, estimate: Column) -> Column:
 
 def alpha_beta_holds(errors: Sequence[float], alpha: float, beta: float) -> bool:
     """Whether at most a share 1 - beta of the errors reaches alpha."""
-    return sum(abs(e) >= alpha for e in errors) <= (1 - beta) * len(errors)
+    return sum(abs(e) >= alpha for e in errors) <= (1 - beta) * len(errors) * (1 + 1e-12)
 
 
 def correct_collisions(distinct: Column, slots: int) -> Column:

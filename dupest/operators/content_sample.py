@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
@@ -61,7 +62,10 @@ def estimate(blocks: DataFrame, flt: Filter, total_bytes: int | None = None, **o
         unit = F.col("size") if options.get("unit", "bytes") == "bytes" else F.lit(1)
         sample = distinct_sample(blocks.observe(seen, F.sum(unit).alias("total")), flt).persist()
         sample.count()
-        total_bytes = seen.get["total"] or 0
+        try:
+            total_bytes = seen.get["total"] or 0
+        except Py4JJavaError:  # an input known to be empty is folded away, and the observation with it
+            total_bytes = blocks.agg(F.sum(unit)).first()[0] or 0
     else:
         sample = distinct_sample(blocks, flt)
     return estimate_of(sample, flt, total_bytes, **options)
