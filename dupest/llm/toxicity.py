@@ -86,7 +86,7 @@ class Model:
 def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) -> Model:
     """Joint training of embeddings and softmax; ``prior`` is the share of label 1 among all training rows."""
     labels = np.asarray(labels, float)
-    share = labels.mean() if len(labels) else 0.5
+    share = labels.mean() if len(labels) else 0.0
     prior = min(max(prior, 1e-4), 1 - 1e-4)
     if not 0 < share < 1:
         return Model(np.zeros(BUCKETS, np.float32), float(np.log(prior / (1 - prior))))
