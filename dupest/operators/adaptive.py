@@ -65,26 +65,40 @@ def initial_filter(seed: int, m0: int | None = None, blocks_hint: int | None = N
     return ResiduePath(m0, random.Random(seed + 1).randrange(m0), seed)
 
 
-def depth_histogram(blocks: DataFrame, path: ResiduePath) -> DataFrame:
-    """depth, n: distinct blocks by the deepest level they pass (at most 61 rows)."""
-    return distinct_sample(blocks, path.at(0)).groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(F.count("*").alias("n"))
+def depth_histogram(blocks: DataFrame, path: ResiduePath, unit: str = "blocks") -> DataFrame:
+    """depth, n: distinct blocks (or their bytes) by the deepest level they pass (at most 61 rows)."""
+    amount = F.count("*") if unit == "blocks" else F.sum("size")
+    return distinct_sample(blocks, path.at(0)).groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(amount.alias("n"))
 
 
-def adaptive_sample(blocks: DataFrame, target: int, path: ResiduePath, method: str = "depth") -> tuple[DataFrame, Filter]:
+def adaptive_sample(blocks: DataFrame, target: int, path: ResiduePath, method: str = "depth", unit: str = "blocks") -> tuple[DataFrame, Filter]:
     """The distinct sample at the level where tightening stops, and its filter.
 
+    The target counts distinct blocks or, for blocks of different sizes (``depth`` only), bytes.
+
     ``depth`` is pure SQL: distinct blocks are counted by depth and the level follows from 61
     numbers.  ``partition`` bounds memory: each task keeps about twice the target, at a level of
     its own on the common path; the merged samples are cut to the highest of these levels (a
     task knows nothing below its own) and tightened on.
     """
     if method == "depth":
-        counts = {r["depth"]: r["n"] for r in depth_histogram(blocks, path).collect()}
+        counts = {r["depth"]: r["n"] for r in depth_histogram(blocks, path, unit).collect()}
         flt = path.at(settle(counts, target))
         return distinct_sample(blocks, flt), flt
 
+    parts = partition_samples(blocks, target, path).persist()
+    level = parts.agg(F.max("level")).first()[0] or 0
+    merged = content_filter(parts, path.at(level)).groupBy("fp").agg(F.first("size").alias("size"))
+    counts = {r["depth"]: r["n"] for r in merged.groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(F.count("*").alias("n")).collect()}
+    flt = path.at(settle(counts, target, level))
+    return content_filter(merged, flt), flt
+
+
+def partition_samples(blocks: DataFrame, target: int, path: ResiduePath) -> DataFrame:
+    """fp, size, level, peak: what each task's sampler holds at its end, and the most it ever held after a check."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        level, flt = 0, path.at(0)
+        level, flt, peak = 0, path.at(0), 0
         fps, sizes = np.zeros(0, np.int64), np.zeros(0, np.int64)
         for batch in batches:
             f, s = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
@@ -96,14 +110,10 @@ def adaptive_sample(blocks: DataFrame, target: int, path: ResiduePath, method: s
                 flt = path.at(level)
                 ok = fps % flt.divisor == flt.remainder
                 fps, sizes = fps[ok], sizes[ok]
-        yield pa.RecordBatch.from_arrays([pa.array(fps), pa.array(sizes), pa.array(np.full(len(fps), level, np.int32))], ["fp", "size", "level"])
+            peak = max(peak, len(fps))
+        yield pa.RecordBatch.from_arrays([pa.array(fps), pa.array(sizes), pa.array(np.full(len(fps), level, np.int32)), pa.array(np.full(len(fps), peak, np.int64))], ["fp", "size", "level", "peak"])
 
-    parts = blocks.select("fp", "size").mapInArrow(run, "fp long, size long, level int").persist()
-    level = parts.agg(F.max("level")).first()[0] or 0
-    merged = content_filter(parts, path.at(level)).groupBy("fp").agg(F.first("size").alias("size"))
-    counts = {r["depth"]: r["n"] for r in merged.groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(F.count("*").alias("n")).collect()}
-    flt = path.at(settle(counts, target, level))
-    return content_filter(merged, flt), flt
+    return blocks.select("fp", "size").mapInArrow(run, "fp long, size long, level int, peak long")
 
 
 def shrink(sample: DataFrame, flt: Filter) -> DataFrame:

@@ -117,6 +117,14 @@ def mean_block_size(spark, d):
     return accuracy.mean_block_size(W.documents(spark, d))
 
 
+@query("sbar_modes", f"SELECT round(s.ss::DOUBLE / s.s, 6) AS sbar_exact, round(t.ss::DOUBLE / t.s, 6) AS sbar_sample, 64.0::DOUBLE AS sbar_known FROM ({_DISTINCT}) s, (SELECT sum(size) AS s, sum(size * size) AS ss FROM (SELECT fp, min(size) AS size FROM ({DOCS}) WHERE fp % 16 = 3 GROUP BY fp)) t")
+def sbar_modes(spark, d):
+    """The weighted mean size over all distinct blocks, over the sample's, and as the cutter promises it."""
+    b = W.documents(spark, d)
+    exact = accuracy.mean_block_size(b).select(F.col("sbar").alias("sbar_exact"))
+    return exact.crossJoin(estimate(b, FLT).select(F.col("sbar").alias("sbar_sample"))).withColumn("sbar_known", F.lit(float(W.SMALL)))
+
+
 def _sweep(source: str, divisors, most=1000) -> str:
     return f"""SELECT m::BIGINT AS divisor, x AS remainder, coalesce(n, 0) AS n_distinct, coalesce(b, 0)::BIGINT AS sample_bytes, (coalesce(b, 0) * m)::BIGINT AS est_distinct_bytes
 FROM (SELECT m, unnest(range(0, least(m, {most}))) AS x FROM (SELECT unnest({list(divisors)}) AS m))
@@ -222,6 +230,16 @@ def _adaptive(method):
 query("adaptive_final_sample", _FINAL)(_adaptive("depth"))
 
 
+BYTES_TARGET = 40_000
+
+
+@query("adaptive_bytes_target", _FINAL.replace("count(*) AS n FROM (SELECT fp, min(size)", "sum(size)::BIGINT AS n FROM (SELECT fp, min(size)").replace(f"// {TARGET}", f"// {BYTES_TARGET}").replace(f"2 * {TARGET}", f"2 * {BYTES_TARGET}"))
+def adaptive_bytes(spark, d):
+    """The target in bytes, for blocks of different sizes."""
+    sample, flt = adaptive.adaptive_sample(W.documents(spark, d), BYTES_TARGET, PATH, unit="bytes")
+    return sample.select("fp", "size", F.lit(flt.divisor).cast("long").alias("divisor"), F.lit(flt.remainder).cast("long").alias("remainder"))
+
+
 @query("adaptive_partition_sample")
 def adaptive_partition(spark, d):
     """Bounded per-partition samplers; how far each climbs depends on the partitions, so SQL has no say."""
@@ -388,6 +406,29 @@ def reads_by_target(spark, d):
 
 
 # ---------------------------------------------------------------- overhead
+@query("estimate_latency")
+def estimate_latency(spark, d):
+    """Seconds of an estimation operation on a stored sample, beside the initial scan's (timing: no SQL)."""
+    before, log, live = W.log_parts(spark, d)
+    store = maintenance.SampleStore(spark, scratch(spark, "store"))
+    began = time.time()
+    store.initial_scan(before, TARGET, ResiduePath(16, 3, 7))
+    scanned = time.time()
+    store.log_batch(log, 0)
+    e = store.estimate_now(live, live.agg(F.sum("size")).first()[0], _dead(log)).first()
+    return spark.createDataFrame([(scanned - began, time.time() - scanned, e["n_distinct"])], "scan_seconds double, estimate_seconds double, n_distinct long")
+
+
+@query("sampler_peak")
+def sampler_peak(spark, d):
+    """Most fingerprints that any task's sampler held after a check, by target (tasks differ: no SQL)."""
+    b, out = W.documents(spark, d), []
+    for target in (50, 270, 1000):
+        p = adaptive.partition_samples(b, target, ResiduePath(1, 0, 7))
+        out.append(p.agg(F.max("peak").alias("peak"), F.max("level").alias("level")).withColumn("target", F.lit(target)))
+    return union(out)
+
+
 @query("write_overhead")
 def write_overhead(spark, d):
     """Seconds to write all blocks with and without the sampler beside, by target divisor (timing: no SQL)."""
