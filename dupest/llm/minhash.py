@@ -15,7 +15,9 @@ Plan
    threshold go at once, and the rest are confirmed on the full sets.
 4. Rest: in buckets that still hold several components, members of different components that
    were not compared yet are paired and confirmed.  Links inside a component change nothing,
-   so no component is lost although copies are not expanded into all pairs.
+   so no component is lost although copies are not expanded into all pairs.  An exact bound
+   drops pairs inside the join: the bits in which two parity maps differ are never more than
+   the shingles that the sets do not share.
 5. Components by alternating large and small stars; each round is written to the shared
    folder.
 
@@ -31,7 +33,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dupest.llm.shared import kept
@@ -43,6 +45,9 @@ BLOCK = 8192
 #: Ids up to this many are sent to every executor (8 MB); beyond it the join shuffles.
 SMALL_IDS = 500_000
 
+#: Bits of a parity map.
+PARITY_BITS = 512
+
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
@@ -96,22 +101,29 @@ def half_keys(shingles: np.ndarray, m: int, half: int) -> np.ndarray:
     return key
 
 
+def parity_map(shingles: np.ndarray) -> np.ndarray:
+    """For each slot of the hash space, whether an odd number of the set's shingles falls in it."""
+    odd = np.bincount((shingles >> np.uint64(64 - 9)).astype(np.int64), minlength=PARITY_BITS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
 def sketches(docs: DataFrame, k: int, m: int, half: int) -> DataFrame:
-    """doc_id, n_shingles, class (128-bit hash of the set; null without a set), half keys."""
+    """doc_id, n_shingles, class (128-bit hash of the set; null without a set), half keys, parity map."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a in range(0, batch.num_rows, 500):
-                sizes, classes, keys = [], [], []
+                sizes, classes, keys, bits = [], [], [], []
                 for x in batch.column(1).slice(a, 500):
                     s = shingle_set(x.as_py(), k)
                     sizes.append(len(s))
                     classes.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
                     keys.append(half_keys(s, m, half).view(np.int64).tolist() if len(s) else None)
-                cols = [batch.column(0).slice(a, 500), pa.array(sizes, pa.int64()), pa.array(classes, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n_shingles", "class", "halves"])
+                    bits.append(parity_map(s).tolist())
+                cols = [batch.column(0).slice(a, 500), pa.array(sizes, pa.int64()), pa.array(classes, pa.binary()), *(pa.array(x, pa.list_(pa.int64())) for x in (keys, bits))]
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n_shingles", "class", "halves", "bits"])
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, class binary, halves array<long>")
+    return docs.mapInArrow(run, "doc_id long, n_shingles long, class binary, halves array<long>, bits array<long>")
 
 
 def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
@@ -136,17 +148,26 @@ def buckets(reps: DataFrame, m: int) -> DataFrame:
     return rows
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """The pairs (u, v) whose full sets reach the threshold."""
-    ids = kept(pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct(), "ids")
+def sets_of(ids: DataFrame, docs: DataFrame, k: int) -> DataFrame:
+    """id, shingles of the documents with these ids."""
+    ids = kept(ids.distinct(), "ids")
     if ids.count() <= SMALL_IDS:
         ids = F.broadcast(ids)
-    sets = kept(shingle_sets(docs.join(ids, docs["doc_id"] == ids["id"], "left_semi").select("doc_id", "text"), k), "sets")
+    return kept(shingle_sets(docs.join(ids, docs["doc_id"] == ids["id"], "left_semi").select("doc_id", "text"), k), "sets")
+
+
+def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (u, v) whose full sets reach the threshold."""
     one, two = sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), sets.select(F.col("id").alias("v"), F.col("shingles").alias("y"))
     both = F.size(F.array_intersect("x", "y"))
     return pairs.join(two, "v").join(one, "u").where(100 * both >= percent * (F.size("x") + F.size("y") - both)).select("u", "v").distinct()
 
 
+def unlike(a: str, b: str) -> Column:
+    """Shingles that two sets do not share, at least: the bits in which their parity maps differ."""
+    return sum((F.bit_count(F.col(f"{a}.bits")[i].bitwiseXOR(F.col(f"{b}.bits")[i])) for i in range(PARITY_BITS // 64)), F.lit(0))
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """id, component (smallest id reachable) of all ids that have an edge (u, v)."""
 
@@ -176,7 +197,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, m: int = 14,
     docs = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
     sketch = kept(sketches(docs, k, m, half), "sketches")
     known = sketch.where("class is not null and doc_id is not null")
-    reps = kept(known.groupBy("class").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("halves").alias("halves")), "classes")
+    reps = kept(known.groupBy("class").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("halves").alias("halves"), F.first("bits").alias("bits")), "classes")
     bucket = kept(buckets(reps, m), "buckets")
     may = F.col("p") * 100 >= F.col("q") * percent
 
@@ -192,23 +213,24 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, m: int = 14,
         mixed = known.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
         return known.join(mixed, "key")
 
-    same = reps.select("id").where("false").select(F.col("id").alias("u"), F.col("id").alias("v"))
     tried = kept(stars(bucket, F.min), "pairs")
-    edges = kept(confirmed(tried, docs, k, percent), "links")
+    edges = kept(confirmed(tried, sets_of(tried.select(F.explode(F.array("u", "v")).alias("id")), docs, k), percent), "links")
     comp = kept(components(edges), "components")
     rest = kept(several(bucket, comp), "mixed")
+    sets = sets_of(rest.select("id"), docs, k)
+    rest = kept(rest.join(reps.select("id", "bits"), "id"), "mixed")
     second = kept(stars(rest, F.max).join(tried, ["u", "v"], "left_anti"), "pairs")
     if not second.isEmpty():
-        edges = kept(edges.unionAll(confirmed(second, docs, k, percent)), "links")
+        edges = kept(edges.unionAll(confirmed(second, sets, percent)), "links")
         tried = tried.unionAll(second)
         comp = kept(components(edges), "components")
         rest = kept(several(rest.drop("component"), comp), "mixed")
         a, b = rest.alias("a"), rest.alias("b")
-        cross = a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.id") < F.col("b.id")) & (F.col("a.component") != F.col("b.component")) & (F.least("a.n", "b.n") * 100 >= F.greatest("a.n", "b.n") * percent))
+        may_link = (100 + percent) * unlike("a", "b") <= (100 - percent) * (F.col("a.n") + F.col("b.n"))
+        cross = a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.id") < F.col("b.id")) & (F.col("a.component") != F.col("b.component")) & may_link)
         third = kept(cross.select(F.col("a.id").alias("u"), F.col("b.id").alias("v")).distinct().join(tried, ["u", "v"], "left_anti"), "pairs")
         if not third.isEmpty():
-            comp = kept(components(edges.unionAll(confirmed(third, docs, k, percent))), "components")
-    del same
+            comp = kept(components(edges.unionAll(confirmed(third, sets, percent))), "components")
     class_comp = reps.join(comp, "id", "left").select("class", F.coalesce("component", "id").alias("component_id"))
     out = sketch.select("doc_id", "n_shingles", "class").join(class_comp, "class", "left")
     out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
