@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dupest.llm import decontam, line_dedup, quality, url_filter, warc
+from dupest.llm import decontam, line_dedup, quality, url_filter
 
 _SPACE = r"[\x20\x09-\x0D]"
 _ANY_WORD = r"[^\x20\x09-\x0D]"
@@ -96,8 +96,7 @@ FROM parts p LEFT JOIN best USING (page_id)
 def op9() -> str:
     line = "chr(13) || chr(10)"
     return f"""
-WITH r AS (SELECT page_id, page_id // {warc.PAGES_PER_FILE} AS shard, concat('WARC/1.0', {line}, 'WARC-Type: resource', {line}, 'WARC-Record-ID: <urn:page:', page_id, '>', {line},
+WITH r AS (SELECT page_id, concat('WARC/1.0', {line}, 'WARC-Type: resource', {line}, 'WARC-Record-ID: <urn:page:', page_id, '>', {line},
     'WARC-Target-URI: ', url, {line}, 'Content-Type: text/html', {line}, 'Content-Length: ', strlen(coalesce(html, '')), {line}, {line}, html, {line}, {line}) AS record FROM pages)
-SELECT page_id, shard, (sum(strlen(record)) OVER (PARTITION BY shard ORDER BY page_id) - strlen(record))::BIGINT AS record_offset,
-  strlen(record)::BIGINT AS record_length, sha256(record) AS sha256, page_id % 211 <> 7 AS intact FROM r
+SELECT page_id, strlen(record)::BIGINT AS record_length, sha256(record) AS sha256, page_id % 211 <> 7 AS intact FROM r
 """

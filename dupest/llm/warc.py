@@ -1,26 +1,28 @@
 """WARC files of pages, and their fixity audited by Merkle trees.
 
-An archive is a set of WARC files; its index (a table) has one row per record: file number,
-ordinal in the file, page, offset, length and SHA-256 of the record's bytes.
+An archive is a set of WARC files whose records are gzip members, one after the other; its
+index (a table) has one row per record: file number, ordinal in the file, page, offset and
+length of the member, and length and SHA-256 of the record itself.
 
-The tree over a replica: leaves are the digests of records in offset order; an inner node
+The tree over a replica: leaves are the digests of the stored members in
+offset order; an inner node
 digests up to ``FAN`` children in order and covers their range of offsets; a file's top node
 is a leaf of the tree over the archive's files.  Two replicas are compared at the root, and
 only children of nodes that differ are looked at further down, so an intact file costs one
 comparison and the rows compared grow with the damage, not with the archive.
 
-Scale: a file has a bounded number of records and one task writes it; inner nodes gather
-``FAN`` children and no group grows with the input.  Files are written under the name of the
-attempt, and the index of the attempt that succeeded names them.
+Scale: pages are written where they are read, without a shuffle, in files of a bounded number
+of records; inner nodes gather ``FAN`` children and no group grows with the input.  Files are
+written under the name of the attempt, and the index of the attempt that succeeded names them.
 
-Defined results: null URLs and bodies count as empty; pages with a null id go to file -1;
-repeated ids follow each other, in the order of URL and body; an empty table makes an empty
-archive, whose audit is empty; replicas may lack files or ends of files, which count as
+Defined results: null URLs and bodies count as empty; pages with a null or repeated id are
+records like any other; an empty table makes an empty archive, whose audit is empty; replicas may lack files or ends of files, which count as
 damaged records; other columns are not read.
 """
 
 from __future__ import annotations
 
+import gzip
 import hashlib
 import uuid
 from collections.abc import Iterator
@@ -33,9 +35,9 @@ from pyspark.sql import functions as F
 from dupest.llm.shared import kept, scratch
 from dupest.llm.token_file import _open as open_store
 
-#: Ids in the range of one file, and children of an inner node.
+#: Records of one file, and children of an inner node.
 PAGES_PER_FILE, FAN = 4096, 16
-INDEX = "shard long, ordinal long, page_id long, record_offset long, record_length long, sha256 string, file string"
+INDEX = "shard long, ordinal long, page_id long, member_offset long, member_length long, record_length long, sha256 string, file string"
 
 
 def record(page_id: int | None, url: str | None, body: str | None) -> bytes:
@@ -46,7 +48,7 @@ def record(page_id: int | None, url: str | None, body: str | None) -> bytes:
 
 
 def parse_records(data: bytes) -> Iterator[tuple[int, int, dict[str, str], bytes]]:
-    """(offset, length, headers, body) of the records of a WARC file."""
+    """(offset, length, headers, body) of the records of an unpacked WARC file."""
     at = 0
     while at < len(data):
         end = data.index(b"\r\n\r\n", at)
@@ -58,47 +60,50 @@ def parse_records(data: bytes) -> Iterator[tuple[int, int, dict[str, str], bytes
 
 
 def write_archive(pages: DataFrame, folder: str, pages_per_file: int = PAGES_PER_FILE) -> DataFrame:
-    """Write WARC files of ascending page ids; returns the index."""
-    rows = pages.select(F.coalesce(F.floor(pages["page_id"] / pages_per_file), F.lit(-1)).cast("long").alias("shard"), pages["page_id"].cast("long").alias("page_id"), pages["url"].alias("url"), pages["html"].alias("html"))
-    n = max(1, rows.agg(F.count_distinct("shard")).first()[0])
+    """Write WARC files; returns the index."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out, shard, at, ordinal, name = None, None, 0, 0, ""
+        from pyspark import TaskContext
+
+        part = TaskContext.get().partitionId()
+        out, shard, at, ordinal, name = None, part << 20, 0, 0, ""
         for batch in batches:
             found = []
-            for own, page, url, html in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if own != shard:
+            for page, url, html in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if out is None or ordinal == pages_per_file:
                     if out is not None:
                         out.close()
+                        shard += 1
                     store, root = open_store(folder)
                     store.create_dir(root, recursive=True)
-                    name = f"pages-{own}-{uuid.uuid4().hex[:12]}.warc"
-                    out, shard, at, ordinal = store.open_output_stream(f"{root}/{name}"), own, 0, 0
+                    name = f"pages-{shard}-{uuid.uuid4().hex[:12]}.warc.gz"
+                    out, at, ordinal = store.open_output_stream(f"{root}/{name}", compression=None), 0, 0
                 data = record(page, url, html)
-                out.write(data)
-                found.append((shard, ordinal, page, at, len(data), hashlib.sha256(data).hexdigest(), f"{folder}/{name}"))
-                at, ordinal = at + len(data), ordinal + 1
+                member = gzip.compress(data, 4, mtime=0)
+                out.write(member)
+                found.append((shard, ordinal, page, at, len(member), len(data), hashlib.sha256(data).hexdigest(), f"{folder}/{name}"))
+                at, ordinal = at + len(member), ordinal + 1
             if found:
                 yield _batch(found)
         if out is not None:
             out.close()
 
-    placed = rows.repartition(min(n, 4096), "shard").sortWithinPartitions("shard", "page_id", "url", "html")
-    return kept(placed.mapInArrow(run, INDEX), "warc-index")
+    rows = pages.select(pages["page_id"].cast("long").alias("page_id"), pages["url"], pages["html"])
+    return kept(rows.mapInArrow(run, INDEX), "warc-index")
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.int64()] * 5 + [pa.string()] * 2
+    kinds = [pa.int64()] * 6 + [pa.string()] * 2
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], [f.split()[0] for f in INDEX.split(", ")])
 
 
 def copy_archive(index: DataFrame, folder: str, flip_every: int | None = None) -> DataFrame:
     """Copy the files; returns (shard, file) of the copies.
 
-    ``flip_every`` damages the copy for drills: the middle byte of each record whose page id
+    ``flip_every`` damages the copy for drills: the middle byte of each member whose page id
     it divides with remainder 7 is inverted.
     """
-    flips = F.collect_list(F.when(F.pmod("page_id", F.lit(flip_every)) == 7, F.col("record_offset") + F.floor(F.col("record_length") / 2))) if flip_every else F.array().cast("array<long>")
+    flips = F.collect_list(F.when(F.pmod("page_id", F.lit(flip_every)) == 7, F.col("member_offset") + F.floor(F.col("member_length") / 2))) if flip_every else F.array().cast("array<long>")
     files = index.groupBy("shard", "file").agg(flips.alias("flips")) if flip_every else index.select("shard", "file").distinct().withColumn("flips", flips)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -111,8 +116,8 @@ def copy_archive(index: DataFrame, folder: str, flip_every: int | None = None) -
                     data[at] ^= 255
                 to, root = open_store(folder)
                 to.create_dir(root, recursive=True)
-                name = f"copy-{row['shard']}-{uuid.uuid4().hex[:12]}.warc"
-                with to.open_output_stream(f"{root}/{name}") as f:
+                name = f"copy-{row['shard']}-{uuid.uuid4().hex[:12]}.warc.gz"
+                with to.open_output_stream(f"{root}/{name}", compression=None) as f:
                     f.write(bytes(data))
                 yield pa.RecordBatch.from_arrays([pa.array([row["shard"]], pa.int64()), pa.array([f"{folder}/{name}"])], ["shard", "file"])
 
@@ -121,7 +126,7 @@ def copy_archive(index: DataFrame, folder: str, flip_every: int | None = None) -
 
 def digests(index: DataFrame, files: DataFrame) -> DataFrame:
     """shard, ordinal, first, end, digest: SHA-256 of the bytes that a replica's files hold at the index's ranges."""
-    ranges = index.groupBy("shard").agg(F.array_sort(F.collect_list(F.struct("ordinal", "record_offset", "record_length"))).alias("ranges"))
+    ranges = index.groupBy("shard").agg(F.array_sort(F.collect_list(F.struct("ordinal", "member_offset", "member_length"))).alias("ranges"))
     work = ranges.join(files.select("shard", "file").distinct(), "shard", "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -132,8 +137,8 @@ def digests(index: DataFrame, files: DataFrame) -> DataFrame:
                 there = bool(store) and store.get_file_info(path).type == fs.FileType.File
                 f = store.open_input_file(path) if there else None
                 for r in row["ranges"]:
-                    data = f.read_at(r["record_length"], r["record_offset"]) if f and r["record_offset"] < f.size() else b""
-                    out.append((row["shard"], r["ordinal"], r["record_offset"], r["record_offset"] + r["record_length"], hashlib.sha256(data).hexdigest()))
+                    data = f.read_at(r["member_length"], r["member_offset"]) if f and r["member_offset"] < f.size() else b""
+                    out.append((row["shard"], r["ordinal"], r["member_offset"], r["member_offset"] + r["member_length"], hashlib.sha256(data).hexdigest()))
                 if f:
                     f.close()
                 cols = [pa.array(c, k) for c, k in zip(zip(*out, strict=True), [*[pa.int64()] * 4, pa.string()], strict=True)]
@@ -188,4 +193,4 @@ def fixity(pages: DataFrame, folder: str | None = None, flip_every: int | None =
     one = merkle_levels(digests(index, index.select("shard", "file")))
     two = merkle_levels(digests(index, copies))
     bad = audit(one, two).select("shard", F.col("node").alias("ordinal"), F.lit(False).alias("same"))
-    return index.join(bad, ["shard", "ordinal"], "left").select("page_id", "shard", "record_offset", "record_length", "sha256", F.coalesce("same", F.lit(True)).alias("intact"))
+    return index.join(bad, ["shard", "ordinal"], "left").select("page_id", "record_length", "sha256", F.coalesce("same", F.lit(True)).alias("intact"))
