@@ -37,6 +37,7 @@ GRAMS = (3, 4, 5, 6)
 DIM, STEPS, RATE, DECAY, SCALE = 8, 150, 0.05, 0.1, 50.0
 #: Buckets met fewer times than this in the sample learn nothing.
 LEAST_SEEN = 50
+WORDS_AT_ONCE = 50_000
 THRESHOLD = 0.3
 #: Words a worker keeps scores of (bounds its memory, not its results).
 CACHED_WORDS = 500_000
@@ -101,34 +102,54 @@ def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) ->
     pair, times = np.unique(doc * len(number) + word, return_counts=True)
     doc, word = pair // len(number), pair % len(number)
     part = times / np.maximum(np.bincount(doc, times, len(texts)), 1)[doc]
-    owner, bucket = gram_buckets(list(number))
-    seen = np.bincount(bucket, np.bincount(word, times, len(number))[owner], BUCKETS)
-    size = np.bincount(owner, minlength=len(number))
-    use = seen[bucket] >= LEAST_SEEN
-    owner, bucket = owner[use], bucket[use]
-    names, bucket = np.unique(bucket, return_inverse=True)
-    weight = SCALE / size[owner]
+    names = list(number)
+    often = np.bincount(word, times, len(names))
+    # n-grams are made twice, some words at a time, so that only those in use are ever held
+    seen, parts = np.zeros(BUCKETS), []
+    for a in range(0, len(names), WORDS_AT_ONCE):
+        owner, bucket = gram_buckets(names[a : a + WORDS_AT_ONCE])
+        seen += np.bincount(bucket, often[a + owner], BUCKETS)
+    used = np.flatnonzero(seen >= LEAST_SEEN)
+    place = np.full(BUCKETS, -1)
+    place[used] = np.arange(len(used))
+    for a in range(0, len(names), WORDS_AT_ONCE):
+        owner, bucket = gram_buckets(names[a : a + WORDS_AT_ONCE])
+        size = np.bincount(owner)
+        own = place[bucket]
+        parts.append((slice(a, a + len(size)), owner[own >= 0].astype(np.int32), own[own >= 0].astype(np.int32), SCALE / size))
+    n_words = len(names)
+    del names, number
+
+    def to_words(of_bucket: np.ndarray) -> np.ndarray:
+        out = np.empty(n_words)
+        for where, owner, bucket, weight in parts:
+            out[where] = np.bincount(owner, of_bucket[bucket], len(weight)) * weight
+        return out
+
+    def to_buckets(of_word: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(used))
+        for where, owner, bucket, weight in parts:
+            out += np.bincount(bucket, (of_word[where] * weight)[owner], len(used))
+        return out
 
     rng = np.random.default_rng(seed)
-    emb, out, bias = rng.uniform(-1, 1, (len(names), DIM)) / DIM, rng.normal(0, 0.1, (DIM, 2)), np.zeros(2)
+    emb, out, bias = rng.uniform(-1, 1, (len(used), DIM)) / DIM, rng.normal(0, 0.1, (DIM, 2)), np.zeros(2)
     state = [[np.zeros_like(x), np.zeros_like(x)] for x in (emb, out, bias)]
     for step in range(1, STEPS + 1):
         # two classes: what the loss sees, and what flows back, is the difference of the two
         side = out[:, 1] - out[:, 0]
-        of_word = np.bincount(owner, (emb @ side)[bucket] * weight, len(number))
-        logit = np.bincount(doc, of_word[word] * part, len(texts)) + bias[1] - bias[0]
+        logit = np.bincount(doc, to_words(emb @ side)[word] * part, len(texts)) + bias[1] - bias[0]
         delta = (1 / (1 + np.exp(-np.clip(logit, -500, 500))) - labels) / len(texts)
-        of_word = np.bincount(word, delta[doc] * part, len(number))
-        of_bucket = np.bincount(bucket, of_word[owner] * weight, len(names))
+        of_bucket = to_buckets(np.bincount(word, delta[doc] * part, n_words))
         pull = emb.T @ of_bucket
-        grads = (np.outer(of_bucket, side) + DECAY * emb / len(names), np.c_[-pull, pull] + DECAY * out, np.array([-delta.sum(), delta.sum()]))
+        grads = (np.outer(of_bucket, side) + DECAY * emb / max(1, len(used)), np.c_[-pull, pull] + DECAY * out, np.array([-delta.sum(), delta.sum()]))
         for x, g, (m, v) in zip((emb, out, bias), grads, state, strict=True):
             m += 0.1 * (g - m)
             v += 0.001 * (g * g - v)
             x -= RATE * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
     scored = emb @ out
     full = np.zeros(BUCKETS, np.float32)
-    full[names] = SCALE * (scored[:, 1] - scored[:, 0])
+    full[used] = SCALE * (scored[:, 1] - scored[:, 0])
     shift = np.log(prior / (1 - prior)) - np.log(share / (1 - share))
     return Model(full, float(bias[1] - bias[0] + shift))
 
