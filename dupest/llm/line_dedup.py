@@ -8,8 +8,8 @@ Scale: lines of a page are made distinct before they leave the row and counted w
 sums, so a host with a third of all pages is spread over its many lines.  A host's
 boilerplate lines number at most (its lines per page) / ratio, since each is on more than
 that share of the pages: the list beside each host is bounded by its average page and never
-by its number of pages.  It is joined to the pages by host (a small table is broadcast by
-Spark's own size check, a large one is shuffled and its skewed hosts split).
+by its number of pages.  It is joined to the pages by host: broadcast if it is counted and
+small, so that texts are not shuffled; otherwise shuffled, with skewed hosts split.
 
 Defined results: lines are cut at ``\\n`` and compared without outer white space; lines
 without a word are never counted and always kept; null text stays null, a null host is a
@@ -22,9 +22,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dupest.llm.shared import SPACE, fresh
+from dupest.llm.shared import SPACE, fresh, kept
 
 RATIO, LEAST_PAGES = 0.1, 5
+#: Boilerplate hashes up to this many are sent to every executor (8 MB); beyond it the join shuffles.
+SMALL_LINES = 1_000_000
 
 
 def trimmed(line: Column) -> Column:
@@ -45,7 +47,9 @@ def boilerplate(pages: DataFrame, host: Column, text: Column, ratio: float = RAT
 def drop_boilerplate(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, least_pages: int = LEAST_PAGES) -> DataFrame:
     """The rows with boilerplate lines taken out of the text, and two counts: n_lines, n_dropped."""
     key, bad = fresh(pages, "_host", "_bad")
-    found = boilerplate(pages, pages[host_col], pages[text_col], ratio, least_pages).select(F.col("host").alias(key), F.col("lines").alias(bad))
+    found = kept(boilerplate(pages, pages[host_col], pages[text_col], ratio, least_pages), "boilerplate").select(F.col("host").alias(key), F.col("lines").alias(bad))
+    if (found.agg(F.sum(F.size(bad))).first()[0] or 0) <= SMALL_LINES:
+        found = F.broadcast(found)
     rows = pages.withColumn(key, F.coalesce(pages[host_col].cast("string"), F.lit("\0"))).join(found, key, "left")
     lines = F.split(F.col(text_col), "\n")
     own = F.array_intersect(F.transform(lines, lambda x: F.xxhash64(trimmed(x))), F.col(bad))
