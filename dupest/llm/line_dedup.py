@@ -22,11 +22,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dupest.llm.shared import SPACE, fresh, kept
+from dupest.llm.shared import SPACE, fresh, kept, let
 
-RATIO, LEAST_PAGES = 0.1, 5
+#: Licence and rights notices stand on 0.5 to 2 % of a source's distinct texts: the ratio is set at the foot of that.
+RATIO, LEAST_PAGES = 0.005, 5
 #: Boilerplate hashes up to this many are sent to every executor (8 MB); beyond it the join shuffles.
 SMALL_LINES = 1_000_000
+#: Cells of a host's list, at most: a line is looked up in one cell, so that a long list costs a row no more than a short one.
+CELLS = 1024
 
 
 def trimmed(line: Column) -> Column:
@@ -44,16 +47,29 @@ def boilerplate(pages: DataFrame, host: Column, text: Column, ratio: float = RAT
     return each.join(total, "host").where(F.col("n") > F.lit(ratio) * F.col("total")).groupBy("host").agg(F.collect_list("line").alias("lines"))
 
 
+def in_cells(lines: Column) -> Column:
+    """Hashes dealt to cells by their remainder, about four to a cell."""
+
+    def dealt(cells: Column) -> Column:
+        return F.transform(F.sequence(F.lit(0).cast("long"), cells - 1), lambda i: F.filter(lines, lambda x: F.pmod(x, cells) == i))
+
+    return let(F.least(F.ceil(F.size(lines) / 4), F.lit(CELLS)).cast("long"), dealt)
+
+
 def drop_boilerplate(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, least_pages: int = LEAST_PAGES) -> DataFrame:
     """The rows with boilerplate lines taken out of the text, and two counts: n_lines, n_dropped."""
     key, bad = fresh(pages, "_host", "_bad")
     found = kept(boilerplate(pages, pages[host_col], pages[text_col], ratio, least_pages), "boilerplate").select(F.col("host").alias(key), F.col("lines").alias(bad))
-    if (found.agg(F.sum(F.size(bad))).first()[0] or 0) <= SMALL_LINES:
+    few = (found.agg(F.sum(F.size(bad))).first()[0] or 0) <= SMALL_LINES
+    found = found.withColumn(bad, in_cells(F.col(bad)))
+    if few:
         found = F.broadcast(found)
     rows = pages.withColumn(key, F.coalesce(pages[host_col].cast("string"), F.lit("\0"))).join(found, key, "left")
     lines = F.split(F.col(text_col), "\n")
-    own = F.array_intersect(F.transform(lines, lambda x: F.xxhash64(trimmed(x))), F.col(bad))
-    left = F.when(F.col(bad).isNull() | (F.size(own) == 0), lines).otherwise(F.filter(lines, lambda x: ~F.array_contains(own, F.xxhash64(trimmed(x)))))
+    # each line is hashed once, and looked up in the one cell that can hold it
+    hashed = F.transform(lines, lambda x: F.struct(x.alias("line"), F.xxhash64(trimmed(x)).alias("h")))
+    own = F.filter(hashed, lambda x: ~F.array_contains(F.get(F.col(bad), F.pmod(x["h"], F.size(bad)).cast("int")), x["h"]))
+    left = F.when(F.col(bad).isNull(), lines).otherwise(own["line"])
     n_lines, n_dropped, cut = fresh(pages, "n_lines", "n_dropped", "_left")
     out = rows.withColumn(cut, left)
     return out.select(

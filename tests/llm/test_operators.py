@@ -177,6 +177,16 @@ def test_line_dedup(spark, odd, none, clashing):
     assert mine.count() == 9 and set(clashing.columns) <= set(mine.columns)
 
 
+def test_rare_boilerplate_of_a_hot_source_goes(spark):
+    licence, shared = "Licensed under CC BY-NC 4.0.", "A long line that many pages share, " * 20
+    lines = lambda i: [f"own {i}", *[licence] * (i < 12), *[shared] * (20 <= i < 28), *["on five"] * (40 <= i < 45)]
+    rows = [(i, "\n".join(lines(i)), "en", "hot", 0) for i in range(1000)] + [(1000 + i, f"{licence}\ntext {i}", "en", "small", 0) for i in range(4)]
+    got = {r.doc_id: r for r in line_dedup.drop_boilerplate(spark.createDataFrame(rows, DOCS)).collect()}
+    assert all(got[i].text == f"own {i}" for i in [*range(12), *range(20, 28)])
+    assert got[40].text == "own 40\non five" and got[1000].text == f"{licence}\ntext 0"
+    assert sum(r.n_dropped for r in got.values()) == 12 + 8
+
+
 # ---------------------------------------------------------------- toxicity
 def test_toxicity_learns_subwords(spark):
     rng = random.Random(7)
