@@ -21,6 +21,7 @@ rows give repeated results; other columns are not read.
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -35,8 +36,8 @@ SAMPLE = (1500, 3000)
 BUCKETS = 1 << 19
 GRAMS = (3, 4, 5, 6)
 DIM, STEPS, RATE, DECAY, SCALE = 8, 150, 0.05, 0.1, 50.0
-#: Buckets met fewer times than this in the sample learn nothing.
-LEAST_SEEN = 50
+#: Buckets met fewer times than once for so many documents of the rarer label in the sample learn nothing.
+SEEN_PER = 30
 WORDS_AT_ONCE = 50_000
 THRESHOLD = 0.3
 #: Words a worker keeps scores of (bounds its memory, not its results).
@@ -84,6 +85,11 @@ class Model:
         return np.bincount(owner, self.bucket[bucket], len(words)) / np.maximum(n, 1)
 
 
+def least_seen(labels: np.ndarray) -> int:
+    """The floor follows the rarer label: 50 on a full sample, 1 (none) below 60 documents of it."""
+    return max(1, int(min(labels.sum(), len(labels) - labels.sum())) // SEEN_PER)
+
+
 def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) -> Model:
     """Joint training of embeddings and softmax; ``prior`` is the share of label 1 among all training rows."""
     labels = np.asarray(labels, float)
@@ -109,7 +115,7 @@ def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) ->
     for a in range(0, len(names), WORDS_AT_ONCE):
         owner, bucket = gram_buckets(names[a : a + WORDS_AT_ONCE])
         seen += np.bincount(bucket, often[a + owner], BUCKETS)
-    used = np.flatnonzero(seen >= LEAST_SEEN)
+    used = np.flatnonzero(seen >= least_seen(labels))
     place = np.full(BUCKETS, -1)
     place[used] = np.arange(len(used))
     for a in range(0, len(names), WORDS_AT_ONCE):
@@ -142,8 +148,11 @@ def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) ->
         delta = (1 / (1 + np.exp(-np.clip(logit, -500, 500))) - labels) / len(texts)
         of_bucket = to_buckets(np.bincount(word, delta[doc] * part, n_words))
         pull = emb.T @ of_bucket
-        grads = (np.outer(of_bucket, side) + DECAY * emb / max(1, len(used)), np.c_[-pull, pull] + DECAY * out, np.array([-delta.sum(), delta.sum()]))
-        for x, g, (m, v) in zip((emb, out, bias), grads, state, strict=True):
+        grads = [(out, np.c_[-pull, pull] + DECAY * out, state[1]), (bias, np.array([-delta.sum(), delta.sum()]), state[2])]
+        # the embeddings some rows at a time, so that no second table of them is made
+        cuts = [slice(a, a + WORDS_AT_ONCE) for a in range(0, len(used), WORDS_AT_ONCE)]
+        rows = ((emb[c], np.outer(of_bucket[c], side) + DECAY * emb[c] / len(used), [x[c] for x in state[0]]) for c in cuts)
+        for x, g, (m, v) in itertools.chain(rows, grads):
             m += 0.1 * (g - m)
             v += 0.001 * (g * g - v)
             x -= RATE * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)

@@ -209,6 +209,21 @@ def test_toxicity_learns_subwords(spark):
     assert toxicity.without_toxic(docs, marks).count() == sum(r.predicted == 0 for r in got)
 
 
+def test_toxicity_learns_from_a_few_marks(spark):
+    """A word met fewer than 50 times still counts: 20 toxic documents, each with it once."""
+    rng = random.Random(3)
+    docs = [(i, " ".join(rng.choice(["ander", "onest", "there", "stern", "erone"]) for _ in range(30)) + (" vilgro" if i % 10 == 0 else " stone")) for i in range(400)]
+    marks = [(i, int(i % 10 == 0)) for i, _ in docs[:200]]
+    got = toxicity.judge(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(marks, "doc_id long, toxic int")).collect()
+    fresh = [r for r in got if r.doc_id >= 200 or r.held_out]
+    assert all(r.predicted == int(r.doc_id % 10 == 0) for r in fresh)
+
+
+@pytest.mark.parametrize("toxic,clean,floor", [(37, 268, 1), (20, 3000, 1), (1500, 3000, 50)])
+def test_the_floor_follows_the_rarer_label(toxic, clean, floor):
+    assert toxicity.least_seen(np.array([1.0] * toxic + [0.0] * clean)) == floor
+
+
 def test_toxicity_edges(odd, none, clashing, spark):
     marks = spark.createDataFrame([(1, 1), (2, None), (None, 1), (4, 0)], "doc_id long, toxic int")
     assert all(0 <= r.score <= 1 for r in toxicity.judge(odd, marks).collect())
