@@ -25,8 +25,9 @@ from pyspark.sql import functions as F
 
 from dupest.llm.shared import let
 
-#: Masks; a one is a token that must agree.
-MASKS = ("1111111", "11101001011", "11010111001")
+#: Masks; a one is a token that must agree.  Together they hit every window that the
+#: rule accepts, of any item of seven tokens or more, wherever its disagreeing places are (tested by enumeration).
+MASKS = ("1100101", "0011011", "11010001", "1010110")
 #: Neighbouring tokens that are compared around a hit, and the share of them that must agree.
 WINDOW, LEAST_SHARE = 13, 0.75
 #: Tokens carried on each side of a hit.

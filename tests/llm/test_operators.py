@@ -2,6 +2,8 @@
 
 import collections
 import hashlib
+import itertools
+import math
 import random
 import re
 import zlib
@@ -131,6 +133,29 @@ def test_decontamination(spark, odd, none, clashing, bench):
     assert decontam.decontaminate(clashing, bench).count() == 9
 
 
+def test_every_accepted_pattern_is_found(spark):
+    """All substitutions that the rule accepts, of items as long as the window and shorter, and of every fourth token."""
+    items, docs, want = [], [], {}
+    for n in range(7, 14):
+        item = [f"i{n}x{k}" for k in range(n)]
+        items.append((n, " ".join(item)))
+        swaps = n - math.ceil(decontam.LEAST_SHARE * n)
+        for m in range(swaps + 1):
+            for places in itertools.combinations(range(n), m):
+                want[len(docs), n] = (n - m, n)
+                docs.append((len(docs), " ".join("other" if k in places else w for k, w in enumerate(item))))
+    for n in (16, 20, 41):
+        item = [f"i{n}x{k}" for k in range(n)]
+        items.append((n, " ".join(item)))
+        for start in range(4):
+            text = ["other" if k % 4 == start else w for k, w in enumerate(item)]
+            agree = [int(a == b) for a, b in zip(text, item, strict=True)]
+            want[len(docs), n] = (max(sum(agree[a : a + 13]) for a in range(n - 12)), 13)
+            docs.append((len(docs), " ".join(["before", *text, "after"])))
+    got = decontam.overlaps(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    assert {(r.doc_id, r.item_id): (r.n_agree, r.of) for r in got.collect()} == want
+
+
 # ---------------------------------------------------------------- PII
 PATTERNS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
