@@ -191,6 +191,18 @@ def test_pii_validators_context_and_masks(spark):
     assert pii.mask_pii(df).first().text.startswith("iban <iban>, <iban>, DE88")
 
 
+def test_accounts_end_at_their_country_s_length(spark):
+    numbers = ["DE89370400440532013000", "DE89 3704 0044 0532 0130 00", "GB82 WEST 1234 5698 7654 32", "NO93 8601 1117 947"]
+    tails = ["", " Please pay", " Thanks", " BIC COBADEFF", " 2024", " 1 A", " GB82WEST12345698765432 X"]
+    cases = list(enumerate(itertools.product(numbers, tails)))
+    df = spark.createDataFrame([(i, f"IBAN {number}{tail}") for i, (number, tail) in cases], "doc_id long, text string")
+    spans = {r.doc_id: [(s.start, s.end) for s in r.spans if s.kind == "iban"] for r in pii.find_pii(df).collect()}
+    for i, (number, tail) in cases:
+        second = 5 + len(number) + 1
+        assert spans[i] == [(5, 5 + len(number)), *[(second, second + 22)] * ("WEST" in tail)], (number, tail)
+    assert pii.mask_pii(df.where("doc_id = 1")).first().text == "IBAN <iban> Please pay"
+
+
 # ---------------------------------------------------------------- lines
 def test_line_dedup(spark, odd, none, clashing):
     rows = [(i, f"Menu\nown line {i}\n Menu \n", "en", "a", 0) for i in range(20)] + [(100 + i, f"Menu\ntext {i}", "en", "b", 0) for i in range(2)] + [(200 + i, "copy\nof all", "en", "c", 0) for i in range(30)]
