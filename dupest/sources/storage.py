@@ -1,18 +1,42 @@
-"""A folder that driver and executors share."""
+"""Folders that driver and executors share, and tables written there."""
 
 from __future__ import annotations
 
 import tempfile
 import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
-def scratch(spark: SparkSession, what: str) -> str:
-    """A new path in the folder of ``spark.checkpoint.dir``; one of our own only where that is unset."""
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that ``spark.checkpoint.dir`` names.
+
+    Where it is unset, one of our own in local mode (tests); on a cluster that is an error,
+    since a machine's own folder is not seen by others.
+    """
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
-        folder = tempfile.mkdtemp(prefix="dupest-")
-        spark.sparkContext.setCheckpointDir(folder)
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="dupest-"))
         folder = spark.sparkContext.getCheckpointDir()
-    return f"{folder}/dupest/{what}-{uuid.uuid4().hex}"
+    return folder if "://" in folder or folder.startswith("file:") else f"file://{folder}"
+
+
+def scratch(spark: SparkSession, what: str) -> str:
+    """A new path in the shared folder; what lies there goes when the application ends."""
+    root = f"{shared_dir(spark)}/dupest-{spark.sparkContext.applicationId}"
+    jvm = spark._jvm
+    path = jvm.org.apache.hadoop.fs.Path(root)
+    store = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not store.exists(path):
+        store.mkdirs(path)
+        store.deleteOnExit(path)
+    return f"{root}/{what}-{uuid.uuid4().hex}"
+
+
+def kept(df: DataFrame, what: str) -> DataFrame:
+    """Write a table to the shared folder and read it again: cuts the lineage, survives lost executors."""
+    path = scratch(df.sparkSession, what)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
