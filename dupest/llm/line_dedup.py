@@ -22,7 +22,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dupest.llm.shared import SPACE, fresh, kept, let
+from dupest.llm.shared import SPACE, fresh, let
+from dupest.sources.storage import kept
 
 #: Licence and rights notices stand on 0.5 to 2 % of a source's distinct texts: the ratio is set at the foot of that.
 RATIO, LEAST_PAGES = 0.005, 5

@@ -1,34 +1,46 @@
-"""Folders that driver and executors share, and tables written there."""
+"""What several operators need: joins that know hot keys and small sides, words, helper names."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from dupest.sources.storage import kept
+
+#: Ids up to this many are sent to every executor (8 MB); beyond it the join shuffles.
+SMALL_IDS = 1_000_000
+#: Rows of one key that one task may get in a join; a key with more is dealt to several.
+MOST_OF_KEY = 1024
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder named by ``spark.checkpoint.dir``; one of our own only where it is unset (tests)."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not folder:
-        folder = tempfile.mkdtemp(prefix="dupest-shared-")
-        spark.sparkContext.setCheckpointDir(folder)
-        folder = spark.sparkContext.getCheckpointDir()
-    return folder if "://" in folder or folder.startswith("file:") else f"file://{folder}"
 
+def small(ids: DataFrame) -> DataFrame:
+    """A stored table of a few long columns, to be broadcast if it is counted and small."""
+    return F.broadcast(ids) if ids.count() <= SMALL_IDS else ids
 
-def scratch(spark: SparkSession, what: str) -> str:
-    """A new path for one result in the shared folder."""
-    return f"{shared_dir(spark)}/dupest/{what}-{uuid.uuid4().hex}"
 
+def without_ids(rows: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """The rows whose key is not among ``ids`` (one column of that name); rows with a null key stay.
+
+    Few ids go to every executor, so that wide rows are not shuffled.
+    """
+    return rows.join(small(kept(ids.distinct(), "ids")), key, "left_anti").select(rows.columns)
 
-def kept(df: DataFrame, what: str) -> DataFrame:
-    """Write a table to the shared folder and read it again: cuts the lineage, survives lost executors."""
-    path = scratch(df.sparkSession, what)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, counts: DataFrame) -> DataFrame:
+    """Inner join of ``many`` (any number of rows a key) with ``one`` (one row a key).
+
+    Keys of over ``MOST_OF_KEY`` rows are dealt by a hash of the column ``by`` to tasks of about
+    that many rows each, and their row of ``one`` goes to each of these tasks.  ``counts`` is a
+    stored table of keys and their numbers of rows (``c``).
+    """
+    part, parts = fresh(many.join(one, key), "_part", "_parts")
+    heavy = counts.where(F.col("c") > MOST_OF_KEY).select(key, F.ceil(F.col("c") / MOST_OF_KEY).cast("int").alias(parts))
+    if heavy.isEmpty():
+        return many.join(one, key)
+    heavy = small(heavy)
+    dealt = many.join(heavy, key, "left").withColumn(part, F.coalesce(F.pmod(F.xxhash64(by), F.col(parts)), F.lit(0)).cast("int")).drop(parts)
+    copied = one.join(heavy, key, "left").withColumn(part, F.explode(F.sequence(F.lit(0), F.coalesce(F.col(parts), F.lit(1)) - 1))).drop(parts)
+    return dealt.join(copied, [key, part]).drop(part)
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
