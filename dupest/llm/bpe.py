@@ -6,9 +6,10 @@ and is read where it lies.
 
 How a batch is encoded
 ----------------------
-* No piece or merge reaches over white space, so texts are cut there first.  Every
-  distinct word is encoded once per batch or found in a bounded table that a worker
-  keeps between batches.
+* No piece or merge reaches over white space, so texts are cut there first, by Arrow, and
+  words are numbered by Arrow's dictionary encoding: Python sees a batch's distinct words
+  only.  Each is encoded once or found in a bounded table that a worker keeps between
+  batches.
 * New words are cut into pieces (contraction ends, letter runs, single digits, runs of
   other symbols).  The symbols of all new pieces lie in one flat array.  In each round every piece
   takes the adjacent pair of lowest rank, found by binary search of the pair's key
@@ -33,21 +34,20 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 #: Words, and ids of words, that a worker keeps between batches (bounds its memory, not its results).
 CACHED_WORDS = 600_000
 CACHED_IDS = 4_000_000
-#: Characters of text handled at once.
-CHUNK_CHARS = 2_000_000
+#: Bytes of text handled at once (a longer text is handled alone).
+CHUNK_BYTES = 4_000_000
 
 NONE = np.int64(1 << 62)
 #: Endings that form a piece of their own.
 CONTRACTIONS = ("'s", "'t", "'re", "'ve", "'m", "'ll", "'d")
 #: White space of the pattern language.
-SPACES = "\t-\r \x85\xa0  -     　"
-#: White space to ``str.split`` but not to the pattern language.
-SEPARATORS = "\x1c\x1d\x1e\x1f"
+SPACES = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 
 def _byte_symbols() -> list[str]:
@@ -83,6 +83,17 @@ def _patterns() -> tuple[re.Pattern, re.Pattern]:
     )
 
 
+def plainer(texts: pa.Array) -> pa.Array:
+    """Texts of the same ids with fewer distinct words: A-Z in lower case, marks after a word set apart from it.
+
+    A letter or digit and a mark never share a piece (save the one capital that becomes a letter
+    and a combining dot).  Texts that may hold a special token, which is matched before letters
+    are lowered, or a combining character, which may join a small letter alone, keep their capitals.
+    """
+    texts = pc.if_else(pc.match_substring_regex(texts, r"<\||\p{M}"), texts, pc.ascii_lower(texts))
+    return pc.replace_substring_regex(texts, r"([^\P{L}\x{130}]|\p{N})([.,;:!?]+)(\s|$)", r"\1 \2\3")
+
+
 class WordTable(dict):
     """Word -> row number; an unknown word gets the next row and waits to be encoded.
 
@@ -113,16 +124,19 @@ class WordTable(dict):
         ends = np.r_[0, np.cumsum(count)]
         return self.flat[np.repeat(begin - ends[:-1], count) + np.arange(ends[-1])], ends
 
-    def ids_of(self, texts: list[list[str]]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of texts given as lists of words, and where each text begins."""
-        rows = [np.fromiter(map(self.__getitem__, words), np.int64, len(words)) for words in texts]
+    def ids_of(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of texts (none null), and where each text begins."""
+        words = pc.ascii_split_whitespace(plainer(texts))
+        coded = words.flatten().dictionary_encode()
+        names = coded.dictionary.to_pylist()
+        rows = np.fromiter(map(self.__getitem__, names), np.int64, len(names))
         self.settle()
-        every = np.concatenate(rows) if rows else np.zeros(0, np.int64)
+        every = rows[coded.indices.to_numpy(zero_copy_only=False)]
         ids, ends = self.gather(every)
         self.uses = np.r_[self.uses, np.zeros(len(self) - len(self.uses), np.int64)] + np.bincount(every, minlength=len(self))
         if len(self) > CACHED_WORDS or len(self.flat) > CACHED_IDS:
             self.trim()
-        return ids, ends[np.r_[0, np.cumsum([len(r) for r in rows])].astype(np.int64)]
+        return ids, ends[np.r_[0, np.cumsum(words.value_lengths().to_numpy(zero_copy_only=False))].astype(np.int64)]
 
     def trim(self) -> None:
         """Keep the words in most use, half of what may be kept at most."""
@@ -137,13 +151,6 @@ class WordTable(dict):
         self.flat, self.ends, self.uses = flat, ends, self.uses[order] // 2
 
 
-def words_of(text: str) -> list[str]:
-    """Words between white space of the pattern language."""
-    if any(c in text for c in SEPARATORS):
-        return [w for w in re.split(f"[{SPACES}]+", text) if w]
-    return text.split()
-
-
 class WordBpe:
     """Encoder and decoder of one vocabulary file."""
 
@@ -164,7 +171,7 @@ class WordBpe:
         self.inner = np.array([vocab[s] for s in symbols], np.int64)
         self.final = np.array([vocab[s + mark] for s in symbols], np.int64)
         self.cut = re.compile("(" + "|".join(map(re.escape, self.special)) + ")")
-        self.numerals = [str(i) for i in range(self.size)]
+        self.numerals, self.names = pa.array([str(i) for i in range(self.size)]), pa.array(self.tokens)
         self.table = WordTable(self.encode_words)
 
     # -- pieces ------------------------------------------------------------------------------
@@ -260,12 +267,17 @@ class WordBpe:
 
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in one array, and where each text begins (one more entry than texts)."""
-        return self.table.ids_of([words_of(t) if t else [] for t in texts])
+        return self.table.ids_of(pa.array([t or "" for t in texts], pa.string()))
 
     def decode(self, ids: Iterable[int]) -> str:
         """The vocabulary has no decoder, so tokens are joined by one space."""
         return " ".join(map(self.tokens.__getitem__, ids))
 
+    def joined_by_space(self, ids: np.ndarray, ends: np.ndarray) -> tuple[pa.Array, pa.Array]:
+        """Per text: its ids as decimals, and its tokens (the decoded text), each joined by one space."""
+        at, cuts = pa.array(ids.astype(np.int32)), pa.array(ends.astype(np.int64))
+        return tuple(pc.binary_join(pa.LargeListArray.from_arrays(cuts, x.take(at)), " ") for x in (self.numerals, self.names))
+
 
 @lru_cache(2)
 def encoder(path: str) -> WordBpe:
@@ -273,17 +285,18 @@ def encoder(path: str) -> WordBpe:
     return WordBpe(path)
 
 
-def chunks(texts: pa.Array, most: int = CHUNK_CHARS) -> Iterator[tuple[int, list[str]]]:
-    """Slices of a text column of about ``most`` characters: (first row, texts; null as empty)."""
-    first, part, chars = 0, [], 0
-    for i, x in enumerate(texts):
-        part.append(x.as_py() or "")
-        chars += len(part[-1])
-        if chars >= most:
-            yield first, part
-            first, part, chars = i + 1, [], 0
-    if part:
-        yield first, part
+def chunks(texts: pa.Array, most: int | None = None) -> Iterator[tuple[int, pa.Array]]:
+    """Slices of a text column of about ``most`` bytes: (first row, texts; null as empty)."""
+    texts = pc.fill_null(texts, "")
+    part = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64)) // (most or CHUNK_BYTES)
+    cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), len(texts)]
+    for a, b in zip(cuts, cuts[1:]):
+        if b > a:
+            yield a, texts.slice(a, b - a)
+
+
+def sha256s(texts: pa.Array) -> pa.Array:
+    return pa.array([hashlib.sha256(x.as_buffer()).hexdigest() for x in texts], pa.string())
 
 
 OUT = "doc_id long, n_tokens long, token_ids array<int>, ids_sha256 string, decoded_sha256 string"
@@ -301,19 +314,13 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
         bpe = encoder(path)
         for batch in batches:
             for first, texts in chunks(batch.column(1)):
-                ids, ends = bpe.encode(texts)
-                counts = np.diff(ends)
-                listed = ids.tolist()
-                said, back = [], []
-                for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True):
-                    own = listed[a:b]
-                    said.append(hashlib.sha256(" ".join(map(bpe.numerals.__getitem__, own)).encode()).hexdigest())
-                    back.append(hashlib.sha256(bpe.decode(own).encode("utf-8", "surrogatepass")).hexdigest())
-                cols = [batch.column(0).slice(first, len(texts)), pa.array(counts)]
+                ids, ends = bpe.table.ids_of(texts)
+                said, back = bpe.joined_by_space(ids, ends)
+                cols = [batch.column(0).slice(first, len(texts)), pa.array(np.diff(ends))]
                 if with_ids:
                     cols.append(pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids.view(np.int32))))
                 names = ["doc_id", "n_tokens", *["token_ids"] * with_ids, "ids_sha256", "decoded_sha256"]
-                yield pa.RecordBatch.from_arrays([*cols, pa.array(said), pa.array(back)], names)
+                yield pa.RecordBatch.from_arrays([*cols, sha256s(said), sha256s(back)], names)
 
     kind = dict(docs.dtypes)[id_col]
     fields[0] = f"doc_id {kind}"

@@ -7,10 +7,12 @@ Format of one data set (a folder):
 * ``offsets-*.bin``: signed 64-bit little-endian positions (in ids, from the start of
   that shard) of each document and of the end: one more than documents;
 * ``docs-*.bin``: the document ids, signed 64-bit little-endian;
-* the manifest (a table): shard number, documents, ids, first id's place in the whole
-  set (``base``, by prefix sums over the shards), and the files' names.
+* the manifest (a table): shard number, documents, documents without an id (the shard's
+  last ones), ids, first id's place in the whole set (``base``, by prefix sums over the
+  shards), and the files' names.
 
-Shards are ranges of ascending document id, so the whole set is in that order.  A task
+Shards are ranges of ascending document id (those without one last), so the whole set is in
+that order.  A task
 writes under names of its own attempt and only the manifest row of the attempt that
 succeeded points at them: a lost executor's half-written files are never read.
 Files go through pyarrow's file systems (``file://``, ``hdfs://``, ``s3://``...); local
@@ -21,6 +23,7 @@ from __future__ import annotations
 
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -30,12 +33,14 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dupest.llm.bpe import WordTable, chunks, words_of
-from dupest.llm.shared import kept, scratch
+from dupest.llm.bpe import WordTable, chunks
+from dupest.sources.storage import kept, scratch
 
 #: Text characters a shard aims at.
-SHARD_CHARS = 64_000_000
-MANIFEST = "shard int, n_docs long, n_ids long, width int, ids_file string, offsets_file string, docs_file string"
+SHARD_CHARS = 16_000_000
+#: Words given to the library at once: what it returns for each is large.
+WORDS_AT_ONCE = 4096
+MANIFEST = "shard int, n_docs long, n_nameless long, n_ids long, width int, ids_file string, offsets_file string, docs_file string"
 
 
 @lru_cache(2)
@@ -51,9 +56,13 @@ def library_table(path: str) -> WordTable:
     tok.no_padding()
 
     def encode(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        found = [e.ids for e in tok.encode_batch_fast(words, add_special_tokens=False)]
-        ends = np.r_[0, np.cumsum([len(x) for x in found])].astype(np.int64)
-        return np.fromiter((i for x in found for i in x), np.uint32, int(ends[-1])), ends
+        flat, sizes = array("I"), []
+        for a in range(0, len(words), WORDS_AT_ONCE):
+            for e in tok.encode_batch_fast(words[a : a + WORDS_AT_ONCE], add_special_tokens=False):
+                ids = e.ids
+                flat.extend(ids)
+                sizes.append(len(ids))
+        return np.frombuffer(flat, np.uint32), np.r_[0, np.cumsum(sizes)].astype(np.int64)
 
     table = WordTable(encode)
     table.width = 2 if tok.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
@@ -69,9 +78,9 @@ def _open(path: str) -> tuple[fs.FileSystem, str]:
 def write_token_files(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 1, shards: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Encode whole texts, append ``end_id`` to each, write the files; returns the manifest with bases.
 
-    Null text counts as empty (its document holds the end id alone); null document ids
-    are refused by an error, since a file cannot carry them; repeated ids stay, as many
-    times as they occur; an empty table gives an empty manifest.
+    Null text counts as empty (its document holds the end id alone); documents with a null
+    id come last; repeated ids stay, as many times as they occur; an empty table gives an
+    empty manifest; other columns are not read.
     """
     spark = docs.sparkSession
     rows = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
@@ -79,27 +88,28 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str, end_id: int
         chars = rows.agg(F.sum(F.length("text"))).first()[0] or 0
         shards = max(spark.sparkContext.defaultParallelism, int(chars // SHARD_CHARS) + 1)
 
+    order = F.col("doc_id").asc_nulls_last()
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         table, at = None, TaskContext.get()
-        sizes, ids_of_docs, name = [], [], f"{at.partitionId():06d}-{at.taskAttemptId()}-{uuid.uuid4().hex[:8]}"
+        sizes, ids_of_docs, nameless, name = [], [], 0, f"{at.partitionId():06d}-{at.taskAttemptId()}-{uuid.uuid4().hex[:8]}"
         out = None
         for batch in batches:
-            if batch.column(0).null_count:
-                raise ValueError("a document id is null")
+            nameless += batch.column(0).null_count
             for first, texts in chunks(batch.column(1)):
                 if out is None:
                     table = library_table(tokenizer)
                     store, root = _open(folder)
                     store.create_dir(root, recursive=True)
                     out = store.open_output_stream(f"{root}/ids-{name}.bin")
-                ids, ends = table.ids_of([words_of(t) for t in texts])
+                ids, ends = table.ids_of(texts)
                 counts = np.diff(ends)
                 flat = np.insert(ids, ends[1:], end_id)
                 out.write(flat.astype("<u2" if table.width == 2 else "<u4").tobytes())
                 sizes.append(counts + 1)
-                ids_of_docs.append(batch.column(0).slice(first, len(texts)).to_numpy(zero_copy_only=False))
+                ids_of_docs.append(batch.column(0).slice(first, len(texts)).fill_null(0).to_numpy(zero_copy_only=False))
         if out is None:
             return
         out.close()
@@ -107,11 +117,11 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str, end_id: int
         for kind, data in (("offsets", offsets), ("docs", np.concatenate(ids_of_docs).astype("<i8"))):
             with store.open_output_stream(f"{root}/{kind}-{name}.bin") as f:
                 f.write(data.tobytes())
-        cols = [[at.partitionId()], [len(offsets) - 1], [int(offsets[-1])], [table.width], *([f"{folder}/{k}-{name}.bin"] for k in ("ids", "offsets", "docs"))]
-        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int32(), *[pa.string()] * 3]
+        cols = [[at.partitionId()], [len(offsets) - 1], [nameless], [int(offsets[-1])], [table.width], *([f"{folder}/{k}-{name}.bin"] for k in ("ids", "offsets", "docs"))]
+        kinds = [pa.int32(), *[pa.int64()] * 3, pa.int32(), *[pa.string()] * 3]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [f.split()[0] for f in MANIFEST.split(", ")])
 
-    written = kept(rows.repartitionByRange(shards, "doc_id").sortWithinPartitions("doc_id").mapInArrow(run, MANIFEST), "manifest")
+    written = kept(rows.repartitionByRange(shards, order).sortWithinPartitions(order).mapInArrow(run, MANIFEST), "manifest")
     # one row a shard: as many as tasks, which the driver keeps track of anyway
     base, found = 0, []
     for row in sorted(written.collect(), key=lambda r: r["shard"]):
@@ -138,7 +148,9 @@ def read_token_files(spark: SparkSession, manifest: DataFrame) -> DataFrame:
                 for a in range(0, len(names), 10_000):
                     cut = offsets[a : a + 10_001]
                     crc = [zlib.crc32(ids[x:y].astype("<u4").tobytes()) for x, y in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.array(names[a : a + 10_000])), pa.array(np.array(cut[:-1]) + row["base"]), pa.array(np.diff(cut)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
+                    some = np.array(names[a : a + 10_000])
+                    known = pa.array(some, mask=np.arange(a, a + len(some)) >= row["n_docs"] - row["n_nameless"])
+                    yield pa.RecordBatch.from_arrays([known, pa.array(np.array(cut[:-1]) + row["base"]), pa.array(np.diff(cut)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
     n = max(1, manifest.count())
     return manifest.repartition(n).mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
