@@ -1,8 +1,9 @@
 """WARC files of pages, and their fixity audited by Merkle trees.
 
-An archive is a set of WARC files whose records are gzip members, one after the other; its
-index (a table) has one row per record: file number, ordinal in the file, page, offset and
-length of the member, and length and SHA-256 of the record itself.
+An archive is a set of WARC files whose records are gzip members, one after the other; each
+record has an id of its own, a date, and its block's digest.  The index (a table) has one row
+per record: file number, ordinal in the file, page, offset and length of the member, length of
+the record, and SHA-256 of its block (the page's body).
 
 The tree over a replica: leaves are the digests of the stored members in
 offset order; an inner node
@@ -12,12 +13,15 @@ only children of nodes that differ are looked at further down, so an intact file
 comparison and the rows compared grow with the damage, not with the archive.
 
 Scale: pages are written where they are read, without a shuffle, in files of a bounded number
-of records; inner nodes gather ``FAN`` children and no group grows with the input.  Files are
-written under the name of the attempt, and the index of the attempt that succeeded names them.
-
-Defined results: null URLs and bodies count as empty; pages with a null or repeated id are
-records like any other; an empty table makes an empty archive, whose audit is empty; replicas may lack files or ends of files, which count as
-damaged records; other columns are not read.
+of records and bytes; files are copied and read in ranges, so a task holds a record or a range
+and never a file; inner nodes gather ``FAN`` children and no group grows with the input.  Files
+are written under the name of the attempt, and the index of the attempt that succeeded names
+them.
+
+Defined results: null URLs and bodies count as empty, line ends in a URL are percent-coded;
+pages with a null or repeated id are records like any other; an empty table makes an empty
+archive, whose audit is empty; replicas may lack files or ends of files, which count as damaged
+records; other columns are not read.
 """
 
 from __future__ import annotations
@@ -32,19 +36,27 @@ from pyarrow import fs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dupest.llm.shared import kept, scratch
+from dupest.sources.storage import kept, scratch
 from dupest.llm.token_file import _open as open_store
 
-#: Records of one file, and children of an inner node.
-PAGES_PER_FILE, FAN = 4096, 16
+#: Records and bytes of one file at most (a file ends with the record that reaches the bytes), and children of an inner node.
+PAGES_PER_FILE, BYTES_PER_FILE, FAN = 4096, 256_000_000, 16
+#: Bytes copied at once.
+RANGE = 8_000_000
+#: The tables know no capture time; records carry this one unless another is given.
+DATE = "2024-01-01T00:00:00Z"
 INDEX = "shard long, ordinal long, page_id long, member_offset long, member_length long, record_length long, sha256 string, file string"
 
 
-def record(page_id: int | None, url: str | None, body: str | None) -> bytes:
+def record(record_id: str, url: str | None, body: bytes, date: str = DATE) -> bytes:
     """One WARC record."""
-    data = (body or "").encode("utf-8", "surrogatepass")
-    head = f"WARC/1.0\r\nWARC-Type: resource\r\nWARC-Record-ID: <urn:page:{'' if page_id is None else page_id}>\r\nWARC-Target-URI: {url or ''}\r\nContent-Type: text/html\r\nContent-Length: {len(data)}\r\n\r\n"
-    return head.encode("utf-8", "surrogatepass") + data + b"\r\n\r\n"
+    target = (url or "").replace("\r", "%0D").replace("\n", "%0A")
+    heads = {
+        "WARC-Type": "resource", "WARC-Record-ID": f"<urn:uuid:{record_id}>", "WARC-Date": date, "WARC-Target-URI": target,
+        "WARC-Block-Digest": f"sha256:{hashlib.sha256(body).hexdigest()}", "Content-Type": "text/html", "Content-Length": len(body),
+    }
+    head = "WARC/1.0\r\n" + "".join(f"{k}: {v}\r\n" for k, v in heads.items()) + "\r\n"
+    return head.encode("utf-8", "surrogatepass") + body + b"\r\n\r\n"
 
 
 def parse_records(data: bytes) -> Iterator[tuple[int, int, dict[str, str], bytes]]:
@@ -59,7 +71,7 @@ def parse_records(data: bytes) -> Iterator[tuple[int, int, dict[str, str], bytes
         at = end + 8 + size
 
 
-def write_archive(pages: DataFrame, folder: str, pages_per_file: int = PAGES_PER_FILE) -> DataFrame:
+def write_archive(pages: DataFrame, folder: str, pages_per_file: int = PAGES_PER_FILE, bytes_per_file: int = BYTES_PER_FILE) -> DataFrame:
     """Write WARC files; returns the index."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -70,7 +82,7 @@ def write_archive(pages: DataFrame, folder: str, pages_per_file: int = PAGES_PER
         for batch in batches:
             found = []
             for page, url, html in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if out is None or ordinal == pages_per_file:
+                if out is None or ordinal == pages_per_file or at >= bytes_per_file:
                     if out is not None:
                         out.close()
                         shard += 1
@@ -78,10 +90,11 @@ def write_archive(pages: DataFrame, folder: str, pages_per_file: int = PAGES_PER
                     store.create_dir(root, recursive=True)
                     name = f"pages-{shard}-{uuid.uuid4().hex[:12]}.warc.gz"
                     out, at, ordinal = store.open_output_stream(f"{root}/{name}", compression=None), 0, 0
-                data = record(page, url, html)
+                body = (html or "").encode("utf-8", "surrogatepass")
+                data = record(str(uuid.uuid4()), url, body)
                 member = gzip.compress(data, 4, mtime=0)
                 out.write(member)
-                found.append((shard, ordinal, page, at, len(member), len(data), hashlib.sha256(data).hexdigest(), f"{folder}/{name}"))
+                found.append((shard, ordinal, page, at, len(member), len(data), hashlib.sha256(body).hexdigest(), f"{folder}/{name}"))
                 at, ordinal = at + len(member), ordinal + 1
             if found:
                 yield _batch(found)
@@ -103,22 +116,24 @@ def copy_archive(index: DataFrame, folder: str, flip_every: int | None = None) -
     ``flip_every`` damages the copy for drills: the middle byte of each member whose page id
     it divides with remainder 7 is inverted.
     """
-    flips = F.collect_list(F.when(F.pmod("page_id", F.lit(flip_every)) == 7, F.col("member_offset") + F.floor(F.col("member_length") / 2))) if flip_every else F.array().cast("array<long>")
+    flips = F.sort_array(F.collect_list(F.when(F.pmod("page_id", F.lit(flip_every)) == 7, F.col("member_offset") + F.floor(F.col("member_length") / 2)))) if flip_every else F.array().cast("array<long>")
     files = index.groupBy("shard", "file").agg(flips.alias("flips")) if flip_every else index.select("shard", "file").distinct().withColumn("flips", flips)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
                 store, path = open_store(row["file"])
-                with store.open_input_file(path) as f:
-                    data = bytearray(f.read())
-                for at in row["flips"]:
-                    data[at] ^= 255
                 to, root = open_store(folder)
                 to.create_dir(root, recursive=True)
                 name = f"copy-{row['shard']}-{uuid.uuid4().hex[:12]}.warc.gz"
-                with to.open_output_stream(f"{root}/{name}", compression=None) as f:
-                    f.write(bytes(data))
+                with store.open_input_file(path) as f, to.open_output_stream(f"{root}/{name}", compression=None) as out:
+                    at = 0
+                    while data := bytearray(f.read(RANGE)):
+                        for flip in row["flips"]:
+                            if at <= flip < at + len(data):
+                                data[flip - at] ^= 255
+                        out.write(bytes(data))
+                        at += len(data)
                 yield pa.RecordBatch.from_arrays([pa.array([row["shard"]], pa.int64()), pa.array([f"{folder}/{name}"])], ["shard", "file"])
 
     return kept(files.mapInArrow(run, "shard long, file string"), "warc-copy")
