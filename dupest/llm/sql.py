@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dupest.llm import decontam, line_dedup, quality, url_filter
+from dupest.llm import decontam, line_dedup, quality, url_filter, warc
 
 _SPACE = r"[\x20\x09-\x0D]"
 _ANY_WORD = r"[^\x20\x09-\x0D]"
@@ -43,22 +43,19 @@ SELECT *, NOT base_failed AND lost <= {quality.MOST_LOST} AS kept FROM told
 
 
 def op4() -> str:
-    def side(name: str, table: str, key: str) -> str:
-        parts = []
-        for number, mask in enumerate(decontam.MASKS):
-            ones = ", ".join(f"t[i + {k}]" for k, c in enumerate(mask, 1) if c == "1")
-            parts.append(f"SELECT {key}, t, i, {number} AS mask, {len(mask)} AS span, concat_ws(' ', {ones}) AS seed FROM (SELECT {key}, t, unnest(range(0, len(t) - {len(mask)} + 1)) AS i FROM {name}_t)")
-        tokens = r"list_filter(string_split_regex(lower(coalesce(text, '')), '[^\p{L}\p{N}]+'), lambda x: x <> '')"
-        return f"{name}_t AS (SELECT {key}, {tokens} AS t FROM {table}), {name} AS ({' UNION ALL '.join(parts)})"
+    """Without masks: agreeing tokens by diagonal of document and item, then every window around an agreeing token."""
+    tokens = r"list_filter(string_split_regex(lower(coalesce(text, '')), '[^\p{L}\p{N}]+'), lambda x: x <> '')"
+
+    def side(table: str, key: str) -> str:
+        return f"SELECT {key}, len(t) AS n, unnest(t) AS w, unnest(range(0, len(t))) AS i FROM (SELECT {key}, {tokens} AS t FROM {table})"
 
     return f"""
-WITH {side('d', 'documents', 'doc_id')}, {side('b', 'benchmark', 'item_id')},
-hits AS (SELECT doc_id, item_id, d.t AS x, b.t AS y, d.i AS i, b.i AS j, least(d.i, b.i, {decontam.AROUND}) AS head,
-    least(len(d.t) - d.i, len(b.t) - b.i, d.span + {decontam.AROUND}) AS tail, least(len(b.t), {decontam.WINDOW}) AS of
-  FROM d JOIN b ON d.mask = b.mask AND d.seed = b.seed),
-agree AS (SELECT doc_id, item_id, of, list_transform(range(0, head + tail), lambda k: CASE WHEN x[i - head + k + 1] = y[j - head + k + 1] THEN 1 ELSE 0 END) AS a FROM hits),
-best AS (SELECT doc_id, item_id, of, list_max(list_transform(range(1, len(a) - of + 2), lambda s: list_sum(a[s : s + of - 1]))) AS n FROM agree WHERE len(a) >= of)
-SELECT doc_id, item_id, max(n)::BIGINT AS n_agree, max(of)::BIGINT AS of FROM best WHERE n >= {decontam.LEAST_SHARE} * of GROUP BY doc_id, item_id
+WITH d AS ({side('documents', 'doc_id')}), b AS ({side('benchmark', 'item_id')}),
+same AS (SELECT doc_id, item_id, d.i - b.i AS diagonal, b.i AS j, d.n AS n_doc, b.n AS n_item, least(b.n, {decontam.WINDOW}) AS of FROM d JOIN b USING (w)),
+enough AS (SELECT *, count(*) OVER (PARTITION BY doc_id, item_id, diagonal) AS c FROM same QUALIFY c >= {decontam.LEAST_SHARE} * of),
+windows AS (SELECT doc_id, item_id, diagonal, of, n_doc, n_item, unnest(range(j - of + 1, j + 1)) AS a FROM enough),
+counted AS (SELECT doc_id, item_id, of, count(*) AS n FROM windows WHERE a >= 0 AND a + of <= n_item AND a + diagonal >= 0 AND a + diagonal + of <= n_doc GROUP BY doc_id, item_id, of, diagonal, a)
+SELECT doc_id, item_id, max(n)::BIGINT AS n_agree, max(of)::BIGINT AS of FROM counted WHERE n >= {decontam.LEAST_SHARE} * of GROUP BY doc_id, item_id
 """
 
 
@@ -80,11 +77,17 @@ SELECT doc_id, source, coalesce(len(lines), 0)::BIGINT AS n_lines, coalesce(len(
 def op8() -> str:
     """Host rules by SQL; the pattern rules as one list of regular expressions."""
     rules = ", ".join(f"('{h}', '{p}', '{v}')" for h, p, v in url_filter.HOST_RULES)
-    blocked = " OR ".join(f"regexp_matches(lower(url), '{url_filter.to_regex(p)}', 's')" for p in url_filter.PATTERN_RULES)
+    low = "translate(url, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    parts = []
+    for pattern in url_filter.PATTERN_RULES:
+        regex, anchored = url_filter.to_regex(pattern)
+        text = f"substr({low}, strpos({low}, '://') + 3)" if anchored else low
+        parts.append(f"{'mark > 0 AND ' * anchored}regexp_matches({text}, '{regex}', 's')")
+    blocked = " OR ".join(f"({p})" for p in parts)
     return f"""
 WITH rules(rule_host, rule_path, rule_verdict) AS (VALUES {rules}),
 cut AS (SELECT page_id, url, strpos(coalesce(url, ''), '://') AS mark, substr(url, strpos(url, '://') + 3) AS rest FROM pages),
-parts AS (SELECT page_id, url, CASE WHEN mark > 0 THEN translate(regexp_extract(rest, '^[^/?#]*', 0, 's'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') ELSE '' END AS host,
+parts AS (SELECT page_id, url, mark, CASE WHEN mark > 0 THEN translate(regexp_extract(rest, '^[^/?#]*', 0, 's'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') ELSE '' END AS host,
     CASE WHEN mark > 0 THEN regexp_extract(rest, '^[^/?#]*([^?#]*)', 1, 's') ELSE '' END AS path FROM cut),
 best AS (SELECT page_id, arg_max(rule_host || rule_path, length(rule_host || rule_path)) AS rule, arg_max(rule_verdict, length(rule_host || rule_path)) AS verdict
   FROM parts JOIN rules ON (host = rule_host OR ends_with(host, '.' || rule_host)) AND starts_with(path, rule_path) GROUP BY page_id)
@@ -94,9 +97,9 @@ FROM parts p LEFT JOIN best USING (page_id)
 
 
 def op9() -> str:
-    line = "chr(13) || chr(10)"
+    """A record is its headers (two characters end a line, the id has 36), the body, and four characters more."""
+    fixed = ["WARC/1.0", "WARC-Type: resource", f"WARC-Record-ID: <urn:uuid:{'x' * 36}>", f"WARC-Date: {warc.DATE}", "WARC-Target-URI: ", f"WARC-Block-Digest: sha256:{'x' * 64}", "Content-Type: text/html", "Content-Length: ", "", "", ""]
     return f"""
-WITH r AS (SELECT page_id, concat('WARC/1.0', {line}, 'WARC-Type: resource', {line}, 'WARC-Record-ID: <urn:page:', page_id, '>', {line},
-    'WARC-Target-URI: ', url, {line}, 'Content-Type: text/html', {line}, 'Content-Length: ', strlen(coalesce(html, '')), {line}, {line}, html, {line}, {line}) AS record FROM pages)
-SELECT page_id, strlen(record)::BIGINT AS record_length, sha256(record) AS sha256, page_id % 211 <> 7 AS intact FROM r
+WITH p AS (SELECT page_id, coalesce(html, '') AS body, replace(replace(coalesce(url, ''), chr(13), '%0D'), chr(10), '%0A') AS target FROM pages)
+SELECT page_id, ({sum(len(x) + 2 for x in fixed)} + strlen(target) + length(strlen(body)::VARCHAR) + strlen(body))::BIGINT AS record_length, sha256(body) AS sha256, page_id % 211 <> 7 AS intact FROM p
 """
