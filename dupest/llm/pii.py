@@ -5,9 +5,10 @@ cards, digit counts for phones, mod 97 for bank accounts, area rules for social
 numbers), and words near a span adjust its score.
 
 Spark's functions tell a match's text but not its place, so the text is also split at the
-same pattern: places are running sums of the lengths of parts and matches.  All patterns are
-possessive and start at a run's beginning, so that no text, however long, makes them
-backtrack, without changing what is found.
+same pattern: places are running sums of the lengths of parts and matches, taken over runs of
+``RUN`` matches, so that a text with very many matches costs little more than its length.  All
+patterns are possessive and start at a run's beginning, so that no text, however long, makes
+them backtrack, without changing what is found.
 
 Defined results: null text counts as empty; spans are code points, end exclusive; spans of
 one kind never overlap, those of different kinds may; repeated rows give repeated results;
@@ -59,6 +60,8 @@ KINDS = (
 BASE = ("email", "ip", "card", "phone")
 #: Code points on each side of a span in which context words count, and what one adds.
 NEAR, NEAR_ADDS = 40, 0.2
+#: Matches whose places are summed up in one go.
+RUN = 128
 
 
 def luhn(number: Column) -> Column:
@@ -90,31 +93,43 @@ def confirmed(name: str, match: Column) -> Column:
     return F.lit(True)
 
 
+def running(steps: Column) -> Column:
+    """Running sums of an array of integers, each without its own step: runs by themselves, then set one after the other."""
+
+    def sums(values: Column) -> Column:
+        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("out"))
+        return F.aggregate(values, start, lambda s, x: F.struct((s["at"] + x).alias("at"), F.concat(s["out"], F.array(s["at"])).alias("out")))["out"]
+
+    def joined(runs: Column) -> Column:
+        begins = sums(F.transform(runs, lambda r: F.aggregate(r, F.lit(0), lambda a, x: a + x)))
+        return let(begins, lambda b: F.flatten(F.transform(runs, lambda r, i: F.transform(sums(r), lambda x: x + F.get(b, i)))))
+
+    n = F.ceil(F.size(steps) / RUN).cast("int")
+    return let(F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.slice(steps, i * RUN + 1, F.lit(RUN))), joined)
+
+
 def spans_of(text: Column, kind: Kind) -> Column:
     """Array of (kind, start, end, score) of the confirmed spans of one kind."""
     empty = F.lit(None).cast("array<struct<kind:string,start:int,end:int,score:double>>")
 
     def placed(found: Column, parts: Column) -> Column:
-        sizes = F.transform(found, lambda m, i: F.struct(m.alias("m"), (F.length(F.get(parts, i)) + F.length(m)).alias("step")))
-        state = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<m:string,start:int,end:int>>").alias("out"))
-        # matches of a text are few beside its length; a span is kept only if it is confirmed
-        walked = F.aggregate(
-            sizes,
-            state,
-            lambda s, x: F.struct(
-                (s["at"] + x["step"]).alias("at"),
-                F.when(confirmed(kind.name, x["m"]), F.concat(s["out"], F.array(F.struct(x["m"].alias("m"), (s["at"] + x["step"] - F.length(x["m"])).alias("start"), (s["at"] + x["step"]).alias("end"))))).otherwise(s["out"]).alias("out"),
-            ),
-        )["out"]
+        steps = F.transform(found, lambda m, i: F.length(F.get(parts, i)) + F.length(m))
+
+        def listed_at(at: Column) -> Column:
+            every = F.transform(found, lambda m, i: F.struct(m.alias("m"), i.alias("i"), (F.get(at, i) + F.length(F.get(parts, i))).alias("start")))
+            return F.transform(F.filter(every, lambda s: confirmed(kind.name, s["m"])), scored)
 
         def scored(s: Column) -> Column:
-            before = F.substr(text, F.greatest(s["start"] - NEAR, F.lit(0)) + 1, F.least(s["start"], F.lit(NEAR)))
-            after = F.substr(text, s["end"] + 1, F.lit(NEAR))
+            # a match has two code points at least, so that these are all within reach
+            a = F.greatest(s["i"] - NEAR // 2, F.lit(0))
+            back = F.zip_with(F.slice(parts, a + 1, s["i"] - a + 1), F.slice(found, a + 1, s["i"] - a), lambda p, m: F.concat(F.right(p, F.lit(NEAR)), F.coalesce(m, F.lit(""))))
+            on = F.zip_with(F.slice(parts, s["i"] + 2, F.lit(NEAR // 2)), F.slice(found, s["i"] + 2, F.lit(NEAR // 2)), lambda p, m: F.concat(F.left(F.coalesce(p, F.lit("")), F.lit(NEAR)), F.coalesce(m, F.lit(""))))
+            before, after = F.right(F.array_join(back, ""), F.lit(NEAR)), F.left(F.array_join(on, ""), F.lit(NEAR))
             near = F.lower(F.concat(before, F.lit(" "), after)).rlike(rf"\b(?:{kind.context})")
             score = F.round(F.lit(kind.base_score) + F.when(near, NEAR_ADDS).otherwise(0.0), 2)
-            return F.struct(F.lit(kind.name).alias("kind"), s["start"].alias("start"), s["end"].alias("end"), score.alias("score"))
+            return F.struct(F.lit(kind.name).alias("kind"), s["start"].alias("start"), (s["start"] + F.length(s["m"])).alias("end"), score.alias("score"))
 
-        return F.transform(walked, scored)
+        return let(running(steps), listed_at)
 
     found = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0))
     hits = let(found, lambda f: F.when(F.size(f) > 0, let(F.split(text, kind.pattern, -1), lambda parts: placed(f, parts))).otherwise(empty))
@@ -140,8 +155,12 @@ def mask_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     text = F.coalesce(docs[text_col], F.lit(""))
 
     def masked(t: Column, kind: Kind) -> Column:
-        # last place first, so that places stay true
-        return F.aggregate(F.reverse(spans_of(t, kind)), t, lambda a, s: F.concat(F.substr(a, F.lit(1), s["start"]), F.lit(f"<{kind.name}>"), F.substr(a, s["end"] + 1)))
+        def pieces(found: Column, parts: Column) -> Column:
+            said = F.transform(found, lambda m: F.when(confirmed(kind.name, m), F.lit(f"<{kind.name}>")).otherwise(m))
+            return F.array_join(F.flatten(F.zip_with(parts, said, lambda p, m: F.array(p, F.coalesce(m, F.lit(""))))), "")
+
+        found = F.regexp_extract_all(t, F.lit(kind.pattern), F.lit(0))
+        return let(found, lambda f: F.when(F.size(f) > 0, let(F.split(t, kind.pattern, -1), lambda parts: pieces(f, parts))).otherwise(t))
 
     def after(kind: Kind):
         return lambda t: masked(t, kind)
