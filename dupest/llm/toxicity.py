@@ -8,10 +8,11 @@ documents at once.  A misspelling shares most n-grams, so an unseen one lies nea
 Between embedding and softmax everything is linear, so a trained model scores a word once:
 its mean bucket score.  Workers keep such scores in a bounded table.
 
-Training rows are a sample, bounded by ``SAMPLE`` for each label whatever the input's size,
-taken in the order of a hash of the document id from labelled rows outside the held-out
-fold; whole texts are used.  The sample's prior is put right by the counts of all
-labelled training rows.
+Training rows are a sample, bounded by ``SAMPLE`` documents and ``SAMPLE_CHARS`` characters for
+each label whatever the input's size, taken in the order of a hash of the document id from
+labelled rows outside the held-out fold; whole texts are used, and a text that would exceed the
+characters is passed over.  The sample's prior is put right by the counts of all labelled
+training rows.
 
 Defined results: null, empty and white-space texts score the bias alone; without training
 rows of both labels every score is the share of toxic rows known (0.5 if none); null labels
@@ -28,11 +29,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Documents labelled 1, and documents labelled 0, that training reads at most.
 SAMPLE = (1500, 3000)
+#: Characters of either, at most.
+SAMPLE_CHARS = 12_000_000
 BUCKETS = 1 << 19
 GRAMS = (3, 4, 5, 6)
 DIM, STEPS, RATE, DECAY, SCALE = 8, 150, 0.05, 0.1, 50.0
@@ -90,7 +93,7 @@ def least_seen(labels: np.ndarray) -> int:
     return max(1, int(min(labels.sum(), len(labels) - labels.sum())) // SEEN_PER)
 
 
-def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) -> Model:
+def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5, steps: int = STEPS) -> Model:
     """Joint training of embeddings and softmax; ``prior`` is the share of label 1 among all training rows."""
     labels = np.asarray(labels, float)
     share = labels.mean() if len(labels) else 0.0
@@ -141,7 +144,7 @@ def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5) ->
     rng = np.random.default_rng(seed)
     emb, out, bias = rng.uniform(-1, 1, (len(used), DIM)) / DIM, rng.normal(0, 0.1, (DIM, 2)), np.zeros(2)
     state = [[np.zeros_like(x), np.zeros_like(x)] for x in (emb, out, bias)]
-    for step in range(1, STEPS + 1):
+    for step in range(1, steps + 1):
         # two classes: what the loss sees, and what flows back, is the difference of the two
         side = out[:, 1] - out[:, 0]
         logit = np.bincount(doc, to_words(emb @ side)[word] * part, len(texts)) + bias[1] - bias[0]
@@ -168,16 +171,49 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample: tuple[int, int] = SAMPLE, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Model:
-    """Train on the bounded sample."""
+def sampled(docs: DataFrame, labels: DataFrame, sample: tuple[int, int] = SAMPLE, chars: int = SAMPLE_CHARS, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> tuple[list[str], np.ndarray, float]:
+    """Texts and labels of the bounded sample, and the share of label 1 among all training rows."""
     rows = labels.select(labels["doc_id"].alias("id"), labels[label_col].alias("label")).where("id is not null and label in (0, 1)").where(~held_out(F.col("id")))
     known = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     order = (F.xxhash64(F.col("id").cast("string"), F.lit("toxicity")), F.col("id"))
     picked = rows.where("label = 1").orderBy(*order).limit(sample[0]).unionAll(rows.where("label = 0").orderBy(*order).limit(sample[1]))
-    found = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text")).join(F.broadcast(picked), "id").select("label", "id", "text").toPandas()
-    found = found.sort_values(["label", "id"], kind="stable")
+    found = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text")).join(F.broadcast(picked), "id")
+    found = found.groupBy("label", "id").agg(F.min("text").alias("text"))  # rows that share an id are one document
+    # of a label's texts, in the sample's order, those that fit into the characters: a window over the bounded sample alone
+    size = F.length(F.coalesce("text", F.lit("")))
+    w = Window.partitionBy("label").orderBy(F.xxhash64(F.col("id").cast("string"), F.lit("toxicity")), "id").rowsBetween(Window.unboundedPreceding, 0)
+    found = found.where(size <= chars // 2).withColumn("so_far", F.sum(size).over(w)).where(F.col("so_far") <= chars)
+    found = found.select("label", "id", "text").toPandas().sort_values(["label", "id"], kind="stable")
     prior = known.get(1, 0) / max(1, sum(known.values())) if known else 0.5
-    return train([t or "" for t in found["text"]], found["label"].to_numpy(), prior)
+    return [t or "" for t in found["text"]], found["label"].to_numpy(), prior
+
+
+def fit(docs: DataFrame, labels: DataFrame, **options) -> Model:
+    """Train on the bounded sample."""
+    return train(*sampled(docs, labels, **options))
+
+
+class Scorer:
+    """Scores texts by a model; words' scores are kept in a bounded table."""
+
+    def __init__(self, model: Model) -> None:
+        self.model, self.table, self.scores = model, {}, np.zeros(0)
+
+    def __call__(self, texts: pa.Array) -> np.ndarray:
+        rows, new = [], []
+        for x in texts:
+            words = words_of(x.as_py())
+            for w in set(words):
+                if w not in self.table:
+                    self.table[w] = len(self.table)
+                    new.append(w)
+            rows.append(np.fromiter(map(self.table.__getitem__, words), np.int64, len(words)))
+        if new:
+            self.scores = np.concatenate([self.scores, self.model.word_scores(new)])
+        logits = np.array([self.model.bias + (self.scores[r].mean() if len(r) else 0.0) for r in rows])
+        if len(self.table) > CACHED_WORDS:
+            self.table, self.scores = {}, np.zeros(0)
+        return 1 / (1 + np.exp(-np.clip(logits, -500, 500)))
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -185,26 +221,11 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shared.value
-        table: dict[str, int] = {}
-        scores = np.zeros(0)
+        scorer = Scorer(shared.value)
         for batch in batches:
             for a in range(0, batch.num_rows, 500):
-                rows, new = [], []
-                for x in batch.column(1).slice(a, 500):
-                    words = words_of(x.as_py())
-                    missing = {w for w in words if w not in table} if words else ()
-                    for w in missing:
-                        table[w] = len(table)
-                        new.append(w)
-                    rows.append(np.fromiter(map(table.__getitem__, words), np.int64, len(words)))
-                if new:
-                    scores = np.concatenate([scores, model.word_scores(new)])
-                logits = [model.bias + (scores[r].mean() if len(r) else 0.0) for r in rows]
-                if len(table) > CACHED_WORDS:
-                    table, scores = {}, np.zeros(0)
-                said = 1 / (1 + np.exp(-np.clip(np.array(logits), -500, 500)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, 500), pa.array(said)], ["doc_id", "score"])
+                part = batch.slice(a, 500)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(scorer(part.column(1)))], ["doc_id", "score"])
 
     kind = dict(docs.dtypes)[id_col]
     return docs.select(docs[id_col], docs[text_col]).mapInArrow(run, f"doc_id {kind}, score double")
@@ -223,18 +244,10 @@ def without_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     place = docs.columns.index(text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shared.value
-        table: dict[str, float] = {}
+        scorer = Scorer(shared.value)
         for batch in batches:
             for a in range(0, batch.num_rows, 500):
                 part = batch.slice(a, 500)
-                texts = [words_of(x.as_py()) for x in part.column(place)]
-                new = list({w for words in texts for w in words if w not in table})
-                if new:
-                    table.update(zip(new, model.word_scores(new).tolist(), strict=True))
-                logits = np.array([model.bias + (sum(map(table.__getitem__, words)) / len(words) if words else 0.0) for words in texts])
-                if len(table) > CACHED_WORDS:
-                    table = {}
-                yield part.filter(pa.array(1 / (1 + np.exp(-np.clip(logits, -500, 500))) < THRESHOLD))
+                yield part.filter(pa.array(scorer(part.column(place)) < THRESHOLD))
 
     return docs.mapInArrow(run, docs.schema)
