@@ -17,10 +17,15 @@ Plan
    were not compared yet are paired and confirmed.  Links inside a component change nothing,
    so no component is lost although copies are not expanded into all pairs.  An exact bound
    drops pairs inside the join: the bits in which two parity maps differ are never more than
-   the shingles that the sets do not share.
+   the shingles that the sets do not share.  Members of buckets with over ``HEAVY_BUCKET``
+   such ids (texts that share a long passage but not enough) are not paired within the bucket:
+   they are joined on their rarest shingles, so many of each set that two sets of enough
+   similarity share one of them; what the passage has in common is never joined on.
 5. Components by alternating large and small stars; each round is written to the shared
    folder.
 
+Hot keys (the centre of a star, a bucket of very many ids) are dealt to several tasks.
+
 Defined results: null, empty and white-space texts have no set and are linked with nothing;
 rows with a null id are linked with nothing (null component, kept); rows that share an id
 count as one document; ties go to the smallest id; other columns are not read.
@@ -36,17 +41,19 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dupest.llm.shared import kept
+from dupest.llm.shared import small, spread_join
+from dupest.sources.storage import kept
 
 #: Word hashes a worker keeps (bounds its memory, not its results).
 CACHED_WORDS = 500_000
 #: Shingles hashed at once.
 BLOCK = 8192
-#: Ids up to this many are sent to every executor (8 MB); beyond it the join shuffles.
-SMALL_IDS = 500_000
-
 #: Bits of a parity map.
 PARITY_BITS = 512
+#: Ids of one bucket that are paired there at most; more are joined on their rarest shingles.
+HEAVY_BUCKET = 256
+#: Slots in which shingles are counted to tell rare ones from frequent ones.
+SLOTS = 1 << 16
 
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -150,9 +157,7 @@ def buckets(reps: DataFrame, m: int) -> DataFrame:
 
 def sets_of(ids: DataFrame, docs: DataFrame, k: int) -> DataFrame:
     """id, shingles of the documents with these ids."""
-    ids = kept(ids.distinct(), "ids")
-    if ids.count() <= SMALL_IDS:
-        ids = F.broadcast(ids)
+    ids = small(kept(ids.distinct(), "ids"))
     return kept(shingle_sets(docs.join(ids, docs["doc_id"] == ids["id"], "left_semi").select("doc_id", "text"), k), "sets")
 
 
@@ -160,7 +165,25 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (u, v) whose full sets reach the threshold."""
     one, two = sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), sets.select(F.col("id").alias("v"), F.col("shingles").alias("y"))
     both = F.size(F.array_intersect("x", "y"))
-    return pairs.join(two, "v").join(one, "u").where(100 * both >= percent * (F.size("x") + F.size("y") - both)).select("u", "v").distinct()
+    of_u, of_v = (kept(pairs.groupBy(c).agg(F.count("*").alias("c")).where("c > 1"), "counts") for c in ("u", "v"))
+    side = spread_join(spread_join(pairs, one, "u", "v", of_u), two, "v", "u", of_v)
+    return side.where(100 * both >= percent * (F.size("x") + F.size("y") - both)).select("u", "v").distinct()
+
+
+def by_rarest(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (u, v) of different components that share one of their rarest shingles and may be similar enough.
+
+    In any one order of all shingles, two sets that share a part t of either have one of their
+    first ``n - ceil(t * n) + 1`` in common.  The order here is by the count of a shingle's slot.
+    """
+    rows = kept(members.join(sets, "id").where("n > 0"), "members")
+    counts = {r["slot"]: r["c"] for r in rows.select(F.explode("shingles").alias("s")).groupBy(F.col("s").bitwiseAND(F.lit(SLOTS - 1)).alias("slot")).agg(F.count("*").alias("c")).collect()}
+    often = F.split(F.lit(",".join(str(counts.get(i, 0)) for i in range(SLOTS))), ",").cast("array<bigint>")
+    ordered = F.array_sort(F.transform("shingles", lambda s: F.struct(F.get(F.col("often"), s.bitwiseAND(F.lit(SLOTS - 1)).cast("int")).alias("c"), s.alias("s"))))
+    first = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
+    each = rows.withColumn("often", often).select("id", "n", "component", "bits", F.explode(F.slice(ordered, F.lit(1), first.cast("int"))["s"]).alias("s"))
+    a, b = each.alias("a"), each.alias("b")
+    return linkable(a.join(b, (F.col("a.s") == F.col("b.s")) & across(percent)))
 
 
 def unlike(a: str, b: str) -> Column:
@@ -168,21 +191,31 @@ def unlike(a: str, b: str) -> Column:
     return sum((F.bit_count(F.col(f"{a}.bits")[i].bitwiseXOR(F.col(f"{b}.bits")[i])) for i in range(PARITY_BITS // 64)), F.lit(0))
 
 
+def across(percent: int) -> Column:
+    """Whether rows a and b, in this order, are of different components and may be similar enough."""
+    may_link = (100 + percent) * unlike("a", "b") <= (100 - percent) * (F.col("a.n") + F.col("b.n"))
+    return (F.col("a.id") < F.col("b.id")) & (F.col("a.component") != F.col("b.component")) & may_link
+
+
+def linkable(both: DataFrame) -> DataFrame:
+    return both.select(F.col("a.id").alias("u"), F.col("b.id").alias("v")).distinct()
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """id, component (smallest id reachable) of all ids that have an edge (u, v)."""
 
     def star(e: DataFrame, large: bool) -> DataFrame:
         if large:  # every node ties its larger neighbours to the smallest around it
             both = e.select("u", "v").unionAll(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-            least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-            return both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+            least = kept(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count("*").alias("c")), "least")
+            return spread_join(both.where("v > u"), least.drop("c"), "u", "v", least).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         down = e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-        least = down.groupBy("u").agg(F.min("v").alias("m"))
-        return down.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(least.select("u", F.col("m").alias("v"))).distinct()
+        least = kept(down.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("c")), "least")
+        return spread_join(down, least.drop("c"), "u", "v", least).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(least.select("u", F.col("m").alias("v"))).distinct()
 
     e, before = kept(edges.where("u <> v").select("u", "v"), "edges"), None
     for _ in range(most_rounds):
-        e = kept(star(star(e, True), False), "edges")
+        e = kept(star(kept(star(e, True), "edges"), False), "edges")
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             break
@@ -202,33 +235,36 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, m: int = 14,
     may = F.col("p") * 100 >= F.col("q") * percent
 
     def stars(rows: DataFrame, pick) -> DataFrame:
-        lead = rows.groupBy("key").agg(pick(F.struct("id", "n")).alias("lead"), F.count("*").alias("c")).where("c > 1")
-        pairs = rows.join(lead.select("key", "lead"), "key").where("id <> lead.id")
+        lead = kept(rows.groupBy("key").agg(pick(F.struct("id", "n")).alias("lead"), F.count("*").alias("c")).where("c > 1"), "leads")
+        pairs = spread_join(rows, lead.select("key", "lead"), "key", "id", lead).where("id <> lead.id")
         pairs = pairs.select(F.least("id", "lead.id").alias("u"), F.greatest("id", "lead.id").alias("v"), F.least("n", "lead.n").alias("p"), F.greatest("n", "lead.n").alias("q"))
         return pairs.where(may).select("u", "v").distinct()
 
     def several(rows: DataFrame, comp: DataFrame) -> DataFrame:
-        """Bucket rows with their component, of buckets that hold several components."""
+        """Bucket rows with their component, of buckets that hold several components; ``c``: ids of the bucket."""
         known = rows.join(comp, "id", "left").withColumn("component", F.coalesce("component", "id"))
-        mixed = known.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
-        return known.join(mixed, "key")
+        every = kept(known.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("c")).where("x <> y"), "keys")
+        return kept(spread_join(known, every.select("key", F.col("c").alias("members")), "key", "id", every), "mixed")
 
     tried = kept(stars(bucket, F.min), "pairs")
     edges = kept(confirmed(tried, sets_of(tried.select(F.explode(F.array("u", "v")).alias("id")), docs, k), percent), "links")
     comp = kept(components(edges), "components")
-    rest = kept(several(bucket, comp), "mixed")
-    sets = sets_of(rest.select("id"), docs, k)
-    rest = kept(rest.join(reps.select("id", "bits"), "id"), "mixed")
-    second = kept(stars(rest, F.max).join(tried, ["u", "v"], "left_anti"), "pairs")
-    if not second.isEmpty():
-        edges = kept(edges.unionAll(confirmed(second, sets, percent)), "links")
-        tried = tried.unionAll(second)
-        comp = kept(components(edges), "components")
-        rest = kept(several(rest.drop("component"), comp), "mixed")
-        a, b = rest.alias("a"), rest.alias("b")
-        may_link = (100 + percent) * unlike("a", "b") <= (100 - percent) * (F.col("a.n") + F.col("b.n"))
-        cross = a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.id") < F.col("b.id")) & (F.col("a.component") != F.col("b.component")) & may_link)
-        third = kept(cross.select(F.col("a.id").alias("u"), F.col("b.id").alias("v")).distinct().join(tried, ["u", "v"], "left_anti"), "pairs")
+    rest = several(bucket, comp)
+    if not rest.isEmpty():
+        sets = sets_of(rest.select("id"), docs, k)
+        second = kept(stars(rest, F.max).join(tried, ["u", "v"], "left_anti"), "pairs")
+        if not second.isEmpty():
+            edges = kept(edges.unionAll(confirmed(second, sets, percent)), "links")
+            tried = tried.unionAll(second)
+            comp = kept(components(edges), "components")
+            rest = several(rest.select("key", "id", "n"), comp)
+        light = rest.where(F.col("members") <= HEAVY_BUCKET).join(reps.select("id", "bits"), "id")
+        a, b = light.alias("a"), light.alias("b")
+        third = linkable(a.join(b, (F.col("a.key") == F.col("b.key")) & across(percent)))
+        heavy = rest.where(F.col("members") > HEAVY_BUCKET)
+        if not heavy.isEmpty():
+            third = third.unionAll(by_rarest(heavy.select("id", "n", "component").distinct().join(reps.select("id", "bits"), "id"), sets, percent)).distinct()
+        third = kept(third.join(tried, ["u", "v"], "left_anti"), "pairs")
         if not third.isEmpty():
             comp = kept(components(edges.unionAll(confirmed(third, sets, percent))), "components")
     class_comp = reps.join(comp, "id", "left").select("class", F.coalesce("component", "id").alias("component_id"))
