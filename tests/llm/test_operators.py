@@ -1,11 +1,13 @@
 """The training-data operators against brute force, and their edge cases."""
 
 import collections
+import gzip
 import hashlib
 import itertools
 import math
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -13,8 +15,8 @@ import pytest
 from conftest import same
 from pyspark.sql import functions as F
 
-from dupest.llm import bpe, decontam, line_dedup, minhash, pii, quality, queries, token_file, toxicity, url_filter, warc
-from dupest.llm.shared import scratch
+from dupest.llm import bpe, decontam, line_dedup, minhash, pii, quality, queries, shared, token_file, toxicity, url_filter, warc
+from dupest.sources.storage import scratch
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 LONG = "lorem ipsum dolor sit amet " * 8000
@@ -87,6 +89,9 @@ def test_bpe_as_the_library(library):
     for text, a, b in zip(texts, ends, ends[1:], strict=False):
         want = library.encode(text, add_special_tokens=False).ids
         assert ids[a:b].tolist() == want and own.decode(want) == library.decode(want, skip_special_tokens=False)
+    said, back = own.joined_by_space(ids, ends)
+    assert said.to_pylist() == [" ".join(map(str, ids[a:b])) for a, b in zip(ends, ends[1:], strict=False)]
+    assert back.to_pylist() == [own.decode(ids[a:b]) for a, b in zip(ends, ends[1:], strict=False)]
 
 
 def test_word_table_forgets_without_changing_results(monkeypatch):
@@ -105,20 +110,18 @@ def test_bpe_edges(odd, none, clashing):
     assert bpe.encode_documents(none, queries.word_bpe_path()).count() == 0
 
 
-def test_token_files(spark, odd, none, library):
-    docs = odd.where("doc_id is not null")
-    for shards in (1, 3):
+def test_token_files(odd, none, clashing, library):
+    """All rows of an odd table, null ids last, extra columns not read."""
+    texts = {r.doc_id: r.text or "" for r in odd.collect()}
+    for shards, docs in ((1, odd), (3, odd), (3, clashing), (2, odd.where("doc_id is null"))):
         got = sorted(token_file.token_files(docs, queries.word_bpe_path(), shards=shards).collect(), key=lambda r: r.start)
-        texts = {r.doc_id: r.text or "" for r in docs.collect()}
         at = 0
-        assert [r.doc_id for r in got] == sorted(r.doc_id for r in docs.collect())
+        assert [r.doc_id for r in got] == sorted((r.doc_id for r in docs.collect()), key=lambda i: (i is None, i))
         for r in got:
             ids = np.array([*library.encode(texts[r.doc_id], add_special_tokens=False).ids, 1], "<u4")
             assert (r.start, r.n_tokens, r.ids_crc32) == (at, len(ids), zlib.crc32(ids.tobytes()))
             at += len(ids)
     assert token_file.token_files(none, queries.word_bpe_path()).count() == 0
-    with pytest.raises(Exception, match="id is null"):
-        token_file.write_token_files(odd, queries.word_bpe_path(), scratch(spark, "t"))
 
 
 # ---------------------------------------------------------------- decontamination
@@ -136,7 +139,7 @@ def test_decontamination(spark, odd, none, clashing, bench):
 def test_every_accepted_pattern_is_found(spark):
     """All substitutions that the rule accepts, of items as long as the window and shorter, and of every fourth token."""
     items, docs, want = [], [], {}
-    for n in range(7, 14):
+    for n in range(1, 14):
         item = [f"i{n}x{k}" for k in range(n)]
         items.append((n, " ".join(item)))
         swaps = n - math.ceil(decontam.LEAST_SHARE * n)
@@ -156,6 +159,43 @@ def test_every_accepted_pattern_is_found(spark):
     assert {(r.doc_id, r.item_id): (r.n_agree, r.of) for r in got.collect()} == want
 
 
+def test_decontamination_as_brute_force(spark):
+    """Random substitutions in items of 1 to 40 tokens, against every alignment and window without any mask."""
+    rng = random.Random(8)
+    words = [f"v{i}" for i in range(400)]
+    items = [[rng.choice(words) for _ in range(rng.choice([1, 2, 3, 4, 5, 6, 7, 9, 12, 13, 14, 20, 40]))] for _ in range(60)]
+    docs = []
+    for i in range(400):
+        own = [w if rng.random() > 0.25 * rng.random() else rng.choice(words) for w in rng.choice(items)]
+        docs.append([rng.choice(words) for _ in range(rng.randrange(6))] + own[rng.choice([0, 0, 1]) :] + [rng.choice(words) for _ in range(rng.randrange(6))])
+    want = {}
+    for (d, x), (b, y) in itertools.product(enumerate(docs), enumerate(items)):
+        of = min(len(y), decontam.WINDOW)
+        best = max((sum(x[i + k] == y[j + k] for k in range(of)) for i in range(len(x) - of + 1) for j in range(len(y) - of + 1)), default=0)
+        if best >= decontam.LEAST_SHARE * of:
+            want[d, b] = (best, of)
+    frames = [spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(rows)], f"{key} long, text string") for key, rows in (("doc_id", docs), ("item_id", items))]
+    assert {(r.doc_id, r.item_id): (r.n_agree, r.of) for r in decontam.overlaps(*frames).collect()} == want
+
+
+@pytest.mark.parametrize("limit", [0, 10])
+def test_ids_are_taken_out_by_shuffle_and_by_broadcast(spark, clashing, bench, monkeypatch, limit):
+    monkeypatch.setattr(shared, "SMALL_IDS", limit)
+    docs = clashing.withColumn("text", F.when(F.col("doc_id") == 6, bench.first().text).otherwise(F.col("text")))
+    left = decontam.decontaminate(docs, bench)
+    assert left.columns == docs.columns and sorted(map(str, (r.doc_id for r in left.collect()))) == sorted(map(str, [1, 2, 3, 4, 5, None, 7]))
+
+
+def test_hot_keys_of_a_join_are_dealt_out(spark, monkeypatch):
+    monkeypatch.setattr(shared, "MOST_OF_KEY", 7)
+    many = spark.createDataFrame([(min(i % 50, 3), i) for i in range(400)], "k long, x long")
+    one = spark.createDataFrame([(i, i * i) for i in range(40)], "k long, y long")
+    for limit in (0, 100):
+        monkeypatch.setattr(shared, "SMALL_IDS", limit)
+        got = shared.spread_join(many, one, "k", "x", many.groupBy("k").agg(F.count("*").alias("c"))).select("k", "x", "y")
+        assert sorted(map(tuple, got.collect())) == sorted((min(i % 50, 3), i, min(i % 50, 3) ** 2) for i in range(400))
+
+
 # ---------------------------------------------------------------- PII
 PATTERNS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
@@ -165,6 +205,36 @@ def luhn(digits: str) -> bool:
     return sum(v - 9 * (v > 9) for v in values) % 10 == 0
 
 
+def account_spans(text: str):
+    """Account numbers and social security numbers, one start after the other and one character at a time."""
+    lengths = {c: n for n, cs in pii.IBAN_LENGTHS.items() for c in cs.split()}
+    capitals, digits = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+    plain = capitals + capitals.lower() + digits
+    at = 0
+    while at < len(text):
+        head = text[at : at + 4]
+        fits = len(head) == 4 and head[0] in capitals and head[1] in capitals and head[2] in digits and head[3] in digits and not (at and text[at - 1] in plain)
+        most = lengths.get(head[:2], 34)
+        end, got = at + 4, 4
+        while fits and got < most:
+            step = 1 if text[end : end + 1] == " " else 0
+            if not text[end + step : end + step + 1] or text[end + step] not in capitals + digits:
+                break
+            end, got = end + step + 1, got + 1
+        if fits and got >= (most if head[:2] in lengths else 15) and not (text[end : end + 1] and text[end] in plain):
+            moved = "".join(str(int(c, 36)) for c in text[at:end].replace(" ", "")[4:] + head)
+            if int(moved) % 97 == 1:
+                yield "iban", at, end
+            at = end
+        else:
+            at += 1
+    for at in range(len(text) - 10):
+        m = text[at : at + 11]
+        if all((c == "-") if k in (3, 6) else (c in digits) for k, c in enumerate(m)) and not (at and text[at - 1] in digits + "-") and not (text[at + 11 : at + 12] and text[at + 11] in digits + "-"):
+            if m[:3] not in ("000", "666") and m[0] != "9" and m[4:6] != "00" and m[7:] != "0000":
+                yield "ssn", at, at + 11
+
+
 def base_spans(text: str):
     for kind, pattern in PATTERNS.items():
         for m in re.finditer(pattern, text):
@@ -175,11 +245,16 @@ def base_spans(text: str):
 
 def test_pii_as_brute_force(spark, clashing, none):
     rng = random.Random(3)
-    pool = ["a", "b@", "x.y", "@", "@c.d", "1", "22", "255.", "0.", "1.2.3.4", " ", "-", "+1", "(555) ", "4111 1111 1111 1111", "4111-1111-1111-1111", "é", "😀", "%", "_", "\n", "00255.1.1.1", "mail "]
-    rows = [(i, "".join(rng.choice(pool) for _ in range(rng.randrange(25)))) for i in range(1500)] + [(-1, None), (-2, ""), (-3, "a" * 100_000), (-4, "a@b" + ".c" * 20_000), (-5, "1 " * 20_000), (-6, "+1" + "-" * 50_000)]
+    pool = ["a", "b@", "x.y", "@", "@c.d", "1", "22", "255.", "0.", "1.2.3.4", " ", "-", "+1", "(555) ", "4111 1111 1111 1111", "4111-1111-1111-1111", "é", "😀", "%", "_", "\n", "00255.1.1.1", "mail ", "DE89370400440532013000", "GB82 WEST 1234 5698 7654 32", "XX", "A", "123-45-6789", "900-12-3456", "-"]
+    rows = [(i, "".join(rng.choice(pool) for _ in range(rng.randrange(25)))) for i in range(1500)] + [(-1, None), (-2, ""), (-3, "a" * 100_000), (-4, "a@b" + ".c" * 20_000), (-5, "1 " * 20_000), (-6, "+1" + "-" * 50_000), (-7, "é mail a.b@c.d 1.2.3.4 " * 20_000)]
     texts = dict(rows)
     for r in pii.find_pii(spark.createDataFrame(rows, "doc_id long, text string")).collect():
-        assert [(s.kind, s.start, s.end) for s in r.spans if s.kind in PATTERNS] == list(base_spans(texts[r.doc_id] or ""))
+        text = texts[r.doc_id] or ""
+        assert [(s.kind, s.start, s.end) for s in r.spans] == [*base_spans(text), *account_spans(text)]
+        for s in r.spans[:500]:
+            kind = next(k for k in pii.KINDS if k.name == s.kind)
+            near = f"{text[max(s.start - pii.NEAR, 0) : s.start]} {text[s.end : s.end + pii.NEAR]}".lower()
+            assert s.score == pytest.approx(kind.base_score + pii.NEAR_ADDS * bool(re.search(rf"\b(?:{kind.context})", near)))
     assert pii.find_pii(clashing).count() == 9 and pii.find_pii(none).count() == 0
 
 
@@ -191,6 +266,25 @@ def test_pii_validators_context_and_masks(spark):
     assert pii.mask_pii(df).first().text.startswith("iban <iban>, <iban>, DE88")
 
 
+def test_spans_of_a_long_text_cost_its_length(spark):
+    """32 times the addresses take nowhere near 1024 times the time."""
+    def seconds(n):
+        df = spark.createDataFrame([(1, "é mail a@b.cd and " * n)], "doc_id long, text string")
+        began = time.time()
+        assert pii.find_pii(df).select(F.size("spans").alias("n")).first().n == n
+        return time.time() - began
+
+    seconds(100)
+    assert seconds(64_000) < 60 * max(seconds(2000), 0.05)
+
+
+def test_masks_are_what_spans_say(spark):
+    rows = [(i, t) for i, t in enumerate(["a@b.cd é 1.2.3.4 and +1 555 123 4567", "@ 4111 1111 1111 1111 4111", "", None, "no value"])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.text for r in pii.mask_pii(df).collect()}
+    assert got == {0: "<email> é <ip> and <phone>", 1: "@ 4111 1111 1111 1111 4111", 2: "", 3: "", 4: "no value"}
+
+
 def test_accounts_end_at_their_country_s_length(spark):
     numbers = ["DE89370400440532013000", "DE89 3704 0044 0532 0130 00", "GB82 WEST 1234 5698 7654 32", "NO93 8601 1117 947"]
     tails = ["", " Please pay", " Thanks", " BIC COBADEFF", " 2024", " 1 A", " GB82WEST12345698765432 X"]
@@ -256,6 +350,67 @@ def test_toxicity_learns_from_a_few_marks(spark):
     assert all(r.predicted == int(r.doc_id % 10 == 0) for r in fresh)
 
 
+def test_toxicity_scores_as_word_for_word(spark):
+    """A trained model's scores from their definition: n-grams one by one, means of means, one text at a time."""
+    rng = random.Random(5)
+    texts = [" ".join(rng.choice(["ander", "onest", "thére", "Stern", "😀", "vilgro", "a", "\x00b"]) for _ in range(rng.randrange(0, 25))) for _ in range(120)]
+    labels = np.array([float("vilgro" in t) for t in texts])
+    model = toxicity.train(texts, labels, 0.2)
+
+    def slot(gram: str, whole: bool) -> int:
+        if whole:
+            b = zlib.crc32(gram.encode())
+        else:
+            b = 0
+            for i, c in enumerate(gram):
+                b = ord(c) + 7 if i == 0 else (b * 1_099_511_628_211 ^ ord(c)) % 2**64
+            b = (b * 1_099_511_628_211 + len(gram)) % 2**64
+        b ^= b >> 29
+        return (b * 0x9E3779B97F4A7C15 % 2**64 >> 32) % toxicity.BUCKETS
+
+    def naive(text: str) -> float:
+        words = []
+        for w in text.lower().split():
+            m = f"<{w}>"
+            slots = [slot(w, True)] + [slot(m[a : a + n], False) for n in toxicity.GRAMS for a in range(len(m) - n + 1)]
+            words.append(sum(float(model.bucket[x]) for x in slots) / len(slots))
+        return 1 / (1 + math.exp(-(model.bias + (sum(words) / len(words) if words else 0.0))))
+
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.score for r in toxicity.score(df, model).collect()}
+    assert all(got[i] == pytest.approx(naive(t), abs=1e-9) for i, t in enumerate(texts)) and max(got.values()) > 0.5 > min(got.values())
+
+
+def test_the_loss_falls_in_training():
+    rng = random.Random(6)
+    texts = [" ".join([rng.choice(["ander", "onest", "there"]) for _ in range(8)] + ["vilgro"] * (i % 3 == 0)) for i in range(60)]
+    labels = np.array([float("vilgro" in t) for t in texts])
+
+    def loss(model):
+        total = 0.0
+        for t, y in zip(texts, labels, strict=True):
+            words = toxicity.words_of(t)
+            p = 1 / (1 + math.exp(-(model.bias + model.word_scores(words).mean())))
+            total -= math.log(p if y else 1 - p)
+        return total / len(texts)
+
+    share = labels.mean()
+    steps = [toxicity.train(texts, labels, share, steps=n) for n in (0, 5, 10, 20)]
+    losses = [loss(m) for m in steps]
+    assert all(a > b for a, b in zip(losses, losses[1:])) and losses[-1] < 0.1
+
+
+def test_the_sample_is_bounded_in_characters(spark):
+    rows = [(i, ("vilgro " if i % 2 else "ander ") * (5000 if i < 8 else 20)) for i in range(200)]
+    marks = spark.createDataFrame([(i, i % 2) for i, _ in rows], "doc_id long, toxic int")
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    texts, labels, _ = toxicity.sampled(docs, marks, chars=30_000)
+    assert sum(len(t) for t, y in zip(texts, labels, strict=True) if y) <= 30_000 and sum(len(t) for t, y in zip(texts, labels, strict=True) if not y) <= 30_000
+    assert set(texts) <= {t for _, t in rows} and 0.4 < labels.mean() < 0.6
+    got = toxicity.score(docs, toxicity.fit(docs, marks, chars=30_000)).collect()
+    assert all((r.score >= 0.5) == bool(r.doc_id % 2) for r in got)
+
+
 @pytest.mark.parametrize("toxic,clean,floor", [(37, 268, 1), (20, 3000, 1), (1500, 3000, 50)])
 def test_the_floor_follows_the_rarer_label(toxic, clean, floor):
     assert toxicity.least_seen(np.array([1.0] * toxic + [0.0] * clean)) == floor
@@ -279,12 +434,49 @@ def test_urls(spark, url, want):
     assert (r.host, r.path, r.rule, r.verdict) == want
 
 
-def test_rule_index_finds_what_all_rules_find(spark):
-    index, rng = url_filter.RuleIndex(url_filter.PATTERN_RULES), random.Random(5)
-    parts = ["http://", "ads.", "doubleclick.", "casino", "-", "x", ".net", "/", "login", ".exe", "?", "sessionid=", "banner", "utm_source=", "&", "#", "porn", "cart", "a"]
-    for _ in range(4000):
-        url = "".join(rng.choice(parts) for _ in range(rng.randrange(10)))
-        assert index.first(url) == next((i for i, r in enumerate(index.rules) if r.search(url)), None)
+def production_rules():
+    return [*(url_filter.host_rule(*r) for r in url_filter.HOST_RULES), *(url_filter.pattern_rule(p) for p in url_filter.PATTERN_RULES)]
+
+
+def test_rule_index_finds_what_all_rules_find():
+    """Judged by the candidates that the index fetches, and by every rule; host rules also by splitting labels."""
+    rules, rng = production_rules(), random.Random(5)
+    index, every = url_filter.RuleIndex(rules), url_filter.RuleIndex(rules)
+    every.candidates = lambda url: every.rules
+    parts = ["http://", "ads.", "ads-", "doubleclick.", "casino", "-", "x", ".net", ".org", ".com", "example", "EXAMPLE.org", "/", "/es/", "/en/1", "/fr/", "/de/", "login", ".exe", "?", "sessionid=", "banner", "utm_source=", "&", "#", "porn", "cart", "a", "-bets.", "é", "\n"]
+    decided = collections.Counter()
+    for _ in range(6000):
+        url = rng.choice(["http://", "", "x"]) + "".join(rng.choice(parts) for _ in range(rng.randrange(10)))
+        got = index.judge(url)
+        assert got == every.judge(url)
+        host, path, rule, verdict, pattern = got
+        fits = [(h + p, v) for h, p, v in url_filter.HOST_RULES if (host == h or host.endswith("." + h)) and path.startswith(p)]
+        assert (rule, verdict) == max(fits, key=lambda x: len(x[0])) if fits else rule is None
+        decided[rule or pattern] += 1
+    assert len(decided) > 15
+
+
+def test_rules_are_fetched_by_their_rarest_token():
+    index = url_filter.RuleIndex(production_rules())
+    assert not index.always or all(not r.tokens for r in (index.rules[i] for i in index.always))
+    filed = {index.rules[i].text: t for t, rows in index.by_token.items() for i in rows}
+    assert filed["example.org/es/"] == "es" and filed["example.org/en/1"] == "en" and filed["com/de/"] == "de" and filed["||ads-"] == "ads"
+    few = index.candidates("http://blog.tionsh.example.com/en/5925?page=2&ref=x")
+    assert len(few) < 6 + len(index.always) and len(index.rules) > 70
+
+
+@pytest.mark.parametrize("url,verdict", [("http://a.net/?u=http://ads.x/", "allow"), ("http://a.net/#http://casino.x/", "allow"), ("http://m.casino-win.example.net/", "block"), ("http://free-bets.example.net/x", "block"), ("HTTP://ADS.Example.net/", "block"), ("ads.example.net", "allow")])
+def test_anchored_rules_are_bound_to_the_own_host(url, verdict):
+    assert url_filter.RuleIndex(production_rules()).judge(url)[3] == verdict
+
+
+def test_url_edges(spark):
+    long = "http://a.net/" + "x/" * 100_000
+    rows = [(1, None, "mine"), (2, "", "mine"), (3, long, "mine"), (3, long, "mine"), (None, "http://a.org/", None)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, host string")
+    got = url_filter.judge_urls(pages).collect()
+    assert [(r.page_id, r.host, r.verdict) for r in got] == [(1, "", "allow"), (2, "", "allow"), (3, "a.net", "allow"), (3, "a.net", "allow"), (None, "a.org", "allow")]
+    assert got[2].path == long[12:] and url_filter.judge_urls(pages.limit(0)).count() == 0
 
 
 # ---------------------------------------------------------------- WARC
@@ -294,10 +486,30 @@ def test_warc(spark):
     assert len(got) == 502 and {r.page_id for r in got if not r.intact} == {i for i in range(500) if i % 50 == 7}
     assert all(r.intact for r in warc.fixity(pages, pages_per_file=40).collect())
     assert warc.fixity(pages.limit(0)).count() == 0
-    import gzip
 
-    data = b"".join(gzip.decompress(gzip.compress(warc.record(i, "u", "b" * i))) for i in range(3))
-    assert [(h["WARC-Record-ID"], b) for _, _, h, b in warc.parse_records(data)] == [(f"<urn:page:{i}>", b"b" * i) for i in range(3)]
+
+def test_warc_records(spark):
+    """Whole records by their headers, each with an id of its own, from files bounded by bytes."""
+    rows = [(i % 5, "http://a/\r\nX: y" if i == 3 else f"http://a/{i}", "é" * i * 400) for i in range(30)] + [(None, None, "x" * 3_000_000), (1, None, None)]
+    pages = spark.createDataFrame([(*r, "mine", "mine") for r in rows], "page_id long, url string, html string, shard string, file string").repartition(1)
+    index = warc.write_archive(pages, scratch(spark, "w"), bytes_per_file=200)
+    found, files = [], {r["file"] for r in index.collect()}
+    for file in files:
+        store, path = token_file._open(file)
+        with store.open_input_file(path) as f:
+            found += list(warc.parse_records(gzip.decompress(f.read())))
+    assert len(files) > 5 and len({h["WARC-Record-ID"] for _, _, h, _ in found}) == len(rows)
+    assert sorted(b for *_, b in found) == sorted((r[2] or "").encode() for r in rows)
+    for _, length, heads, body in found:
+        assert heads["WARC-Block-Digest"] == f"sha256:{hashlib.sha256(body).hexdigest()}" and heads["WARC-Date"] == warc.DATE and "X" not in heads
+    assert sorted(length for _, length, _, _ in found) == sorted(r["record_length"] for r in index.collect())
+
+
+def test_replicas_are_copied_in_ranges(spark, monkeypatch):
+    monkeypatch.setattr(warc, "RANGE", 64)
+    pages = spark.createDataFrame([(i, "u", f"{i} {random.Random(i).random()}" * 20) for i in range(40)], "page_id long, url string, html string")
+    got = warc.fixity(pages, flip_every=9, pages_per_file=7).collect()
+    assert {r.page_id for r in got if not r.intact} == {7, 16, 25, 34}
 
 
 def test_missing_replica_files_count_as_damage(spark):
@@ -351,6 +563,24 @@ def test_near_duplicates_as_brute_force(spark, k, percent):
     assert all(r.kept == (r.doc_id == r.component_id) for r in got)
 
 
+@pytest.mark.parametrize("heavy", [2, 256])
+def test_texts_that_share_a_passage(spark, monkeypatch, heavy):
+    """Buckets of many texts that are alike but not enough, with links hidden among them; hot keys dealt out."""
+    monkeypatch.setattr(minhash, "HEAVY_BUCKET", heavy)
+    monkeypatch.setattr(shared, "MOST_OF_KEY", 3)
+    rng = random.Random(12)
+    passage = [f"p{i}" for i in range(60)]
+    texts = {}
+    for i in range(0, 150, 2):
+        own = [f"o{rng.randrange(10**6)}" for _ in range(rng.choice([9, 14, 18]))]
+        texts[i] = " ".join(own + passage)
+        if i % 5 == 0:
+            own[rng.randrange(len(own))] = "changed"
+            texts[1000 - i] = " ".join(own + passage)
+    got = minhash.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), 3, 85).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_force(texts, 3, 85)
+
+
 def test_near_duplicate_edges(odd, none, clashing):
     rows = [(r.doc_id, r.component_id, r.kept) for r in minhash.near_duplicates(odd).collect()]
     assert sorted(rows, key=str) == sorted([(1, 1, True), (2, 2, True), (3, 3, True), (4, 4, True), (5, 4, False), (6, 6, True), (6, 6, True), (None, None, True), (7, 7, True)], key=str)
