@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 
 from dupest.llm import bpe, decontam, line_dedup, minhash, toxicity
 from dupest.llm.queries import word_bpe_path
-from dupest.llm.shared import kept, read
+from dupest.llm.shared import read, without_ids
+from dupest.sources.storage import kept
 
 
 def not_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,8 +30,7 @@ def own_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The smallest document of each group of near-duplicates."""
-    gone = minhash.near_duplicates(docs).where("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    return without_ids(docs, "doc_id", minhash.near_duplicates(docs).where("not kept").select("doc_id"))
 
 
 def not_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
