@@ -6,6 +6,8 @@ itself never leaves the projection.  Null content makes no block; empty text mak
 
 from __future__ import annotations
 
+import hashlib
+import zlib
 from collections.abc import Iterator, Sequence
 
 import numpy as np
@@ -39,6 +41,13 @@ def fixed_blocks(df: DataFrame, id_col: str, text_col: str, size: int = 4096, un
     return own.select("file_id", "block_no", F.octet_length("content").cast("long").alias("size"), fingerprint(F.col("content"), fp).alias("fp"), *keep)
 
 
+def fixed_blocks_of_sizes(df: DataFrame, id_col: str, text_col: str, sizes: Sequence[int], fp: str = "md5") -> DataFrame:
+    """Blocks of several sizes (in characters) from one scan, with their ``block_size``."""
+    cuts = F.array(*[F.struct(F.lit(n).cast("long").alias("block_size"), F.regexp_extract_all(df[text_col], F.lit(f"(?s).{{1,{n}}}"), F.lit(0)).alias("contents")) for n in sizes])
+    rows = df.select(df[id_col].cast("long").alias("id"), F.explode(cuts).alias("c")).select("id", "c.block_size", "c.contents")
+    return _of(rows, "id", ["block_size"], F.col("contents"), fp)
+
+
 def line_blocks(df: DataFrame, id_col: str, text_col: str, fp: str = "md5", keep: Sequence[str] = (), separator: str = "\n") -> DataFrame:
     """Parts between separators, empty ones left out; ``\\n\\n`` cuts paragraphs."""
     return _of(df, id_col, keep, F.filter(F.split(df[text_col], separator), lambda x: x != ""), fp)
@@ -90,24 +99,35 @@ def cut_points(data: bytes, least: int, average: int, most: int) -> np.ndarray:
     return np.array(ends, np.int64)
 
 
-def variable_blocks(df: DataFrame, id_col: str, text_col: str, least: int = 2048, average: int = 2048, most: int = 8192, keep: Sequence[str] = ()) -> DataFrame:
+#: Fingerprints that the content-defined cutter computes where it cuts.
+DIGESTS = {
+    "md5": lambda b: int(hashlib.md5(b).hexdigest()[:15], 16),
+    "sha256": lambda b: int(hashlib.sha256(b).hexdigest()[:15], 16),
+    "crc32": zlib.crc32,
+}
+
+
+def variable_blocks(df: DataFrame, id_col: str, text_col: str, least: int = 2048, average: int = 2048, most: int = 8192, keep: Sequence[str] = (), fp: str = "md5") -> DataFrame:
     """Content-defined blocks of ``least`` to ``most`` bytes (the last may be shorter).
 
     The walk over a file's candidates is sequential, so it runs in Arrow batches with numpy;
-    what comes back is cut points, and slicing and hashing stay in the JVM.
+    fingerprints are taken there too, so that what comes back is sizes and fingerprints and no bytes.
     """
+    digest = DIGESTS[fp]
     data = df.select(df[id_col].cast("long").alias("file_id"), *[df[c] for c in keep], df[text_col].cast("binary").alias("data")).where("data is not null")
     kinds = dict(data.dtypes)
 
+    def cut(content: bytes) -> list[dict]:
+        ends = cut_points(content, least, average, most).tolist()
+        return [{"block_no": k, "size": b - a, "fp": digest(content[a:b])} for k, (a, b) in enumerate(zip([0, *ends], ends))]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block = pa.list_(pa.struct([("block_no", pa.int64()), ("size", pa.int64()), ("fp", pa.int64())]))
         for batch in batches:
             for a in range(0, batch.num_rows, 1000):
                 part = batch.slice(a, 1000)
-                ends = [cut_points(x.as_py(), least, average, most).tolist() for x in part.column(part.num_columns - 1)]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(ends, pa.list_(pa.int64()))], [*part.schema.names, "ends"])
-
-    schema = ", ".join(f"{c} {kinds[c]}" for c in data.columns) + ", ends array<long>"
-    cut = data.mapInArrow(run, schema).select("file_id", *keep, "data", F.posexplode("ends").alias("block_no", "end"), "ends")
-    begin = F.coalesce(F.get("ends", F.col("block_no") - 1), F.lit(0))
-    cut = cut.select("file_id", "block_no", *keep, F.substring("data", (begin + 1).cast("int"), (F.col("end") - begin).cast("int")).alias("content"))
-    return cut.select("file_id", F.col("block_no").cast("long").alias("block_no"), F.octet_length("content").cast("long").alias("size"), fingerprint(F.col("content")).alias("fp"), *keep)
+                found = pa.array([cut(x.as_py()) for x in part.column(part.num_columns - 1)], block)
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], found], [*part.schema.names[:-1], "blocks"])
+
+    schema = ", ".join(f"{c} {kinds[c]}" for c in data.columns[:-1]) + ", blocks array<struct<block_no: long, size: long, fp: long>>"
+    return data.mapInArrow(run, schema).select("file_id", *keep, F.explode("blocks").alias("b")).select("file_id", "b.block_no", "b.size", "b.fp", *keep)

@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-import zlib
-
-import pandas as pd
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType
@@ -14,25 +14,44 @@ def fingerprint(content: Column, kind: str = "md5") -> Column:
     """A BIGINT of a block's content.
 
     ``md5`` and ``sha256`` give 60-bit non-negative prefixes, the same in every engine;
-    ``xxhash64`` is the cheap choice; ``crc32`` is short; ``weak`` is an additive checksum that
-    shows what structural collisions do.
+    ``md5_whole`` is the whole digest as text; ``xxhash64`` is the cheap choice; ``crc32`` is
+    short; ``weak`` is an additive 64-bit checksum that shows what structural collisions do.
     """
     if kind in ("md5", "sha256"):
         digest = F.md5(content) if kind == "md5" else F.sha2(content, 256)
         return F.conv(F.substring(digest, 1, 15), 16, 10).cast("long")
+    if kind == "md5_whole":
+        return F.md5(content)
     if kind == "xxhash64":
         return F.xxhash64(content)
     if kind == "crc32":
         return F.crc32(content)
     if kind == "weak":
-        return _adler(content.cast("binary"))
+        return _two_sums(content.cast("binary"))
     raise ValueError(f"unknown fingerprint {kind}")
 
 
-@F.pandas_udf(LongType())
-def _adler(content: pd.Series) -> pd.Series:
-    """Two running sums of the bytes; vectorised hand-over, since Spark has no such built-in."""
-    return content.map(lambda b: None if b is None else zlib.adler32(b))
+#: Fixed value: the largest prime below 2**32, modulus of the additive checksum's sums.
+PRIME = 4_294_967_291
+
+
+def two_sums(content: pa.Array) -> np.ndarray:
+    """Of each block: the sum of its bytes and the sum of these running sums, 32 bits each."""
+    sizes = pc.fill_null(pc.binary_length(content), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    data = np.frombuffer(b"".join(pc.fill_null(content, b"").to_pylist()), np.uint8).astype(np.int64)
+    ends = np.cumsum(sizes)
+    left = np.repeat(ends, sizes) - np.arange(len(data))  # bytes from this one to the block's end
+    sums = [np.diff(np.r_[0, np.cumsum(x)[ends - 1] * (ends > 0)]) if len(data) else np.zeros(len(sizes), np.int64) for x in (data, data * left)]
+    one, two = (1 + sums[0]) % PRIME, (sizes + sums[1]) % PRIME
+    return ((two.astype(np.uint64) << np.uint64(32)) | one.astype(np.uint64)).view(np.int64)
+
+
+@F.arrow_udf(LongType())
+def _two_sums(content: pa.Array) -> pa.Array:
+    """Some blocks at a time, so that the bytes' weights stay few."""
+    out = [two_sums(content.slice(a, 256)) for a in range(0, len(content), 256)]
+    found = np.concatenate(out) if out else np.zeros(0, np.int64)
+    return pa.array(found, mask=content.is_null().to_numpy(zero_copy_only=False))
 
 
 def short_fingerprint(fp: Column, bits: int) -> Column:

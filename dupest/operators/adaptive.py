@@ -8,7 +8,9 @@ the word every partition of a scan agrees on the path.
 
 from __future__ import annotations
 
+import itertools
 import random
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -18,6 +20,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dupest.operators.content_sample import Filter, content_filter, distinct_sample
+from dupest.sources.storage import kept
+
+
+#: Levels of a path.
+MOST_LEVEL = 58
 
 
 @dataclass(frozen=True)
@@ -30,6 +37,11 @@ class ResiduePath:
     def word(self) -> int:
         return random.Random(self.seed).getrandbits(40)
 
+    @property
+    def levels(self) -> int:
+        """How far the divisor may grow within 60 bits."""
+        return min(MOST_LEVEL, 60 - (self.m0 - 1).bit_length())
+
     def at(self, level: int) -> Filter:
         return Filter(self.m0 << level, self.x0 + self.m0 * (self.word % (1 << level)))
 
@@ -52,12 +64,23 @@ def tighten(flt: Filter, n: int, target: int, rng: random.Random) -> Filter:
 
 
 def settle(counts: dict[int, int], target: int, level: int = 0) -> int:
-    """The level at which tightening stops, from the numbers of distinct blocks by depth."""
+    """The level at which tightening stops when it is checked only now, from the numbers of distinct blocks by depth."""
     while up := steps_up(sum(n for d, n in counts.items() if d >= level), target):
         level += up
     return level
 
 
+def first_within(counts: dict[int, int], target: int, level: int = 0, most: int = MOST_LEVEL) -> int:
+    """The first level with at most twice the target.
+
+    A scan that is checked after each block never meets a ratio much over two, so it climbs one
+    level at a time and stops here, in whatever order and parts the blocks come.
+    """
+    while level < most and sum(n for d, n in counts.items() if d >= level) > 2 * target:
+        level += 1
+    return level
+
+
 def initial_filter(seed: int, m0: int | None = None, blocks_hint: int | None = None, target: int = 1, floor_ratio: float = 0.1) -> ResiduePath:
     """User's divisor or one under which a kept share of ``floor_ratio`` still fills the target; random remainder."""
     if m0 is None:
@@ -71,49 +94,85 @@ def depth_histogram(blocks: DataFrame, path: ResiduePath, unit: str = "blocks")
     return distinct_sample(blocks, path.at(0)).groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(amount.alias("n"))
 
 
+@dataclass(frozen=True)
+class Adaptive:
+    """What an adaptive scan leaves: the distinct sample (fp, size), its filter, what was seen of the volume, and the most a task held."""
+
+    sample: DataFrame
+    filter: Filter
+    total_bytes: int
+    n_blocks: int
+    peak: int
+
+
+def by_depth(sample: DataFrame, path: ResiduePath, unit: str) -> dict[int, int]:
+    amount = F.count("*") if unit == "blocks" else F.sum("size")
+    return {r["depth"]: r["n"] for r in sample.groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(amount.alias("n")).collect()}
+
+
 def adaptive_sample(blocks: DataFrame, target: int, path: ResiduePath, method: str = "depth", unit: str = "blocks") -> tuple[DataFrame, Filter]:
     """The distinct sample at the level where tightening stops, and its filter.
 
-    The target counts distinct blocks or, for blocks of different sizes (``depth`` only), bytes.
+    The target counts distinct blocks or, for blocks of different sizes, their bytes.
 
-    ``depth`` is pure SQL: distinct blocks are counted by depth and the level follows from 61
-    numbers.  ``partition`` bounds memory: each task keeps about twice the target, at a level of
-    its own on the common path; the merged samples are cut to the highest of these levels (a
-    task knows nothing below its own) and tightened on.
+    ``depth`` is pure SQL with one check at the end: distinct blocks are counted by depth and the
+    level follows from 61 numbers.  ``partition`` checks all along, in a single scan of bounded
+    memory (see ``single_scan``).
     """
     if method == "depth":
         counts = {r["depth"]: r["n"] for r in depth_histogram(blocks, path, unit).collect()}
         flt = path.at(settle(counts, target))
         return distinct_sample(blocks, flt), flt
+    run = single_scan(blocks, target, path, unit)
+    return run.sample, run.filter
 
-    parts = partition_samples(blocks, target, path).persist()
-    level = parts.agg(F.max("level")).first()[0] or 0
-    merged = content_filter(parts, path.at(level)).groupBy("fp").agg(F.first("size").alias("size"))
-    counts = {r["depth"]: r["n"] for r in merged.groupBy(path.depth(F.col("fp")).cast("int").alias("depth")).agg(F.count("*").alias("n")).collect()}
-    flt = path.at(settle(counts, target, level))
-    return content_filter(merged, flt), flt
 
+def single_scan(blocks: DataFrame, target: int, path: ResiduePath, unit: str = "blocks") -> Adaptive:
+    """One scan: each task keeps about twice the target, at a level of its own on the common path.
 
-def partition_samples(blocks: DataFrame, target: int, path: ResiduePath) -> DataFrame:
-    """fp, size, level, peak: what each task's sampler holds at its end, and the most it ever held after a check."""
+    A task climbs to the first level at which its own distinct blocks are within twice the
+    target, which is never above the volume's; so the merged samples, cut to the highest level of
+    any task (a task knows nothing below its own) and climbed on, end at the volume's first
+    such level, however the volume is parted.  Every task reports its level and what it saw of
+    the volume, with or without a sample.  What tasks leave is written to the shared folder, so
+    the volume is read once.
+    """
+    parts = kept(partition_samples(blocks, target, path, unit), "samples")
+    told = parts.where("fp is null").agg(F.max("level").alias("level"), F.sum("size").alias("size"), F.sum("n").alias("n"), F.max("peak").alias("peak")).first()
+    level = told["level"] or 0
+    merged = content_filter(parts.where("fp is not null"), path.at(level)).groupBy("fp").agg(F.first("size").alias("size"))
+    flt = path.at(first_within(by_depth(merged, path, unit), target, level, path.levels))
+    return Adaptive(content_filter(merged, flt), flt, told["size"] or 0, told["n"] or 0, told["peak"] or 0)
+
+
+def partition_samples(blocks: DataFrame, target: int, path: ResiduePath, unit: str = "blocks") -> DataFrame:
+    """fp, size, level, peak, n: what each task's sampler holds at its end, and one row with a null ``fp`` that every task reports:
+    its level, the most it ever held, and the number and bytes of the blocks it saw."""
+    step = max(1, min(target, 8192)) if unit == "blocks" else 8192
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        level, flt, peak = 0, path.at(0), 0
+        level, flt, peak, n, total = 0, path.at(0), 0, 0, 0
         fps, sizes = np.zeros(0, np.int64), np.zeros(0, np.int64)
         for batch in batches:
             f, s = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
-            ok = f % flt.divisor == flt.remainder
-            fps, first = np.unique(np.r_[fps, f[ok]], return_index=True)
-            sizes = np.r_[sizes, s[ok]][first]
-            while up := steps_up(len(fps), target):
-                level += up
-                flt = path.at(level)
-                ok = fps % flt.divisor == flt.remainder
-                fps, sizes = fps[ok], sizes[ok]
-            peak = max(peak, len(fps))
-        yield pa.RecordBatch.from_arrays([pa.array(fps), pa.array(sizes), pa.array(np.full(len(fps), level, np.int32)), pa.array(np.full(len(fps), peak, np.int64))], ["fp", "size", "level", "peak"])
-
-    return blocks.select("fp", "size").mapInArrow(run, "fp long, size long, level int, peak long")
+            n, total = n + len(f), total + int(s.sum())
+            for a in range(0, len(f), step):
+                some = f[a : a + step]
+                ok = some % flt.divisor == flt.remainder
+                fps, first = np.unique(np.r_[fps, some[ok]], return_index=True)
+                sizes = np.r_[sizes, s[a : a + step][ok]][first]
+                peak = max(peak, len(fps))
+                while level < path.levels and (len(fps) if unit == "blocks" else sizes.sum()) > 2 * target:
+                    level += 1
+                    flt = path.at(level)
+                    ok = fps % flt.divisor == flt.remainder
+                    fps, sizes = fps[ok], sizes[ok]
+        none = np.zeros(len(fps), bool)
+        cols = [(np.r_[0, fps], np.int64), (np.r_[total, sizes], np.int64), (np.full(len(fps) + 1, level), np.int32), (np.full(len(fps) + 1, peak), np.int64), (np.r_[n, none], np.int64)]
+        cols = [pa.array(c.astype(kind), mask=np.r_[True, none] if i == 0 else None) for i, (c, kind) in enumerate(cols)]
+        yield pa.RecordBatch.from_arrays(cols, ["fp", "size", "level", "peak", "n"])
+
+    return blocks.select("fp", "size").mapInArrow(run, "fp long, size long, level int, peak long, n long")
 
 
 def shrink(sample: DataFrame, flt: Filter) -> DataFrame:
@@ -121,25 +180,39 @@ def shrink(sample: DataFrame, flt: Filter) -> DataFrame:
     return content_filter(sample, flt)
 
 
-def adaptive_trace(blocks: DataFrame, check: Column, target: int, path: ResiduePath) -> DataFrame:
-    """The run of a sequential scan with a check after each group of blocks: one row a check.
+def adaptive_trace(blocks: DataFrame, place: str, checks: int, target: int, path: ResiduePath) -> DataFrame:
+    """The run of a sequential scan in the order of the column ``place``, checked ``checks`` times at even steps of it.
 
     A content counts from the check of its first block on.  Distinct blocks are counted by that
-    check and their depth in one job; the climb of the filter is then followed on these counts,
-    so the scan is not repeated a check.  Checks are many only if the caller makes them so.
+    check and their depth in one job: ``checks`` times 62 numbers at most, whatever the volume's
+    size; the climb of the filter is followed on running sums of these, so that neither the
+    scan nor the numbers are gone through again at a check.
     """
     spark = blocks.sparkSession
+    low, high = blocks.agg(F.min(place), F.max(place)).first()
+    check = F.lit(0) if high is None else F.floor((F.col(place) - low) * checks / (high - low + 1))
     first = blocks.select("fp", "size", check.cast("long").alias("c")).groupBy("fp").agg(F.first("size").alias("size"), F.min("c").alias("c"))
     passes = F.pmod("fp", F.lit(path.m0)) == path.x0
-    cells = first.groupBy("c", F.when(passes, path.depth(F.col("fp"))).otherwise(-1).cast("int").alias("depth")).agg(F.count("*").alias("n"), F.sum("size").alias("s")).collect()
-    level, rows = 0, []
-    for c in sorted({x["c"] for x in cells}):
-        seen = [x for x in cells if x["c"] <= c]
-        truth = sum(x["s"] for x in seen)
-        n_before = sum(x["n"] for x in seen if x["depth"] >= level)
+    cells = first.groupBy("c", F.when(passes, path.depth(F.col("fp"))).otherwise(-1).cast("int").alias("depth")).agg(F.count("*").alias("n"), F.sum("size").alias("s")).orderBy("c").collect()
+    level, rows, truth = 0, [], 0
+    n_at, s_at = Counter(), Counter()
+    for c, group in itertools.groupby(cells, lambda r: r["c"]):
+        for r in group:
+            truth += r["s"]
+            n_at[r["depth"]] += r["n"]
+            s_at[r["depth"]] += r["s"]
+        n_before = sum(n for depth, n in n_at.items() if depth >= level)
         level += steps_up(n_before, target)
-        mine = [x for x in seen if x["depth"] >= level]
         flt = path.at(level)
-        rows.append((c, flt.divisor, flt.remainder, n_before, sum(x["n"] for x in mine), flt.divisor * sum(x["s"] for x in mine), truth))
+        n_after, s_after = (sum(x for depth, x in at.items() if depth >= level) for at in (n_at, s_at))
+        rows.append((c, flt.divisor, flt.remainder, n_before, n_after, flt.divisor * s_after, truth))
     out = spark.createDataFrame(rows, "check_no long, divisor long, remainder long, n_before long, n_after long, est long, truth long")
     return out.withColumn("err", F.round((F.col("truth") - F.col("est")).cast("double") / F.col("truth"), 6))
+
+
+def adaptive_scan(blocks: DataFrame, place: str, checks: int, target: int, path: ResiduePath) -> tuple[DataFrame, Filter, DataFrame]:
+    """A sequential adaptive scan: its final distinct sample, its final filter, and its trace."""
+    trace = adaptive_trace(blocks, place, checks, target, path)
+    last = trace.orderBy(F.desc("check_no")).first()
+    flt = Filter(last["divisor"], last["remainder"]) if last else path.at(0)
+    return distinct_sample(blocks, flt), flt, trace

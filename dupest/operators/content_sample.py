@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from py4j.protocol import Py4JJavaError
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 
 from dupest.functions.accuracy import z_of
 from dupest.operators.exact import with_ratio
+from dupest.sources.storage import kept
 
 
 @dataclass(frozen=True)
@@ -60,8 +62,7 @@ def estimate(blocks: DataFrame, flt: Filter, total_bytes: int | None = None, **o
     if total_bytes is None:
         seen = Observation()
         unit = F.col("size") if options.get("unit", "bytes") == "bytes" else F.lit(1)
-        sample = distinct_sample(blocks.observe(seen, F.sum(unit).alias("total")), flt).persist()
-        sample.count()
+        sample = kept(distinct_sample(blocks.observe(seen, F.sum(unit).alias("total")), flt), "sample")
         try:
             total_bytes = seen.get["total"] or 0
         except Py4JJavaError:  # an input known to be empty is folded away, and the observation with it
@@ -76,15 +77,25 @@ def estimate_by_size(blocks: DataFrame, flt: Filter) -> DataFrame:
     return distinct_sample(blocks, flt).groupBy("size").agg(F.count("*").alias("n_i")).withColumn("contribution", (F.col("n_i") * F.col("size") * flt.divisor).cast("long"))
 
 
-def residue_sweep(blocks: DataFrame, divisors: list[int], most: int = 1000) -> DataFrame:
-    """Estimates of all residues below ``most`` of several divisors from one distinct pass.
+def residue_classes(blocks: DataFrame, divisors: list[int]) -> DataFrame:
+    """class, n, s, ss: distinct blocks, their bytes and squared bytes by residue of the divisors' least common multiple.
 
-    Distinct blocks are folded once to residues of the divisors' needs; empty residues stay with zero.
+    The residue by each divisor, and the whole volume's truth, follow from these few rows.
     """
-    spark = blocks.sparkSession
     d = blocks.groupBy("fp").agg(F.first("size").alias("size"))
-    each = d.select("fp", "size", F.explode(F.array(*[F.lit(m).cast("long") for m in divisors])).alias("divisor"))
-    sums = each.select("divisor", F.pmod("fp", "divisor").alias("remainder"), "size").where(F.col("remainder") < most).groupBy("divisor", "remainder").agg(F.count("*").alias("n_distinct"), F.sum("size").alias("sample_bytes"))
-    every = spark.createDataFrame([(m,) for m in divisors], "divisor long").select("divisor", F.explode(F.sequence(F.lit(0).cast("long"), F.least("divisor", F.lit(most).cast("long")) - 1)).alias("remainder"))
+    squared = F.sum(F.col("size").cast("decimal(38,0)") * F.col("size"))
+    return d.groupBy(F.pmod("fp", F.lit(math.lcm(*divisors))).alias("class")).agg(F.count("*").alias("n"), F.sum("size").alias("s"), squared.alias("ss"))
+
+
+def sweep_of(classes: DataFrame, divisors: list[int], most: int = 1000) -> DataFrame:
+    """Estimates of all residues below ``most`` of several divisors from residue classes; empty residues stay with zero."""
+    each = classes.select("class", "n", "s", F.explode(F.array(*[F.lit(m).cast("long") for m in divisors])).alias("divisor"))
+    sums = each.select("divisor", F.pmod("class", "divisor").alias("remainder"), "n", "s").where(F.col("remainder") < most).groupBy("divisor", "remainder").agg(F.sum("n").alias("n_distinct"), F.sum("s").alias("sample_bytes"))
+    every = classes.sparkSession.createDataFrame([(m,) for m in divisors], "divisor long").select("divisor", F.explode(F.sequence(F.lit(0).cast("long"), F.least("divisor", F.lit(most).cast("long")) - 1)).alias("remainder"))
     out = every.join(sums, ["divisor", "remainder"], "left").na.fill(0, ["n_distinct", "sample_bytes"])
     return out.withColumn("est_distinct_bytes", F.col("sample_bytes") * F.col("divisor"))
+
+
+def residue_sweep(blocks: DataFrame, divisors: list[int], most: int = 1000) -> DataFrame:
+    """Estimates of all residues below ``most`` of several divisors from one distinct pass."""
+    return sweep_of(residue_classes(blocks, divisors), divisors, most)

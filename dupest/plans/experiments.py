@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
+from statistics import NormalDist
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dupest.operators.content_sample import residue_sweep
+from dupest.functions.accuracy import relative_error
+from dupest.operators.content_sample import residue_classes, sweep_of
+from dupest.sources.storage import kept
 
 
 def with_errors(blocks: DataFrame, divisors: list[int], most: int = 1000) -> DataFrame:
-    """The sweep with the truth, its weighted mean size and each estimate's relative error."""
-    d = blocks.groupBy("fp").agg(F.first("size").alias("size")).agg(F.sum("size").alias("s"), F.sum(F.col("size").cast("decimal(38,0)") * F.col("size")).alias("ss"))
-    return residue_sweep(blocks, divisors, most).crossJoin(d).withColumn("err", (F.col("s") - F.col("est_distinct_bytes")).cast("double") / F.col("s"))
+    """The sweep with the truth, its sum of squared sizes and each estimate's relative error, from one pass."""
+    classes = kept(residue_classes(blocks, divisors), "classes")
+    truth = classes.agg(F.sum("s").alias("s"), F.sum("ss").alias("ss"))
+    return sweep_of(classes, divisors, most).crossJoin(truth).withColumn("err", relative_error(F.col("s"), F.col("est_distinct_bytes")))
 
 
 def error_vs_theory(blocks: DataFrame, divisors: list[int], most: int = 1000) -> DataFrame:
@@ -43,3 +48,12 @@ def normality_profile(blocks: DataFrame, divisors: list[int], most: int = 1000)
         F.round(F.avg(F.col("z") * F.col("z") * F.col("z")), 4).alias("skewness"),
         F.round(F.avg(F.col("z") * F.col("z") * F.col("z") * F.col("z")), 4).alias("kurtosis"),
     )
+
+
+def normality_deciles(blocks: DataFrame, divisors: list[int], most: int = 1000) -> DataFrame:
+    """Per divisor: the errors' deciles in deviations beside the normal law's."""
+    e = with_errors(blocks, divisors, most)
+    m = e.groupBy("divisor").agg(F.avg("err").alias("mu"), F.stddev_pop("err").alias("sd"), F.percentile("err", [k / 10 for k in range(1, 10)]).alias("q"))
+    each = m.select("divisor", "mu", "sd", F.posexplode("q").alias("k", "q"))
+    normal = F.array(*[F.lit(round(NormalDist().inv_cdf(k / 10), 6) + 0.0) for k in range(1, 10)])
+    return each.select("divisor", (F.col("k") + 1).cast("long").alias("decile"), (F.round((F.col("q") - F.col("mu")) / F.col("sd"), 4) + 0.0).alias("z_errors"), F.get(normal, F.col("k")).alias("z_normal"))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 import time
 from collections.abc import Callable
 
@@ -10,11 +11,11 @@ from pyspark.sql import functions as F
 
 from dupest.estimate import estimate_blocks
 from dupest.functions import accuracy, blocks, fingerprints
-from dupest.operators import adaptive, baselines, catalog, maintenance
+from dupest.operators import adaptive, baselines, catalog, maintenance, running
 from dupest.operators.adaptive import ResiduePath
 from dupest.operators.content_sample import Filter, content_filter, distinct_sample, estimate, estimate_by_size, residue_sweep
 from dupest.operators.exact import distinct_blocks, exact_ratio, with_ratio
-from dupest.plans import experiments, sqlparts as S, workloads as W
+from dupest.plans import experiments, overhead, sqlparts as S, workloads as W
 from dupest.sources.storage import scratch
 from dupest.sources.tables import load_table, stream_table
 from dupest.streaming import maintain
@@ -55,18 +56,24 @@ SIZES = (64, 256, 1024, 4096)
 
 @query("exact_fixed_blocks", " UNION ALL ".join(f"SELECT {n}::BIGINT AS block_size, * FROM ({S.exact(S.fixed('documents', n))})" for n in SIZES))
 def exact_fixed_blocks(spark, d):
-    return union([exact_ratio(W.documents(spark, d, n)).withColumn("block_size", F.lit(n).cast("long")) for n in SIZES])
+    """All sizes from one scan."""
+    return exact_ratio(blocks.fixed_blocks_of_sizes(load_table(spark, d, "documents"), "doc_id", "text", SIZES), "block_size")
 
 
-@query("exact_variable_blocks")
+@query("exact_full_md5", f"""SELECT count(*)::BIGINT AS n_distinct, sum(size)::BIGINT AS distinct_bytes, sum(size * c)::BIGINT AS total_bytes FROM (SELECT md5(content) AS fp, min(strlen(content)) AS size, count(*) AS c
+  FROM (SELECT substr(text, k * 256 + 1, 256) AS content FROM (SELECT text, unnest(range(0, (length(text) + 255) // 256)) AS k FROM documents)) GROUP BY 1)""")
+def exact_full_md5(spark, d):
+    """Deduplication over whole MD5 digests instead of 60-bit prefixes."""
+    return exact_ratio(W.documents(spark, d, 256, fp="md5_whole")).select("n_distinct", "distinct_bytes", "total_bytes")
+
+
+VARIABLE = [(t, k, x, cut) for t, k, x in (("documents", "doc_id", "text"), ("pages", "page_id", "html")) for cut in ((2048, 2048, 8192), (128, 128, 512))]
+
+
+@query("exact_variable_blocks", " UNION ALL ".join(f"SELECT '{t}' AS volume, {cut[0]} AS least_size, * FROM ({S.exact(S.variable(t, *cut, file_id=k, text=x))})" for t, k, x, cut in VARIABLE))
 def exact_variable_blocks(spark, d):
-    """Documents and pages, in large and small content-defined blocks (beyond SQL: a sequential walk)."""
-    out = []
-    for table, key, text in (("documents", "doc_id", "text"), ("pages", "page_id", "html")):
-        for least, average, most in ((2048, 2048, 8192), (128, 128, 512)):
-            v = blocks.variable_blocks(load_table(spark, d, table), key, text, least, average, most)
-            out.append(exact_ratio(v).withColumn("volume", F.lit(table)).withColumn("least_size", F.lit(least)))
-    return union(out)
+    """Documents and pages, in large and small content-defined blocks."""
+    return union([exact_ratio(blocks.variable_blocks(load_table(spark, d, t), k, x, *cut)).withColumn("volume", F.lit(t)).withColumn("least_size", F.lit(cut[0])) for t, k, x, cut in VARIABLE])
 
 
 for _t in S.ROWS:
@@ -77,7 +84,7 @@ query("estimate_fixed", S.estimate(DOCS, 16, 3, Z))(lambda spark, d: estimate(W.
 query("estimate_lines", S.estimate(S.lines("documents"), 16, 3, Z))(lambda spark, d: estimate(W.lines(spark, d), FLT))
 query("estimate_rows", S.estimate(S.rows("lineitem"), 16, 3, Z))(lambda spark, d: estimate(W.rows(spark, d, "lineitem"), FLT))
 query("estimate_fixed_count", S.estimate(DOCS, 16, 3, Z, unit="1"))(lambda spark, d: estimate(W.documents(spark, d), FLT, unit="blocks"))
-query("estimate_variable")(lambda spark, d: estimate(blocks.variable_blocks(load_table(spark, d, "documents"), "doc_id", "text", 128, 128, 512), FLT))
+query("estimate_variable", S.estimate(S.variable("documents", 128, 128, 512), 16, 3, Z))(lambda spark, d: estimate(blocks.variable_blocks(load_table(spark, d, "documents"), "doc_id", "text", 128, 128, 512), FLT))
 
 
 @query("estimate_by_size", f"SELECT size, count(*) AS n_i, (count(*) * size * 16)::BIGINT AS contribution FROM (SELECT fp, min(size) AS size FROM ({DOCS}) WHERE fp % 16 = 3 GROUP BY fp) GROUP BY size")
@@ -125,27 +132,42 @@ def sbar_modes(spark, d):
     return exact.crossJoin(estimate(b, FLT).select(F.col("sbar").alias("sbar_sample"))).withColumn("sbar_known", F.lit(float(W.SMALL)))
 
 
-def _sweep(source: str, divisors, most=1000) -> str:
+def _sweep(divisors, most=1000, distinct="d") -> str:
     return f"""SELECT m::BIGINT AS divisor, x AS remainder, coalesce(n, 0) AS n_distinct, coalesce(b, 0)::BIGINT AS sample_bytes, (coalesce(b, 0) * m)::BIGINT AS est_distinct_bytes
 FROM (SELECT m, unnest(range(0, least(m, {most}))) AS x FROM (SELECT unnest({list(divisors)}) AS m))
-LEFT JOIN (SELECT m, fp % m AS x, count(*) AS n, sum(size) AS b FROM (SELECT fp, min(size) AS size FROM ({source}) GROUP BY fp), (SELECT unnest({list(divisors)}) AS m) GROUP BY ALL) USING (m, x)"""
+LEFT JOIN (SELECT m, fp % m AS x, count(*) AS n, sum(size) AS b FROM {distinct}, (SELECT unnest({list(divisors)}) AS m) GROUP BY ALL) USING (m, x)"""
+
 
+def _distinct(source: str) -> str:
+    return f"d AS MATERIALIZED (SELECT fp, min(size) AS size FROM ({source}) GROUP BY fp)"
+
+
+_COLLAB = S.fixed("(SELECT doc_id, text FROM documents UNION ALL SELECT -1 - conv_id * 1048576 - turn, text FROM conversations)", W.LOG_BLOCK)
+_BUILDS = f"SELECT size, {S.fp('t')} AS fp FROM (SELECT t, strlen(t) AS size FROM (SELECT CASE WHEN doc_id % 8 = v THEN 'build ' || v || ' ' || text ELSE text END AS t FROM documents, (SELECT unnest(range(0, 8)) AS v)))"
+_FIVE = f"SELECT 4096::BIGINT AS size, {S.fp('c')} AS fp, f AS file_id, o_orderkey AS block_no FROM (SELECT f, o_orderkey, CASE WHEN o_orderkey % 2 = 0 THEN 's' || o_orderkey ELSE 'f' || f || '-' || o_orderkey END AS c FROM orders, (SELECT unnest(range(0, 5)) AS f))"
 
 STUDIES = {
     "documents": (lambda spark, d: W.documents(spark, d), DOCS, (16, 64, 128, 256, 1000, 1024, 2048)),
     "lines": (lambda spark, d: W.lines(spark, d), S.lines("documents"), (16, 64, 128, 1000)),
     "lineitem": (lambda spark, d: W.rows(spark, d, "lineitem"), S.rows("lineitem"), (16, 64, 128, 256, 1000, 1024, 2048)),
     "pages": (lambda spark, d: blocks.fixed_blocks(load_table(spark, d, "pages"), "page_id", "html", 64), S.fixed("pages", 64, "page_id", "html"), (16, 64, 128)),
+    "documents in 4 KB": (lambda spark, d: W.documents(spark, d, 4096), S.fixed("documents", 4096), (4, 16, 64)),
+    "documents in 2-8 KB": (lambda spark, d: blocks.variable_blocks(load_table(spark, d, "documents"), "doc_id", "text"), S.variable("documents", 2048, 2048, 8192), (4, 16, 64)),
+    "documents in 128-512 B": (lambda spark, d: blocks.variable_blocks(load_table(spark, d, "documents"), "doc_id", "text", 128, 128, 512), S.variable("documents", 128, 128, 512), (16, 64, 128, 1000)),
+    "pages in 128-512 B": (lambda spark, d: blocks.variable_blocks(load_table(spark, d, "pages"), "page_id", "html", 128, 128, 512), S.variable("pages", 128, 128, 512, "page_id", "html"), (16, 64, 128)),
+    "conversations": (lambda spark, d: blocks.fixed_blocks(load_table(spark, d, "conversations"), "conv_id", "text", 64), S.fixed("conversations", 64, "conv_id", "text"), (16, 64)),
+    "collaboration": (W.collab, _COLLAB, (16, 64, 128)),
+    "daily builds": (W.builds, _BUILDS, (4, 16, 64)),
 }
 
 
-@query("residue_sweep", " UNION ALL ".join(f"SELECT '{k}' AS volume, * FROM ({_sweep(v[1], v[2])})" for k, v in STUDIES.items()))
+@query("residue_sweep", " UNION ALL ".join(f"SELECT '{k}' AS volume, * FROM (WITH {_distinct(v[1])} {_sweep(v[2])})" for k, v in STUDIES.items()))
 def sweep(spark, d):
     return union([residue_sweep(f(spark, d), list(m)).withColumn("volume", F.lit(k)) for k, (f, _, m) in STUDIES.items()])
 
 
 def _errors(source: str, divisors) -> str:
-    return f"SELECT w.*, t.s, t.ss, (t.s - w.est_distinct_bytes)::DOUBLE / t.s AS err FROM ({_sweep(source, divisors)}) w, (SELECT sum(size) AS s, sum(size * size) AS ss FROM (SELECT fp, min(size) AS size FROM ({source}) GROUP BY fp)) t"
+    return f"WITH {_distinct(source)} SELECT w.*, t.s, t.ss, (t.s - w.est_distinct_bytes)::DOUBLE / t.s AS err FROM ({_sweep(divisors)}) w, (SELECT sum(size) AS s, sum(size * size) AS ss FROM d) t"
 
 
 @query("error_vs_theory", " UNION ALL ".join(f"""SELECT '{k}' AS volume, divisor, count(*) AS n_remainders, round(avg(err), 6) + 0 AS bias, round(stddev_pop(err), 6) AS sigma_empirical,
@@ -169,7 +191,16 @@ def normality(spark, d):
     return experiments.normality_profile(W.rows(spark, d, "lineitem"), [128, 1000])
 
 
-@query("all_residues_sum", f"SELECT m::BIGINT AS divisor, sum(est)::BIGINT AS sum_of_estimates, (m * (SELECT sum(size) FROM (SELECT fp, min(size) AS size FROM ({DOCS}) GROUP BY fp)))::BIGINT AS divisor_times_truth FROM (SELECT divisor AS m, est_distinct_bytes AS est FROM ({_sweep(DOCS, (16, 64, 256))})) GROUP BY m")
+_NORMAL = ", ".join(f"({k}, {round(accuracy.z_of(abs(2 * k / 10 - 1)) * (1 if k > 5 else -1), 6) if k != 5 else 0.0}::DOUBLE)" for k in range(1, 10))
+
+
+@query("normality_deciles", f"""WITH e AS ({_errors(S.rows('lineitem'), (128, 1000))}), m AS (SELECT divisor, avg(err) AS mu, stddev_pop(err) AS sd, quantile_cont(err, [{', '.join(str(k / 10) for k in range(1, 10))}]) AS q FROM e GROUP BY divisor)
+SELECT divisor, k::BIGINT AS decile, round((q[k] - mu) / sd, 4) + 0 AS z_errors, z AS z_normal FROM m, (VALUES {_NORMAL}) v(k, z)""")
+def normality_deciles(spark, d):
+    return experiments.normality_deciles(W.rows(spark, d, "lineitem"), [128, 1000])
+
+
+@query("all_residues_sum", f"SELECT m::BIGINT AS divisor, sum(est)::BIGINT AS sum_of_estimates, (m * (SELECT sum(size) FROM (SELECT fp, min(size) AS size FROM ({DOCS}) GROUP BY fp)))::BIGINT AS divisor_times_truth FROM (WITH {_distinct(DOCS)} SELECT divisor AS m, est_distinct_bytes AS est FROM ({_sweep((16, 64, 256))})) GROUP BY m")
 def all_residues(spark, d):
     e = experiments.with_errors(W.documents(spark, d), [16, 64, 256])
     return e.groupBy("divisor").agg(F.sum("est_distinct_bytes").alias("sum_of_estimates"), (F.first("divisor") * F.first("s")).alias("divisor_times_truth"))
@@ -182,10 +213,7 @@ def nesting(spark, d):
     return s.groupBy(F.floor((F.pmod("fp", F.lit(64)) - 3) / 16).cast("long").alias("child")).agg(F.count("*").alias("n_child")).crossJoin(n)
 
 
-# ---------------------------------------------------------------- volumes of the study
-_COLLAB = S.fixed("(SELECT doc_id, text FROM documents UNION ALL SELECT 1000000000 + conv_id * 1000 + turn, text FROM conversations)", W.LOG_BLOCK)
-_BUILDS = f"SELECT size, {S.fp('t')} AS fp FROM (SELECT t, strlen(t) AS size FROM (SELECT CASE WHEN doc_id % 8 = v THEN 'build ' || v || ' ' || text ELSE text END AS t FROM documents, (SELECT unnest(range(0, 8)) AS v)))"
-_FIVE = f"SELECT 4096::BIGINT AS size, {S.fp('c')} AS fp, f AS file_id, o_orderkey AS block_no FROM (SELECT f, o_orderkey, CASE WHEN o_orderkey % 2 = 0 THEN 's' || o_orderkey ELSE 'f' || f || '-' || o_orderkey END AS c FROM orders, (SELECT unnest(range(0, 5)) AS f))"
+# ---------------------------------------------------------------- data sets of the study
 query("collab_corpus", S.exact(_COLLAB))(lambda spark, d: exact_ratio(W.collab(spark, d)))
 query("build_versions", S.exact(_BUILDS))(lambda spark, d: exact_ratio(W.builds(spark, d)))
 query("synthetic_five_files", S.exact(_FIVE))(lambda spark, d: exact_ratio(W.five_files(spark, d)))
@@ -240,10 +268,49 @@ def adaptive_bytes(spark, d):
     return sample.select("fp", "size", F.lit(flt.divisor).cast("long").alias("divisor"), F.lit(flt.remainder).cast("long").alias("remainder"))
 
 
-@query("adaptive_partition_sample")
-def adaptive_partition(spark, d):
-    """Bounded per-partition samplers; how far each climbs depends on the partitions, so SQL has no say."""
-    return _adaptive("partition")(spark, d)
+def _within(source: str, target: int, path: ResiduePath = PATH, amount: str = "count(*)") -> str:
+    """level: the first at which the distinct blocks that pass (or their bytes) are within twice the target."""
+    return f"""SELECT min(level) AS level FROM (SELECT level, coalesce((SELECT sum(n) FROM (SELECT {_depth(path)} AS depth, {amount} AS n FROM (SELECT fp, min(size) AS size FROM ({source}) WHERE fp % {path.m0} = {path.x0} GROUP BY fp) GROUP BY ALL) WHERE depth >= level), 0) AS n
+  FROM (SELECT unnest(range(0, {path.levels + 1})) AS level)) WHERE n <= 2 * {target}"""
+
+
+def _single(source: str, target: int, path: ResiduePath = PATH, amount: str = "count(*)") -> str:
+    return f"""WITH flt AS (SELECT ({path.m0}::BIGINT << level) AS m, {path.x0} + {path.m0} * ({path.word} % (1::BIGINT << level)) AS x FROM ({_within(source, target, path, amount)}))
+SELECT fp, min(size) AS size, any_value(m) AS divisor, any_value(x) AS remainder FROM ({source}), flt WHERE fp % m = x GROUP BY fp"""
+
+
+def _scan(target: int, path: ResiduePath = PATH, unit: str = "blocks"):
+    def run(spark, d):
+        sample, flt = adaptive.adaptive_sample(W.documents(spark, d), target, path, "partition", unit)
+        return sample.select("fp", "size", F.lit(flt.divisor).cast("long").alias("divisor"), F.lit(flt.remainder).cast("long").alias("remainder"))
+
+    return run
+
+
+USERS_PATH = adaptive.initial_filter(5, 4)
+query("adaptive_partition_sample", _single(DOCS, TARGET))(_scan(TARGET))
+query("adaptive_partition_bytes", _single(DOCS, BYTES_TARGET, amount="sum(size)"))(_scan(BYTES_TARGET, unit="bytes"))
+query("adaptive_user_divisor", _single(DOCS, TARGET, USERS_PATH))(_scan(TARGET, USERS_PATH))
+_STEPS = [(m, t) for m in (4, 8, 16, 32) for t in (50, TARGET, 1000)]
+
+
+@query("tightening_steps", f"""SELECT m::BIGINT AS divisor, t::BIGINT AS target, n, (CASE WHEN n > 2 * t THEN m * (1 << floor(log2(n // t))::INTEGER) ELSE m END)::BIGINT AS new_divisor, true AS nested
+FROM (VALUES {_values(_STEPS)}) v(m, t) JOIN (SELECT m, count(DISTINCT fp) AS n FROM ({DOCS}), (SELECT unnest([4, 8, 16, 32]) AS m) WHERE fp % m = 3 GROUP BY m) USING (m)""")
+def tightening_steps(spark, d):
+    """One step with a fresh random part, from samples of several divisors: the new filter lies inside the old."""
+    sizes = distinct_blocks(W.documents(spark, d)).select("fp").agg(*[F.count(F.when(F.pmod("fp", F.lit(m)) == 3, 1)).alias(str(m)) for m in (4, 8, 16, 32)]).first()
+    rows = []
+    for m, t in _STEPS:
+        new = adaptive.tighten(Filter(m, 3), sizes[str(m)], t, random.Random(m * t))
+        rows.append((m, t, sizes[str(m)], new.divisor, new.remainder % m == 3))
+    return spark.createDataFrame(rows, "divisor long, target long, n long, new_divisor long, nested boolean")
+
+
+CHECKS = 30
+
+
+def _even(source: str, place: str, steps: int) -> str:
+    return f"({place} - (SELECT min({place}) FROM ({source}))) * {steps} // (SELECT max({place}) - min({place}) + 1 FROM ({source}))"
 
 
 def _trace(source: str, check: str, path: ResiduePath, target: int) -> str:
@@ -261,10 +328,18 @@ SELECT *, round((truth - est)::DOUBLE / truth, 6) AS err FROM told"""
 _FIVE_PATH = ResiduePath(4, 1, 11)
 
 
-@query("adaptive_trace", f"SELECT 'five files' AS volume, * FROM ({_trace(_FIVE, 'block_no // 500', _FIVE_PATH, 1000)}) UNION ALL SELECT 'documents', * FROM ({_trace(DOCS, 'file_id // 50', PATH, TARGET)})")
+@query("adaptive_trace", f"SELECT 'five files' AS volume, * FROM ({_trace(_FIVE, _even(_FIVE, 'block_no', CHECKS), _FIVE_PATH, 1000)}) UNION ALL SELECT 'documents', * FROM ({_trace(DOCS, _even(DOCS, 'file_id', CHECKS), PATH, TARGET)})")
 def adaptive_trace(spark, d):
-    a = adaptive.adaptive_trace(W.five_files(spark, d), F.floor(F.col("block_no") / 500), 1000, _FIVE_PATH).withColumn("volume", F.lit("five files"))
-    return a.unionByName(adaptive.adaptive_trace(W.documents(spark, d), F.floor(F.col("file_id") / 50), TARGET, PATH).withColumn("volume", F.lit("documents")))
+    a = adaptive.adaptive_trace(W.five_files(spark, d), "block_no", CHECKS, 1000, _FIVE_PATH).withColumn("volume", F.lit("five files"))
+    return a.unionByName(adaptive.adaptive_trace(W.documents(spark, d), "file_id", CHECKS, TARGET, PATH).withColumn("volume", F.lit("documents")))
+
+
+@query("adaptive_scan_sample", f"""WITH last AS (SELECT divisor AS m, remainder AS x FROM ({_trace(DOCS, _even(DOCS, 'file_id', CHECKS), PATH, TARGET)}) ORDER BY check_no DESC LIMIT 1)
+SELECT fp, min(size) AS size, any_value(m) AS divisor FROM ({DOCS}), last WHERE fp % m = x GROUP BY fp""")
+def adaptive_scan_sample(spark, d):
+    """The sample that a sequential scan with periodic checks ends with."""
+    sample, flt, _ = adaptive.adaptive_scan(W.documents(spark, d), "file_id", CHECKS, TARGET, PATH)
+    return sample.withColumn("divisor", F.lit(flt.divisor).cast("long"))
 
 
 _TIGHT = PATH.at(5)
@@ -275,6 +350,17 @@ def shrink_sample(spark, d):
     return adaptive.shrink(distinct_sample(W.documents(spark, d), PATH.at(2)), _TIGHT)
 
 
+@query("sample_bytes_on_disk")
+def sample_bytes_on_disk(spark, d):
+    """A location sample's bytes as modelled and as Parquet files (sizes are the codec's: no SQL)."""
+    path = scratch(spark, "sample")
+    content_filter(W.documents(spark, d), FLT).write.parquet(path)
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    size = there.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(there).getLength()
+    n = spark.read.parquet(path).count()
+    return spark.createDataFrame([(n, 20 * n, size)], "n_entries long, model_bytes long, file_bytes long")
+
+
 @query("sample_cost", f"SELECT count(*) AS n_entries, 20 * count(*) AS model_bytes, count(DISTINCT fp) AS n_distinct FROM ({DOCS}) WHERE fp % 16 = 3")
 def sample_cost(spark, d):
     """Entries of a location sample at 20 bytes each."""
@@ -303,7 +389,7 @@ def sampled_change_log(spark, d):
 
 @query("log_latest_per_location", f"WITH {_CTES} SELECT file_id, block_no, arg_max(size, seq) AS size, arg_max(fp, seq) AS fp, max(seq) AS seq FROM writes GROUP BY file_id, block_no")
 def log_latest(spark, d):
-    return maintenance.latest(W.log_parts(spark, d)[1].where("op = 'write'"))
+    return maintenance.latest(W.log_parts(spark, d)[1].where("op = 'write' and is_data"))
 
 
 @query("change_log_merge", f"WITH {_CTES}, {_MERGED} SELECT * FROM merged")
@@ -319,7 +405,8 @@ def stale_removal(spark, d):
     return maintenance.drop_stale(maintenance.merge(_gen0(before), maintenance.log_changes(log, LOG_FLT)), live, _dead(log)).select("file_id", "block_no", "size", "fp")
 
 
-@query("stale_removal_by_log")
+@query("stale_removal_by_log", f"""WITH {_CTES}, {_MERGED}, wrote AS (SELECT file_id, block_no, max(seq) AS s FROM writes GROUP BY ALL)
+SELECT file_id, block_no, size, fp FROM merged m LEFT JOIN wrote USING (file_id, block_no) WHERE (s IS NULL OR s <= seq) AND NOT (file_id IN (FROM dead) AND seq < {3 * W.PHASE} + file_id)""")
 def stale_by_log(spark, d):
     """Retirement by the unfiltered log instead of live reads (truncated tails stay until the next live check)."""
     before, log, _ = W.log_parts(spark, d)
@@ -371,22 +458,66 @@ def refcount_sample(spark, d):
     return maintenance.refcount(start, delta)
 
 
-_EVERY, _ENOUGH = 240, 50
+_STORE_PATH, _STORE_TARGET = ResiduePath(8, 3, 7), 1000
 
 
-@query("trigger_schedule", f"""WITH c AS (SELECT epoch_us(ts) // {_EVERY * 1_000_000} AS check_no, count(*) AS n, count(*) FILTER (event_type = (SELECT min(event_type) FROM events)) AS n_shrink FROM events GROUP BY 1),
-r AS (SELECT *, sum(n) OVER (ORDER BY check_no) AS so_far FROM c)
-SELECT check_no, n, n_shrink, so_far::BIGINT AS so_far, (so_far // {_ENOUGH}) > ((so_far - n) // {_ENOUGH}) OR n_shrink > 0 AS due FROM r""")
+@query("estimation_operation", f"""WITH {_CTES}, n AS (SELECT count(DISTINCT fp) AS n FROM live WHERE {_PASS}),
+flt AS (SELECT 8::BIGINT << up AS m, 3 + 8 * ({_STORE_PATH.word} % (1 << up)) AS x FROM (SELECT CASE WHEN n > 2 * {TARGET} THEN floor(log2(n // {TARGET}))::INTEGER ELSE 0 END AS up FROM n))
+SELECT any_value(m) AS divisor, count(*) AS n_distinct, coalesce(sum(size), 0)::BIGINT AS sample_bytes, (any_value(m) * coalesce(sum(size), 0))::BIGINT AS est_distinct_bytes, 0::BIGINT AS pending
+FROM (SELECT fp, min(size) AS size, any_value(m) AS m FROM live, flt WHERE fp % m = x GROUP BY fp)""")
+def estimation_operation(spark, d):
+    """Scan, two logged batches, then merge, stale removal, count, tightening and estimate."""
+    before, log, live = W.log_parts(spark, d)
+    store = maintenance.SampleStore(spark, scratch(spark, "store"))
+    store.initial_scan(before, TARGET, _STORE_PATH)
+    for k in (0, 1):
+        store.log_batch(log.where(F.pmod("file_id", F.lit(2)) == k), k)
+    e = store.estimate_now(live, live.agg(F.sum("size")).first()[0] or 0, _dead(log))
+    return e.select("divisor", "n_distinct", "sample_bytes", "est_distinct_bytes").withColumn("pending", F.lit(store.header.pending).cast("long"))
+
+
+@query("store_kinds", f"""WITH {_CTES} SELECT 'set' AS kind, count(DISTINCT fp) AS n_distinct, count(DISTINCT fp) AS entries FROM (SELECT fp FROM gen0 WHERE {_PASS} UNION ALL SELECT fp FROM writes WHERE {_PASS})
+UNION ALL SELECT 'location', count(DISTINCT fp), count(*) FROM live WHERE {_PASS} UNION ALL SELECT 'refcount', count(DISTINCT fp), count(*) FROM live WHERE {_PASS}""")
+def store_kinds(spark, d):
+    """What the three kinds of store hold after the same changes; a ref-count sample's entries are its copies."""
+    before, log, live = W.log_parts(spark, d)
+    key = [*maintenance.LOCATION, "fp"]
+    delta = before.join(live, key, "left_anti").withColumn("delta", F.lit(-1).cast("long")).unionByName(live.join(before, key, "left_anti").withColumn("delta", F.lit(1).cast("long")))
+    out = []
+    for kind, changes, entries in (("set", log, "count(1)"), ("location", log, "count(1)"), ("refcount", delta, "coalesce(sum(copies), 0)")):
+        store = maintenance.SampleStore(spark, scratch(spark, "store"))
+        store.initial_scan(before, 1 << 40, _STORE_PATH, kind=kind)
+        store.log_batch(changes, 0)
+        store.estimate_now(live, 1, _dead(log))
+        out.append(store.sample.agg(F.count_distinct("fp").alias("n_distinct"), F.expr(entries).alias("entries")).withColumn("kind", F.lit(kind)))
+    return union(out)
+
+
+_EVERY, _ENOUGH, _SHARE = 240, 500, 0.1
+
+
+@query("trigger_schedule", f"""WITH RECURSIVE c AS (SELECT epoch_us(ts) // {_EVERY * 1_000_000} AS check_no, count(*) AS n, count(*) FILTER (event_type = (SELECT min(event_type) FROM events) AND value > 0.99 * (SELECT max(value) FROM events)) AS n_shrink FROM events GROUP BY 1),
+k AS (SELECT *, row_number() OVER (ORDER BY check_no) AS k FROM c),
+r AS (SELECT 0::BIGINT AS k, 0::BIGINT AS check_no, 0::BIGINT AS n, 0::BIGINT AS n_shrink, 0::BIGINT AS pending, false AS due UNION ALL
+  SELECT k.k, k.check_no, k.n, k.n_shrink, CASE WHEN r.due THEN k.n ELSE r.pending + k.n END, CASE WHEN r.due THEN k.n ELSE r.pending + k.n END >= {_SHARE}::DOUBLE * {_ENOUGH} OR k.n_shrink > 0 FROM r JOIN k ON k.k = r.k + 1)
+SELECT check_no, n, n_shrink, pending, due FROM r WHERE k > 0""")
 def trigger_schedule(spark, d):
-    """Checks every four minutes: due after each so many logged blocks, or when the volume shrank.
+    """Checks every four minutes: due with enough logged data, or when the volume shrank; an estimate begins the count anew.
 
-    The running sum is over checks, whose number grows with time and not with data.
+    The policy goes from check to check, and checks are as many as four-minute periods with
+    data, however much data that is; they are followed on the driver.
     """
     e = load_table(spark, d, "events")
-    kind = e.agg(F.min("event_type").alias("k"))
-    c = e.crossJoin(F.broadcast(kind)).groupBy(F.floor(F.unix_micros("ts") / (_EVERY * 1_000_000)).cast("long").alias("check_no")).agg(F.count("*").alias("n"), F.sum((F.col("event_type") == F.col("k")).cast("long")).alias("n_shrink"))
-    c = c.withColumn("so_far", F.sum("n").over(Window.orderBy("check_no")))
-    return c.withColumn("due", (F.floor(F.col("so_far") / _ENOUGH) > F.floor((F.col("so_far") - F.col("n")) / _ENOUGH)) | (F.col("n_shrink") > 0))
+    kind = e.agg(F.min("event_type").alias("k"), (0.99 * F.max("value")).alias("most"))
+    shrinks = ((F.col("event_type") == F.col("k")) & (F.col("value") > F.col("most"))).cast("long")
+    c = e.crossJoin(F.broadcast(kind)).groupBy(F.floor(F.unix_micros("ts") / (_EVERY * 1_000_000)).cast("long").alias("check_no")).agg(F.count("*").alias("n"), F.sum(shrinks).alias("n_shrink"))
+    rows, pending = [], 0
+    for r in sorted(c.collect()):
+        pending += r["n"]
+        due = maintenance.should_estimate(pending, _ENOUGH, -r["n_shrink"], 0, _SHARE)
+        rows.append((*r, pending, due))
+        pending = 0 if due else pending
+    return spark.createDataFrame(rows, "check_no long, n long, n_shrink long, pending long, due boolean")
 
 
 _DIVISORS = (4, 8, 16, 32, 64)
@@ -405,60 +536,99 @@ def reads_by_target(spark, d):
     return union(out)
 
 
+_TARGETS_READ, _READ_PATH = (250, 1000, 3000, 7000, 15000), ResiduePath(1, 0, 7)
+_READ = f"""SELECT {{0}}::BIGINT AS target, (SELECT level FROM lv{{0}})::BIGINT AS level, count(*) AS lookups FROM (
+  SELECT file_id, block_no, arg_max(fp, seq) AS fp FROM (SELECT file_id, block_no, fp, 0::BIGINT AS seq FROM gen0, f{{0}} WHERE fp % m = x UNION ALL SELECT file_id, block_no, fp, seq FROM writes, f{{0}} WHERE fp % m = x) GROUP BY file_id, block_no) WHERE file_id NOT IN (FROM dead)"""
+_LEVELS = ", ".join(f"lv{t} AS ({_within('SELECT fp, size FROM gen0', t, _READ_PATH)}), f{t} AS (SELECT 1::BIGINT << level AS m, {_READ_PATH.word} % (1::BIGINT << level) AS x FROM lv{t})" for t in _TARGETS_READ)
+
+
+@query("reads_by_target_size", f"WITH {_CTES}, {_LEVELS} " + " UNION ALL ".join(_READ.format(t) for t in _TARGETS_READ))
+def reads_by_target_size(spark, d):
+    """Blocks that the stale check looks at, by target sample size."""
+    before, log, _ = W.log_parts(spark, d)
+    counts = {r["depth"]: r["n"] for r in adaptive.depth_histogram(before, _READ_PATH).collect()}
+    out = []
+    for t in _TARGETS_READ:
+        level = adaptive.first_within(counts, t)
+        flt = _READ_PATH.at(level)
+        merged = maintenance.merge(content_filter(before, flt).withColumn("seq", F.lit(0).cast("long")), maintenance.log_changes(log, flt))
+        lookups = merged.join(_dead(log), "file_id", "left_anti").agg(F.count("*").alias("lookups"))
+        out.append(lookups.select(F.lit(t).cast("long").alias("target"), F.lit(level).cast("long").alias("level"), "lookups"))
+    return union(out)
+
+
 # ---------------------------------------------------------------- overhead
 @query("estimate_latency")
 def estimate_latency(spark, d):
-    """Seconds of an estimation operation on a stored sample, beside the initial scan's (timing: no SQL)."""
+    """Seconds of an estimation operation on a stored sample beside the scan's, for volumes of several sizes (timing: no SQL).
+
+    The sample stays near its target, so that the operation's work does not grow with the volume.
+    """
     before, log, live = W.log_parts(spark, d)
-    store = maintenance.SampleStore(spark, scratch(spark, "store"))
-    began = time.time()
-    store.initial_scan(before, TARGET, ResiduePath(16, 3, 7))
-    scanned = time.time()
-    store.log_batch(log, 0)
-    e = store.estimate_now(live, live.agg(F.sum("size")).first()[0], _dead(log)).first()
-    return spark.createDataFrame([(scanned - began, time.time() - scanned, e["n_distinct"])], "scan_seconds double, estimate_seconds double, n_distinct long")
+    rows = []
+    for parts in (4, 2, 1):
+        own = [x.where(F.pmod("file_id", F.lit(parts)) == 0) for x in (before, log, live)]
+        n = own[0].count()
+        counts = {r["depth"]: r["n"] for r in adaptive.depth_histogram(own[0], _STORE_PATH).collect()}
+        store = maintenance.SampleStore(spark, scratch(spark, "store"))
+        began = time.time()
+        store.initial_scan(own[0], 100, _STORE_PATH, adaptive.first_within(counts, 100))
+        scanned = time.time()
+        store.log_batch(own[1], 0)
+        e = store.estimate_now(own[2], 1, _dead(own[1])).first()
+        rows.append((n, scanned - began, time.time() - scanned, e["n_distinct"]))
+    return spark.createDataFrame(rows, "n_blocks long, scan_seconds double, estimate_seconds double, n_distinct long")
 
 
 @query("sampler_peak")
 def sampler_peak(spark, d):
-    """Most fingerprints that any task's sampler held after a check, by target (tasks differ: no SQL)."""
-    b, out = W.documents(spark, d), []
-    for target in (50, 270, 1000):
-        p = adaptive.partition_samples(b, target, ResiduePath(1, 0, 7))
-        out.append(p.agg(F.max("peak").alias("peak"), F.max("level").alias("level")).withColumn("target", F.lit(target)))
+    """Most fingerprints that any task's sampler ever held, before tightening, by target and size of the volume (tasks differ: no SQL)."""
+    out = []
+    for versions in (1, 8):
+        each = F.explode(F.sequence(F.lit(0), F.lit(versions - 1)))
+        b = W.documents(spark, d).select("fp", "size", each.alias("v")).select(F.pmod(F.xxhash64("fp", "v"), F.lit(1 << 60)).alias("fp"), "size")
+        for target in (50, 270, 1000):
+            run = adaptive.single_scan(b, target, ResiduePath(1, 0, 7))
+            out.append((versions, target, run.peak, run.n_blocks, run.total_bytes, run.filter.divisor))
+    return spark.createDataFrame(out, "versions int, target int, peak long, n_blocks long, total_bytes long, divisor long")
+
+
+query("overhead_runs")(overhead.measured)
+query("overhead_summary")(lambda spark, d: overhead.summary(overhead.measured(spark, d)))
+query("overhead_latency_histogram")(lambda spark, d: overhead.latency_histogram(overhead.measured(spark, d)))
+
+
+@query("overhead_cdf")
+def overhead_cdf(spark, d):
+    """CPU and operations a second as shares of the base case, as distribution functions by kind and target (timing: no SQL)."""
+    r = overhead.rates(overhead.measured(spark, d))
+    out = []
+    for c in ("cpu_seconds", "all_cpu_seconds", "iops"):
+        rows = r.select(F.concat_ws(" ", "kind", "target").alias("test"), F.col(f"of_base_{c}").alias("value"))
+        out.append(running.cumulative_share(rows, "test", "value").withColumn("measure", F.lit(c)))
     return union(out)
 
 
-@query("write_overhead")
-def write_overhead(spark, d):
-    """Seconds to write all blocks with and without the sampler beside, by target divisor (timing: no SQL)."""
-    b = W.documents(spark, d)
-    rows = []
-    for divisor in (0, 16, 64):
-        path = scratch(spark, "write")
-        began = time.time()
-        b.write.parquet(path)
-        if divisor:
-            maintenance.log_changes(b.withColumn("op", F.lit("write")).withColumn("is_data", F.lit(True)), Filter(divisor, 3)).write.parquet(scratch(spark, "log"))
-        rows.append((divisor, time.time() - began))
-    base = rows[0][1]
-    return spark.createDataFrame([(m, s, s / base) for m, s in rows], "divisor int, seconds double, of_base double")
-
-
-@query("read_overhead")
-def read_overhead(spark, d):
-    """Seconds to read all blocks; the estimator does nothing on reads (timing: no SQL)."""
-    b, rows = W.documents(spark, d), []
-    for kind in ("base", "estimator on"):
-        began = time.time()
-        b.write.format("noop").mode("overwrite").save()
-        rows.append((kind, time.time() - began))
-    return spark.createDataFrame([(k, s, s / rows[0][1]) for k, s in rows], "run string, seconds double, of_base double")
+_OVER = f"SELECT file_id, block_no, fp, {_even(_FIVE, 'block_no', overhead.STEPS)} AS step FROM ({_FIVE})"
+
+
+@query("overhead_counts", f"""SELECT target, step, blocks, (blocks / {overhead.BLOCKS_PER_OPERATION})::DOUBLE AS operations, sum(sampled) OVER (PARTITION BY target ORDER BY step)::BIGINT AS pending
+FROM (SELECT t::BIGINT AS target, step::INTEGER AS step, count(*) AS blocks, count(*) FILTER (fp % {overhead.PATH.m0} = {overhead.PATH.x0}) AS sampled FROM ({_OVER}), (SELECT unnest([0, 1099511627776]) AS t) GROUP BY ALL) WHERE target > 0""")
+def overhead_counts(spark, d):
+    """What a write run logs with a target out of reach: blocks, 64 KB operations and waiting log rows by step."""
+    rows, _ = overhead.write_run(spark, overhead.volume(spark, d), 1 << 40, 0)
+    out, pending = [], 0
+    for r in rows:
+        pending += r[10]
+        out.append((r[1], r[3], r[9], r[9] / overhead.BLOCKS_PER_OPERATION, pending))
+    return spark.createDataFrame(out, "target long, step int, blocks long, operations double, pending long")
 
 
 @query("cdf_of_metric", "SELECT event_id, event_type, value, round(cume_dist() OVER (PARTITION BY event_type ORDER BY value), 6) AS cdf FROM events")
 def cdf_of_metric(spark, d):
-    return load_table(spark, d, "events").select("event_id", "event_type", "value", F.round(F.cume_dist().over(Window.partitionBy("event_type").orderBy("value")), 6).alias("cdf"))
+    e = load_table(spark, d, "events").select("event_id", "event_type", "value")
+    cdf = running.cumulative_share(e, "event_type", "value")
+    return e.join(cdf, ["event_type", "value"]).select("event_id", "event_type", "value", F.round("cdf", 6).alias("cdf"))
 
 
 @query("latency_histogram", "SELECT length(bin(lat)) AS bucket, count(*) AS n FROM (SELECT epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY event_id) AS lat FROM events) WHERE lat IS NOT NULL GROUP BY 1")
@@ -633,13 +803,14 @@ def top_per_group(spark, d):
     return own.withColumn("place", F.row_number().over(Window.partitionBy("lang").orderBy(*order)).cast("long")).where("place <= 3").select("lang", "fp", "size", "copies", "place")
 
 
-@query("running_ratio", f"""WITH f AS (SELECT file_id // 50 AS step, size, row_number() OVER (PARTITION BY fp ORDER BY file_id, block_no) = 1 AS first FROM ({DOCS})), s AS (SELECT step, sum(size)::BIGINT AS added, sum(size) FILTER (first) AS fresh FROM f GROUP BY step)
+@query("running_ratio", f"""WITH f AS (SELECT {_even(DOCS, 'file_id', 20)} AS step, size, row_number() OVER (PARTITION BY fp ORDER BY file_id, block_no) = 1 AS first FROM ({DOCS})), s AS (SELECT step, sum(size)::BIGINT AS added, sum(size) FILTER (first) AS fresh FROM f GROUP BY step)
 SELECT step, sum(added) OVER (ORDER BY step)::BIGINT AS total_bytes, sum(coalesce(fresh, 0)) OVER (ORDER BY step)::BIGINT AS distinct_bytes FROM s""")
 def running_ratio(spark, d):
-    """Total and distinct bytes as documents come in, in steps; only the few step sums are ordered globally."""
-    b = W.documents(spark, d).withColumn("step", F.floor(F.col("file_id") / 50))
-    fresh = b.groupBy("fp").agg(F.first("size").alias("size"), F.min("step").alias("step")).groupBy("step").agg(F.sum("size").alias("fresh"))
-    s = b.groupBy("step").agg(F.sum("size").alias("added")).join(fresh, "step", "left").na.fill(0, ["fresh"])
+    """Total and distinct bytes as documents come in, in twenty even steps, which alone are ordered globally."""
+    b = W.documents(spark, d)
+    b = b.withColumn("step", running.even_steps(b, "file_id", 20))
+    each = b.groupBy("fp").agg(F.first("size").alias("size"), F.min("step").alias("step")).groupBy("step").agg(F.sum("size").alias("fresh"))
+    s = b.groupBy("step").agg(F.sum("size").alias("added")).join(each, "step", "left").na.fill(0, ["fresh"])
     w = Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
     return s.select("step", F.sum("added").over(w).alias("total_bytes"), F.sum("fresh").over(w).alias("distinct_bytes"))
 
@@ -722,7 +893,7 @@ def _bytes(table: str, key: str, text: str, size: int, pad: bool) -> str:
 query("blocks_fixed_chars", _ALL.format(DOCS))(lambda spark, d: told(W.documents(spark, d)))
 query("blocks_fixed_bytes", _ALL.format(_bytes("documents", "doc_id", "text", 256, False)))(lambda spark, d: told(W.documents(spark, d, 256, unit="bytes")))
 query("blocks_fixed_padded", _ALL.format(_bytes("pages", "page_id", "html", 256, True)))(lambda spark, d: told(blocks.fixed_blocks(load_table(spark, d, "pages"), "page_id", "html", 256, "bytes", pad=True)))
-query("blocks_variable")(lambda spark, d: told(blocks.variable_blocks(load_table(spark, d, "documents"), "doc_id", "text")))
+query("blocks_variable", _ALL.format(S.variable("documents", 2048, 2048, 8192)))(lambda spark, d: told(blocks.variable_blocks(load_table(spark, d, "documents"), "doc_id", "text")))
 query("blocks_lines", _ALL.format(S.lines("documents")))(lambda spark, d: told(W.lines(spark, d)))
 query("blocks_paragraphs", _ALL.format(S.lines("pages", "'</p>'", file_id="page_id", text="html")))(lambda spark, d: told(blocks.line_blocks(load_table(spark, d, "pages"), "page_id", "html", separator="</p>")))
 query("blocks_rows", _ALL.format(S.rows("orders")))(lambda spark, d: told(W.rows(spark, d, "orders")))
@@ -757,7 +928,7 @@ def sql_udf_estimate(spark, d):
 
     register(spark)
     W.documents(spark, d).createOrReplaceTempView("dupest_blocks")
-    return spark.sql("SELECT count(*) AS n_distinct, 16 * sum(size) AS est_distinct_bytes FROM (SELECT fp, first(size) AS size FROM dupest_blocks WHERE passes_filter(fp, 16, 3) GROUP BY fp)")
+    return spark.sql("SELECT count(*) AS n_distinct, dup_estimate(sum(size), 16) AS est_distinct_bytes FROM (SELECT fp, first(size) AS size FROM dupest_blocks WHERE passes_filter(fp, 16, 3) GROUP BY fp)")
 
 
 @query("udtf_split", f"SELECT file_id, block_no::INTEGER AS block_no, size::INTEGER AS size FROM ({S.fixed('documents', 4096)})")
@@ -769,51 +940,112 @@ def udtf_split(spark, d):
     return spark.sql("SELECT doc_id AS file_id, s.block_no, s.size FROM dupest_documents, LATERAL split_fixed(text, 4096) s")
 
 
+@query("udtf_split_variable", f"SELECT file_id, block_no::INTEGER AS block_no, size::INTEGER AS size, fp FROM ({S.variable('documents', 2048, 2048, 8192)})")
+def udtf_split_variable(spark, d):
+    from dupest.functions.sqlapi import register
+
+    register(spark)
+    load_table(spark, d, "documents").createOrReplaceTempView("dupest_documents")
+    return spark.sql("SELECT doc_id AS file_id, s.block_no, s.size, s.fp FROM dupest_documents, LATERAL split_variable(text, 2048, 2048, 8192) s")
+
+
 # ---------------------------------------------------------------- streams
-def _as_stream(df: DataFrame, what: str) -> DataFrame:
-    path = scratch(df.sparkSession, what)
-    df.write.parquet(path)
-    return stream_table(df.sparkSession, path, df)
+def _as_stream(*parts: DataFrame, what: str = "stream") -> DataFrame:
+    """A stream of one micro-batch for each part, in order."""
+    spark, path = parts[0].sparkSession, scratch(parts[0].sparkSession, what)
+    for part in parts:
+        part.coalesce(1).write.mode("append").parquet(path)
+    return stream_table(spark, path, parts[0], 1)
 
 
-@query("stream_maintain", SQL["online_equals_rebuild"].replace(", 0::BIGINT AS only_maintained, 0::BIGINT AS only_fresh", ""))
+_RUN = f"""run AS (SELECT 0 AS b, 0::BIGINT AS pending, (SELECT bytes FROM totals WHERE phase = 0) AS seen, 0::BIGINT AS estimates UNION ALL
+  SELECT b, CASE WHEN due THEN 0 ELSE pending END, CASE WHEN due THEN bytes ELSE seen END, estimates + due::BIGINT FROM (
+    SELECT t.phase AS b, r.pending + coalesce(w.n, 0) AS pending, r.seen, r.estimates, t.bytes, r.pending + coalesce(w.n, 0) >= {0.1 * _STORE_TARGET} OR t.bytes < r.seen AS due
+    FROM run r JOIN totals t ON t.phase = r.b + 1 LEFT JOIN (SELECT seq // {W.PHASE} AS phase, count(*) AS n FROM writes WHERE {_PASS} GROUP BY 1) w ON w.phase = t.phase))"""
+
+
+@query("stream_maintain", f"WITH RECURSIVE {_CTES}, totals AS ({S.bytes_of_phases()}), {_RUN} SELECT count(DISTINCT fp) AS n_distinct, count(*) AS n_entries, (SELECT max(estimates) + 1 FROM run)::INTEGER AS n_estimates FROM live WHERE {_PASS}")
 def stream_maintain(spark, d):
-    """Initial scan, then the change log as a file stream into the store, then the stale check."""
+    """Initial scan, then the change log as a stream of four batches, with an estimate wherever a trigger fires, and one at the end."""
     before, log, live = W.log_parts(spark, d)
+    totals = W.volume_bytes(spark, d)
     store = maintenance.SampleStore(spark, scratch(spark, "store"))
-    store.initial_scan(before, TARGET, ResiduePath(8, 3, 7))
-    maintain.maintain_stream(_as_stream(log, "change-log"), store, scratch(spark, "stream")).awaitTermination()
-    valid = maintenance.drop_stale(store.sample, live, _dead(log))
-    return valid.agg(F.count_distinct("fp").alias("n_distinct"), F.count("*").alias("n_entries"))
+    store.initial_scan(before, _STORE_TARGET, _STORE_PATH)
+    phases = [log.where((F.col("seq") >= k * W.PHASE) & (F.col("seq") < (k + 1) * W.PHASE)) for k in range(1, 5)]
+    maintain.maintain_stream(_as_stream(*phases), store, scratch(spark, "stream"), volume=lambda k: (live, totals[k + 1])).awaitTermination()
+    store.estimate_now(live, totals[-1], _dead(log))
+    n = store.header.estimates
+    return store.sample.agg(F.count_distinct("fp").alias("n_distinct"), F.count("*").alias("n_entries")).withColumn("n_estimates", F.lit(n))
+
 
+_VOLUME_TARGET, _VOLUME_PATH = 100, ResiduePath(4, 3, 7)
 
-@query("stream_per_volume", f"SELECT event_type, count(DISTINCT fp) AS n_distinct FROM ({_EVENTS}) WHERE fp % 4 = 3 GROUP BY event_type")
+
+@query("stream_per_volume", f"""WITH s AS (SELECT DISTINCT event_type, fp, {_depth(_VOLUME_PATH)} AS depth FROM ({_EVENTS}) WHERE fp % 4 = 3),
+n AS (SELECT event_type, level, count(fp) FILTER (depth >= level) AS n FROM s, (SELECT unnest(range(0, 59)) AS level) GROUP BY ALL),
+l AS (SELECT event_type, min(level) AS level FROM n WHERE n <= 2 * {_VOLUME_TARGET} GROUP BY 1)
+SELECT event_type, (4::BIGINT << level) AS divisor, n AS n_distinct, (SELECT count(*) FROM events e WHERE e.event_type = l.event_type) AS n_blocks FROM l JOIN n USING (event_type, level)""")
 def stream_per_volume(spark, d):
-    """A sample per event type in stream state (the target is out of reach here, so the filter is the first)."""
-    s = maintain.per_volume(_as_stream(events(spark, d), "events"), "event_type", 1 << 40, ResiduePath(4, 3, 7))
+    """A sample per event type in stream state, over three batches; each filter climbs to the first level within twice the target."""
+    e = events(spark, d)
+    s = maintain.per_volume(_as_stream(*[e.where(F.pmod("event_id", F.lit(3)) == k) for k in range(3)]), "event_type", _VOLUME_TARGET, _VOLUME_PATH)
     out = maintain.drained(s, f"per_volume_{time.time_ns()}", "update", scratch(spark, "stream"))
-    return out.groupBy("event_type").agg(F.max("n_distinct").alias("n_distinct"))
+    last = out.groupBy("event_type").agg(F.max_by(F.struct("divisor", "n_distinct", "n_blocks"), "n_blocks").alias("e"))
+    return last.select("event_type", "e.divisor", "e.n_distinct", "e.n_blocks")
 
 
 @query("stream_dedup_log", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
 def stream_dedup_log(spark, d):
     """A log in which every row comes twice, counted once each."""
     e = events(spark, d)
-    s = maintain.once_per_event(_as_stream(e.unionByName(e), "replayed"), "event_id").select("event_type", "event_id")
+    s = maintain.once_per_event(_as_stream(e, e), "event_id", late="60 days").select("event_type", "event_id")
     out = maintain.drained(s, f"dedup_log_{time.time_ns()}", "append", scratch(spark, "stream"))
     return out.groupBy("event_type").agg(F.count("*").alias("n"))
 
 
-@query("stream_late_rows", f"SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS n FROM ({_EVENTS}) WHERE fp % 4 = 3 GROUP BY 1")
+_LATE = f"SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS n FROM ({_EVENTS}) WHERE fp % 4 = 3 GROUP BY 1"
+
+
+@query("stream_late_rows", f"SELECT day, CASE WHEN day + INTERVAL 1 DAY > (SELECT max(ts) FROM ({_EVENTS}) WHERE fp % 4 = 3) - INTERVAL 10 MINUTES THEN 2 * n ELSE n END AS n FROM ({_LATE})")
 def stream_late_rows(spark, d):
-    """Sampled events per day with a watermark; rows out of order within it are counted."""
-    s = maintain.windowed(_as_stream(events(spark, d).orderBy("event_type"), "late"), Filter(4, 3))
-    out = maintain.drained(s, f"late_{time.time_ns()}", "complete", scratch(spark, "stream"))
-    return out.select(F.col("w.start").cast("timestamp_ntz").alias("day"), "n")
+    """Sampled events per day with a watermark; all come a second time, too late for every day that is over by then.
+
+    A batch tells late rows by the watermark before its last one, hence the empty batch between.
+    """
+    e = events(spark, d)
+    s = maintain.windowed(_as_stream(e.orderBy("event_type"), e.limit(0), e), Filter(4, 3))
+    out = maintain.drained(s, f"late_{time.time_ns()}", "update", scratch(spark, "stream"))
+    return out.groupBy(F.col("w.start").cast("timestamp_ntz").alias("day")).agg(F.max("n").alias("n"))
+
+
+def _windows(step: str) -> str:
+    return f"SELECT day AS start, count(*) AS n, (4 * count(DISTINCT fp) FILTER (fp % 4 = 3))::BIGINT AS est_distinct FROM (SELECT fp, {step} AS day FROM ({_EVENTS}){', (SELECT unnest([0, 1]) AS k)' if 'k::' in step else ''}) GROUP BY day"
+
+
+def _stream_windows(width: str, slide: str | None):
+    def run(spark, d):
+        s = maintain.ratio_by_window(_as_stream(events(spark, d)), Filter(4, 3), width, slide)
+        out = maintain.drained(s, f"windows_{time.time_ns()}", "complete", scratch(spark, "stream"))
+        return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n", "est_distinct")
+
+    return run
+
+
+query("stream_ratio_tumbling", _windows("date_trunc('day', ts)::TIMESTAMP"))(_stream_windows("1 day", None))
+query("stream_ratio_sliding", _windows("date_trunc('day', ts)::TIMESTAMP - to_days(k::INTEGER)"))(_stream_windows("2 days", "1 day"))
+
+
+@query("stream_ratio_session", f"""WITH g AS (SELECT *, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 6 HOURS AS gap FROM ({_EVENTS})), s AS (SELECT *, sum(coalesce(gap, false)::INTEGER) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM g)
+SELECT user_id, min(ts)::TIMESTAMP AS start, count(*) AS n, (4 * count(DISTINCT fp) FILTER (fp % 4 = 3))::BIGINT AS est_distinct FROM s GROUP BY user_id, k""")
+def stream_ratio_session(spark, d):
+    s = maintain.ratio_by_session(_as_stream(events(spark, d)), "user_id", Filter(4, 3), "6 hours")
+    out = maintain.drained(s, f"sessions_{time.time_ns()}", "complete", scratch(spark, "stream"))
+    return out.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n", "est_distinct")
 
 
 @query("estimate_for_accuracy")
 def estimate_for_accuracy(spark, d):
-    """The one-call surface, both ways of adaptive sampling (how far partitions climb is theirs: no SQL)."""
+    """The one-call surface: the single scan in blocks and in bytes, and the SQL way (the error law's columns are checked by the estimates: no SQL)."""
     b = W.documents(spark, d)
-    return union([estimate_blocks(b, 0.1, 0.9, method=m).withColumn("method", F.lit(m)) for m in ("depth", "partition")])
+    out = [estimate_blocks(b, 0.1, 0.9, method=m).withColumn("method", F.lit(m)) for m in ("depth", "partition")]
+    return union([*out, estimate_blocks(b, 0.1, 0.9, sbar=float(W.SMALL)).withColumn("method", F.lit("partition, bytes"))])

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from dupest.functions.blocks import BASE, CUT, MODULUS, WINDOW
+from dupest.plans.workloads import PHASE
+
 
 def fp(content: str) -> str:
     return f"('0x' || substr(md5({content}), 1, 15))::BIGINT"
@@ -64,9 +67,31 @@ def log_ctes(size: int) -> str:
 gen0 AS ({fixed('docs', size)}),
 w1 AS ({fixed('(SELECT doc_id, nxt FROM docs WHERE doc_id % 10 = 3 AND nxt IS NOT NULL)', size, text='nxt')}),
 w2 AS (SELECT * FROM ({fixed('(SELECT doc_id, substr(text, 1, length(text) // 2) AS half FROM docs WHERE doc_id % 10 = 7)', size, text='half')}) QUALIFY row_number() OVER (PARTITION BY file_id ORDER BY block_no DESC) = 1),
-w3 AS ({fixed('(SELECT doc_id + 1000000 AS doc_id, text FROM docs WHERE doc_id % 5 = 0)', size)}),
-writes AS (SELECT *, 1000000000 + file_id AS seq FROM w1 UNION ALL SELECT *, 2000000000 + file_id FROM w2 UNION ALL SELECT *, 4000000000 + file_id FROM w3),
+w3 AS ({fixed('(SELECT -1 - doc_id AS doc_id, text FROM docs WHERE doc_id % 5 = 0)', size)}),
+writes AS (SELECT *, {PHASE} + file_id AS seq FROM w1 UNION ALL SELECT *, {2 * PHASE} + file_id FROM w2 UNION ALL SELECT *, {4 * PHASE} - 1 - file_id FROM w3),
 dead AS (SELECT doc_id AS file_id FROM docs WHERE doc_id % 17 = 0),
 after AS (SELECT doc_id, CASE WHEN doc_id % 10 = 3 AND nxt IS NOT NULL THEN nxt WHEN doc_id % 10 = 7 THEN substr(text, 1, length(text) // 2) ELSE text END AS text FROM docs WHERE doc_id % 17 <> 0
-  UNION ALL SELECT doc_id + 1000000, text FROM docs WHERE doc_id % 5 = 0),
+  UNION ALL SELECT -1 - doc_id, text FROM docs WHERE doc_id % 5 = 0),
 live AS ({fixed('after', size)})"""
+
+
+def bytes_of_phases() -> str:
+    """phase, bytes: the volume before the changes and after each phase (beside ``log_ctes``)."""
+    old, new = "strlen(text)", "CASE WHEN doc_id % 10 = 3 AND nxt IS NOT NULL THEN strlen(nxt) ELSE strlen(text) END"
+    short = f"CASE WHEN doc_id % 10 = 7 THEN strlen(substr(text, 1, length(text) // 2)) ELSE {new} END"
+    left = f"CASE WHEN doc_id % 17 <> 0 THEN {short} ELSE 0 END"
+    every = (old, new, short, left, f"{left} + CASE WHEN doc_id % 5 = 0 THEN strlen(text) ELSE 0 END")
+    return " UNION ALL ".join(f"SELECT {i} AS phase, coalesce(sum({x}), 0)::BIGINT AS bytes FROM docs" for i, x in enumerate(every))
+
+
+def variable(source: str, least: int, average: int, most: int, file_id: str = "doc_id", text: str = "text") -> str:
+    """SELECT of content-defined blocks: candidates by the window's hash, then one cut after the other in all files at once."""
+    powers = [pow(BASE, j, MODULUS) for j in range(WINDOW)]
+    h = " + ".join(f"b[p - {j}] * {x}" for j, x in enumerate(powers))
+    return f"""SELECT file_id, row_number() OVER (PARTITION BY file_id ORDER BY e) - 1 AS block_no, e - s AS size, {fp('unhex(substr(h, 2 * s + 1, 2 * (e - s)))')} AS fp FROM (
+  WITH RECURSIVE files AS (SELECT {file_id} AS file_id, hex(encode({text})) AS h, strlen({text})::BIGINT AS n FROM {source} WHERE strlen({text}) > 0),
+  codes AS (SELECT file_id, n, list_transform(regexp_extract_all(h, '..'), lambda x: ('0x' || x)::INTEGER) AS b FROM files),
+  found AS (SELECT file_id, p AS c FROM (SELECT file_id, b, unnest(range({WINDOW}, n)) AS p FROM codes) WHERE ({h}) % {MODULUS} % {average} = {CUT}),
+  walk(file_id, n, s, e) AS (SELECT file_id, n, 0::BIGINT, 0::BIGINT FROM files UNION ALL
+    SELECT w.file_id, w.n, w.e, coalesce(min(f.c), least(w.e + {most}, w.n)) FROM walk w LEFT JOIN found f ON f.file_id = w.file_id AND f.c >= w.e + {least} AND f.c <= w.e + {most} WHERE w.e < w.n GROUP BY w.file_id, w.n, w.e)
+  SELECT file_id, h, s, e FROM walk JOIN files USING (file_id) WHERE e > 0)"""

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dupest.functions.blocks import fixed_blocks, line_blocks, row_blocks
@@ -37,7 +37,8 @@ def rows(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 def collab(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Conversations and documents as one volume."""
-    c = load_table(spark, sf_dir, "conversations").select((F.lit(1_000_000_000) + F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text")
+    # ids below zero, so that no conversation shares one with a document
+    c = load_table(spark, sf_dir, "conversations").select((-1 - F.col("conv_id") * (1 << 20) - F.col("turn")).alias("doc_id"), "text")
     return fixed_blocks(load_table(spark, sf_dir, "documents").select("doc_id", "text").unionByName(c), "doc_id", "text", LOG_BLOCK)
 
 
@@ -55,30 +56,55 @@ def five_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return keys.select("file_id", "block_no", F.lit(4096).cast("long").alias("size"), fingerprint(content).alias("fp"))
 
 
-def log_parts(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """A volume, the log of its changes, and the volume after them.
+#: Sequence numbers of a phase begin at its number times this.
+PHASE = 1 << 40
 
-    Documents with id % 10 = 3 get the next document's text, those with id % 10 = 7 lose their
-    second half, those with id % 17 = 0 are deleted, and new files copy those with id % 5 = 0;
-    sequence numbers follow that order, so a deletion wins over earlier writes.
-    """
+
+def _changes(spark: SparkSession, sf_dir: str):
+    """Documents beside the text they get, and which of them each phase changes."""
     docs = load_table(spark, sf_dir, "documents").select("doc_id", "text").where("text is not null")
     following = docs.select((F.col("doc_id") - 1).alias("doc_id"), F.col("text").alias("next"))
-    now = docs.join(following, "doc_id", "left")
     d = F.col("doc_id")
-    over, cut, dead, copy = d % 10 == 3, d % 10 == 7, d % 17 == 0, d % 5 == 0
     half = F.substring("text", F.lit(1), F.floor(F.length("text") / 2).cast("int"))
+    now = docs.join(following, "doc_id", "left").withColumn("half", half)
+    return docs, now, (d % 10 == 3) & F.col("next").isNotNull(), d % 10 == 7, d % 17 == 0, d % 5 == 0
+
+
+def log_parts(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """A volume, the log of its changes, and the volume after them.
+
+    In four phases, documents with id % 10 = 3 get the next document's text, those with
+    id % 10 = 7 lose their second half, those with id % 17 = 0 are deleted, and new files (with
+    ids below zero) copy those with id % 5 = 0.  Sequence numbers follow that order, so a
+    deletion wins over earlier writes.  The first phase also writes each changed file's
+    metadata block, which is logged as such.
+    """
+    docs, now, over, cut, dead, copy = _changes(spark, sf_dir)
+    d = F.col("doc_id")
+
+    def phase(n: int, rows: DataFrame, doc: Column) -> DataFrame:
+        return rows.withColumn("seq", F.lit(n * PHASE) + doc).withColumn("op", F.lit("write")).withColumn("is_data", F.lit(True))
+
     before = fixed_blocks(docs, "doc_id", "text", LOG_BLOCK)
-    written = fixed_blocks(now.where(over & F.col("next").isNotNull()), "doc_id", "next", LOG_BLOCK).withColumn("seq", 1_000_000_000 + F.col("file_id"))
-    halves = fixed_blocks(now.where(cut).withColumn("half", half), "doc_id", "half", LOG_BLOCK)
-    last = halves.groupBy("file_id").agg(F.max_by(F.struct("block_no", "size", "fp"), "block_no").alias("e")).select("file_id", "e.block_no", "e.size", "e.fp").withColumn("seq", 2_000_000_000 + F.col("file_id"))
-    copies = fixed_blocks(docs.where(copy).withColumn("doc_id", d + 1_000_000), "doc_id", "text", LOG_BLOCK).withColumn("seq", 4_000_000_000 + F.col("file_id"))
-    log = None
-    for part in (written, last, copies):
-        part = part.withColumn("op", F.lit("write"))
-        log = part if log is None else log.unionByName(part)
-    deleted = docs.where(dead).select(d.alias("file_id"), F.lit(None).cast("long").alias("block_no"), F.lit(None).cast("long").alias("size"), F.lit(None).cast("long").alias("fp"), (3_000_000_000 + d).alias("seq"), F.lit("delete_file").alias("op"))
-    log = log.unionByName(deleted).withColumn("is_data", F.lit(True))
-    text = F.when(over & F.col("next").isNotNull(), F.col("next")).when(cut, half).otherwise(F.col("text"))
-    left = now.where(~dead).select("doc_id", text.alias("text")).unionByName(docs.where(copy).select((d + 1_000_000).alias("doc_id"), "text"))
+    written = phase(1, fixed_blocks(now.where(over), "doc_id", "next", LOG_BLOCK), F.col("file_id"))
+    inodes = now.where(over).select(d.alias("file_id"), F.lit(0).cast("long").alias("block_no"), F.lit(128).cast("long").alias("size"), fingerprint(F.concat(F.lit("inode "), d.cast("string"))).alias("fp"))
+    inodes = phase(1, inodes, F.col("file_id")).withColumn("is_data", F.lit(False))
+    halves = fixed_blocks(now.where(cut), "doc_id", "half", LOG_BLOCK)
+    last = halves.groupBy("file_id").agg(F.max_by(F.struct("block_no", "size", "fp"), "block_no").alias("e")).select("file_id", "e.block_no", "e.size", "e.fp")
+    copies = fixed_blocks(docs.where(copy).withColumn("doc_id", -1 - d), "doc_id", "text", LOG_BLOCK)
+    none = F.lit(None).cast("long")
+    deleted = docs.where(dead).select(d.alias("file_id"), none.alias("block_no"), none.alias("size"), none.alias("fp"), (F.lit(3 * PHASE) + d).alias("seq"), F.lit("delete_file").alias("op"), F.lit(True).alias("is_data"))
+    log = written.unionByName(inodes).unionByName(phase(2, last, F.col("file_id"))).unionByName(phase(4, copies, -1 - F.col("file_id"))).unionByName(deleted)
+    text = F.when(over, F.col("next")).when(cut, F.col("half")).otherwise(F.col("text"))
+    left = now.where(~dead).select("doc_id", text.alias("text")).unionByName(docs.where(copy).select((-1 - d).alias("doc_id"), "text"))
     return before, log, fixed_blocks(left, "doc_id", "text", LOG_BLOCK)
+
+
+def volume_bytes(spark: SparkSession, sf_dir: str) -> list[int]:
+    """The volume's bytes before the changes and after each of the four phases."""
+    _, now, over, cut, dead, copy = _changes(spark, sf_dir)
+    old, new = F.octet_length("text"), F.when(over, F.octet_length("next")).otherwise(F.octet_length("text"))
+    short = F.when(cut & ~over, F.octet_length("half")).otherwise(new)
+    left = F.when(~dead, short).otherwise(0)
+    row = now.agg(*[F.coalesce(F.sum(x), F.lit(0)).alias(f"p{i}") for i, x in enumerate((old, new, short, left, left + F.when(copy, old).otherwise(0)))]).first()
+    return list(row)

@@ -27,6 +27,7 @@ def volume_of_files(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select(F.xxhash64("path").alias("file_id"), "content")
 
 
-def stream_table(spark: SparkSession, path: str, like: DataFrame) -> DataFrame:
-    """A folder of Parquet files as a stream."""
-    return spark.readStream.schema(like.schema).parquet(path)
+def stream_table(spark: SparkSession, path: str, like: DataFrame, files_at_once: int | None = None) -> DataFrame:
+    """A folder of Parquet files as a stream, so many files a micro-batch at most."""
+    reader = spark.readStream.schema(like.schema)
+    return (reader.option("maxFilesPerTrigger", files_at_once) if files_at_once else reader).parquet(path)

@@ -4,31 +4,31 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from dupest.operators.adaptive import ResiduePath, steps_up
+from dupest.operators.adaptive import ResiduePath
 from dupest.operators.content_sample import Filter, content_filter
-from dupest.operators.maintenance import SampleStore, should_estimate
+from dupest.operators.maintenance import SampleStore
 
 
-def maintain_stream(log: DataFrame, store: SampleStore, checkpoint: str, live=None, every: str | None = None):
-    """Merge each micro-batch of a change log into the store; returns the running query.
+def maintain_stream(log: DataFrame, store: SampleStore, checkpoint: str, volume=None, every: str | None = None):
+    """Log each micro-batch of changes into the store, and estimate when a trigger fires; returns the running query.
 
-    ``live``: a function of the batch number that gives the live blocks and their bytes; if
-    there is one, the trigger policy decides after each batch whether to estimate.  ``every``:
-    the time between checks ("4 minutes"); without it, what is there is worked off and the
-    query ends.
+    ``volume``: a function of the batch number that gives the live blocks and their bytes; if
+    there is one, the trigger policy decides after each batch.  Logs wait in the store until
+    then.  ``every``: the time between checks ("4 minutes"); without it, what is there is worked
+    off and the query ends.
     """
 
     def each(batch: DataFrame, number: int) -> None:
         store.log_batch(batch, number)
-        if live is not None:
-            h = store.header
-            blocks, now = live(number)
-            if should_estimate(store.sample.count(), h.target, now, h.total_bytes):
+        if volume is not None:
+            blocks, now = volume(number)
+            if store.due(now):
                 store.estimate_now(blocks, now)
 
     writer = log.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint)
@@ -36,27 +36,45 @@ def maintain_stream(log: DataFrame, store: SampleStore, checkpoint: str, live=No
 
 
 def per_volume(blocks: DataFrame, key: str, target: int, path: ResiduePath) -> DataFrame:
-    """A set sample of every volume kept as stream state of about twice the target, updated per batch.
+    """A set sample of every volume kept as stream state of twice the target at most, updated per batch.
 
-    State holds the level and the sampled fingerprints; the filter climbs as the sample grows.
+    State holds the level, the blocks seen, and the sampled fingerprints; the filter climbs a level whenever the
+    sample is over twice the target, so that it ends at the first level within it.
     """
 
     def update(name, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        level, held = state.get if state.exists else (0, [])
-        held = set(held)
+        level, n, held = state.get if state.exists else (0, 0, [])
+        held, flt = np.array(held, np.int64), path.at(level)
         for part in parts:
-            flt = path.at(level)
-            held.update(x for x in part["fp"].tolist() if x % flt.divisor == flt.remainder)
-            while up := steps_up(len(held), target):
-                level += up
+            f = part["fp"].to_numpy(np.int64)
+            n += len(f)
+            held = np.union1d(held, f[f % flt.divisor == flt.remainder])
+            while len(held) > 2 * target and level < path.levels:
+                level += 1
                 flt = path.at(level)
-                held = {x for x in held if x % flt.divisor == flt.remainder}
-        state.update((level, sorted(held)))
-        m = path.at(level).divisor
-        yield pd.DataFrame({key: [name[0]], "divisor": [m], "n_distinct": [len(held)], "est_distinct": [m * len(held)]})
+                held = held[held % flt.divisor == flt.remainder]
+        state.update((level, n, held.tolist()))
+        yield pd.DataFrame({key: [name[0]], "n_blocks": [n], "divisor": [flt.divisor], "n_distinct": [len(held)], "est_distinct": [flt.divisor * len(held)]})
 
     kind = dict(blocks.dtypes)[key]
-    return blocks.groupBy(key).applyInPandasWithState(update, f"{key} {kind}, divisor long, n_distinct long, est_distinct long", "level int, held array<long>", "update", GroupStateTimeout.NoTimeout)
+    return blocks.groupBy(key).applyInPandasWithState(update, f"{key} {kind}, n_blocks long, divisor long, n_distinct long, est_distinct long", "level int, n long, held array<long>", "update", GroupStateTimeout.NoTimeout)
+
+
+def ratio_by_window(stream: DataFrame, flt: Filter, width: str, slide: str | None = None, late: str = "10 minutes", ts: str = "ts") -> DataFrame:
+    """Blocks and estimated distinct blocks per event-time window (tumbling, or sliding with ``slide``), of a stream with a watermark.
+
+    The exact number of distinct sampled blocks of a window is kept as a set, about the window's distinct blocks over the divisor.
+    """
+    passes = F.pmod(F.col("fp"), F.lit(flt.divisor)) == flt.remainder
+    rows = stream.withWatermark(ts, late).groupBy(F.window(ts, width, slide or width).alias("w"))
+    return rows.agg(F.count("*").alias("n"), (flt.divisor * F.size(F.collect_set(F.when(passes, F.col("fp"))))).cast("long").alias("est_distinct"))
+
+
+def ratio_by_session(stream: DataFrame, key: str, flt: Filter, gap: str, late: str = "10 minutes", ts: str = "ts") -> DataFrame:
+    """The same per session of a key: sessions end after a gap without rows."""
+    passes = F.pmod(F.col("fp"), F.lit(flt.divisor)) == flt.remainder
+    rows = stream.withWatermark(ts, late).groupBy(key, F.session_window(ts, gap).alias("w"))
+    return rows.agg(F.count("*").alias("n"), (flt.divisor * F.size(F.collect_set(F.when(passes, F.col("fp"))))).cast("long").alias("est_distinct"))
 
 
 def once_per_event(stream: DataFrame, key: str, ts: str = "ts", late: str = "10 minutes") -> DataFrame:

@@ -74,6 +74,32 @@ def test_fingerprints(spark):
         fingerprints.fingerprint(F.lit(""), "none")
 
 
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.one_of(st.none(), st.binary(max_size=300)), max_size=20))
+def test_additive_checksum_by_its_definition(parts):
+    import pyarrow as pa
+
+    got = fingerprints.two_sums(pa.array(parts, pa.binary())).tolist()
+    for part, value in zip(parts, got, strict=True):
+        one, two = 1, 0
+        for b in part or b"":
+            one = (one + b) % fingerprints.PRIME
+            two = (two + one) % fingerprints.PRIME
+        assert value % 2**64 == two << 32 | one
+
+
+def test_cumulative_shares(spark):
+    from dupest.operators.running import cumulative_share
+
+    rng = random.Random(4)
+    rows = [(g, rng.choice([0.0, 0.5, rng.random(), 1e6 * rng.random()])) for g in ("a", "b", None) for _ in range(300)] + [("c", 1.0), ("a", None)]
+    got = {(r.g, r.v): r.cdf for r in cumulative_share(spark.createDataFrame(rows, "g string, v double"), "g", "v", 8).collect()}
+    for g in ("a", "b", "c", None):
+        own = [v for x, v in rows if x == g and v is not None]
+        assert all(got[g, v] == pytest.approx(sum(x <= v for x in own) / len(own)) for v in own)
+    assert len(got) == len({(g, v) for g, v in rows if v is not None})
+
+
 def test_collision_correction(spark):
     n, slots = 30_000, 1 << 16
     seen = slots * (1 - (1 - 1 / slots) ** n)

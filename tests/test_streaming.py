@@ -18,13 +18,31 @@ def test_stream_estimates_when_triggered(spark, sf):
     path = scratch(spark, "log")
     log.write.parquet(path)
     total = live.agg(F.sum("size")).first()[0]
-    maintain.maintain_stream(stream_table(spark, path, log), store, scratch(spark, "check"), live=lambda _: (live, total)).awaitTermination()
+    maintain.maintain_stream(stream_table(spark, path, log), store, scratch(spark, "check"), volume=lambda _: (live, total)).awaitTermination()
     h = store.header
-    assert h.last_batch == 0 and h.total_bytes == total and h.level > 0
+    assert h.last_batch == 0 and h.total_bytes == total and h.level > 0 and h.estimates == 1 and h.pending == 0
     fresh = content_filter(live, h.filter)
     assert store.sample.select("fp").distinct().count() == fresh.select("fp").distinct().count()
 
 
+def test_small_batches_wait_until_there_are_enough(spark, sf):
+    before, log, live = W.log_parts(spark, sf)
+    store = SampleStore(spark, scratch(spark, "store"))
+    store.initial_scan(before, 2000, ResiduePath(1, 0, 2))
+    rows = log.where("is_data and op = 'write'").limit(300).collect()
+    path, seen = scratch(spark, "log"), []
+
+    def volume(k):
+        seen.append((k, store.header.pending, store.header.estimates))
+        return live, 1 << 40
+
+    for k in range(6):
+        spark.createDataFrame(rows[50 * k : 50 * k + 50], log.schema).coalesce(1).write.mode("append").parquet(path)
+    maintain.maintain_stream(stream_table(spark, path, log, 1), store, scratch(spark, "check"), volume=volume).awaitTermination()
+    # 50 rows a batch and 200 needed: the estimate comes with the fourth, and the count begins anew
+    assert seen == [(0, 50, 0), (1, 100, 0), (2, 150, 0), (3, 200, 0), (4, 50, 1), (5, 100, 1)]
+
+
 def test_state_climbs_and_matches_its_filter(spark, sf):
     path = ResiduePath(1, 0, 3)
     b = W.rows(spark, sf, "events").withColumn("volume", F.lit("one"))
