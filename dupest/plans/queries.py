@@ -594,7 +594,8 @@ def sampler_peak(spark, d):
 
 
 query("overhead_runs")(overhead.measured)
-query("overhead_summary")(lambda spark, d: overhead.summary(overhead.measured(spark, d)))
+query("write_overhead")(lambda spark, d: overhead.summary(overhead.measured(spark, d)).where("kind = 'write'"))
+query("read_overhead")(lambda spark, d: overhead.summary(overhead.measured(spark, d)).where("kind = 'read'"))
 query("overhead_latency_histogram")(lambda spark, d: overhead.latency_histogram(overhead.measured(spark, d)))
 
 

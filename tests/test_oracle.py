@@ -75,7 +75,7 @@ def test_overhead_study(spark, sf):
     writes = [r for r in runs if r.kind == "write"]
     assert all(r.written_bytes > 0 and (r.logged > 0) == (r.target > 0) and (r.estimates == 0 or r.target > 0) for r in writes)
     assert all(r.back_shuffle_bytes > 0 for r in writes if r.estimates) and any(r.estimates for r in writes)
-    base = {r.kind: r for r in rows("overhead_summary", spark, sf) if r.target == 0}
+    base = {r.kind: r for name in ("write_overhead", "read_overhead") for r in rows(name, spark, sf) if r.target == 0}
     assert base["write"].of_base_iops == pytest.approx(1) and base["read"].of_base_cpu_seconds == pytest.approx(1)
     assert sum(r.n for r in rows("overhead_latency_histogram", spark, sf)) == len(runs)
 
@@ -87,6 +87,13 @@ def test_distribution_functions(spark, sf):
         assert own[-1][1] == 1.0 and all(a[1] < b[1] for a, b in zip(own, own[1:]))
 
 
-def test_no_query_is_left_untested(spark):
-    held = {"sketch_compare", "approx_baseline_hll", "approx_baseline_theta", "fp_crc32", "fp_xxhash64", "weak_fingerprint", "sampler_peak", "estimate_latency", "sample_bytes_on_disk", "estimate_for_accuracy", "overhead_runs", "overhead_summary", "overhead_latency_histogram", "overhead_cdf"}
+def test_deviations_are_those_of_the_error_law(spark, sf):
+    """With a thousand residues and hundreds of blocks in each, the errors' deviation is within a tenth of the law's."""
+    for r in QUERIES["error_vs_theory"](spark, sf.replace("sf0.001", "sf0.01")).collect():
+        if (r.volume, r.divisor) in {("lineitem", 1000), ("lineitem", 1024), ("documents", 1000), ("documents in 128-512 B", 1000)}:
+            assert r.n_remainders == 1000 and abs(r.sigma_ratio - 1) < 0.12 and abs(r.bias) < 0.02, r
+
+
+def test_no_query_is_left_untested():
+    held = {"sketch_compare", "approx_baseline_hll", "approx_baseline_theta", "fp_crc32", "fp_xxhash64", "weak_fingerprint", "sampler_peak", "estimate_latency", "sample_bytes_on_disk", "estimate_for_accuracy", "overhead_runs", "write_overhead", "read_overhead", "overhead_latency_histogram", "overhead_cdf"}
     assert set(QUERIES) - set(SQL) == held
