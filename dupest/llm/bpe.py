@@ -8,7 +8,7 @@ How a batch is encoded
 ----------------------
 * No piece or merge reaches over white space, so texts are cut there first, by Arrow, and
   words are numbered by Arrow's dictionary encoding: Python sees a batch's distinct words
-  only.  Each is encoded once or found in a bounded table that a worker keeps between
+  only.  Each is encoded once or found in a bounded table that a task keeps between
   batches.
 * New words are cut into pieces (contraction ends, letter runs, single digits, runs of
   other symbols).  The symbols of all new pieces lie in one flat array.  In each round every piece
@@ -37,11 +37,13 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-#: Words, and ids of words, that a worker keeps between batches (bounds its memory, not its results).
-CACHED_WORDS = 600_000
-CACHED_IDS = 4_000_000
+from dupest.llm.shared import tidy
+
+#: Words, and ids of words, that a task keeps between batches (bounds its memory, not its results).
+CACHED_WORDS = 250_000
+CACHED_IDS = 2_000_000
 #: Bytes of text handled at once (a longer text is handled alone).
-CHUNK_BYTES = 4_000_000
+CHUNK_BYTES = 2_000_000
 
 NONE = np.int64(1 << 62)
 #: Endings that form a piece of their own.
@@ -172,7 +174,6 @@ class WordBpe:
         self.final = np.array([vocab[s + mark] for s in symbols], np.int64)
         self.cut = re.compile("(" + "|".join(map(re.escape, self.special)) + ")")
         self.numerals, self.names = pa.array([str(i) for i in range(self.size)]), pa.array(self.tokens)
-        self.table = WordTable(self.encode_words)
 
     # -- pieces ------------------------------------------------------------------------------
     def pieces(self, text: str) -> list[str]:
@@ -267,7 +268,7 @@ class WordBpe:
 
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in one array, and where each text begins (one more entry than texts)."""
-        return self.table.ids_of(pa.array([t or "" for t in texts], pa.string()))
+        return WordTable(self.encode_words).ids_of(pa.array([t or "" for t in texts], pa.string()))
 
     def decode(self, ids: Iterable[int]) -> str:
         """The vocabulary has no decoder, so tokens are joined by one space."""
@@ -312,9 +313,10 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = encoder(path)
+        table = WordTable(bpe.encode_words)
         for batch in batches:
             for first, texts in chunks(batch.column(1)):
-                ids, ends = bpe.table.ids_of(texts)
+                ids, ends = table.ids_of(texts)
                 said, back = bpe.joined_by_space(ids, ends)
                 cols = [batch.column(0).slice(first, len(texts)), pa.array(np.diff(ends))]
                 if with_ids:
@@ -324,4 +326,4 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
 
     kind = dict(docs.dtypes)[id_col]
     fields[0] = f"doc_id {kind}"
-    return docs.select(docs[id_col], docs[text_col]).mapInArrow(run, ", ".join(fields))
+    return docs.select(docs[id_col], docs[text_col]).mapInArrow(lambda batches: tidy(run(batches)), ", ".join(fields))

@@ -37,15 +37,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dupest.llm.shared import small, spread_join
+from dupest.llm.bpe import chunks
+from dupest.llm.shared import small, spread_join, tidy
 from dupest.sources.storage import kept
 
-#: Word hashes a worker keeps (bounds its memory, not its results).
-CACHED_WORDS = 500_000
+#: Bytes of text whose words are hashed at once (a longer text is handled alone).
+TEXT_BYTES = 1_000_000
 #: Shingles hashed at once.
 BLOCK = 8192
 #: Bits of a parity map.
@@ -58,37 +60,45 @@ SLOTS = 1 << 16
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
-class _Hashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        self[word] = h = xxhash.xxh64_intdigest(word)
-        return h
+def word_hashes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the words of all texts in one array, and where each text's words end; each distinct word is hashed once."""
+    words = pc.ascii_split_whitespace(pc.ascii_lower(texts))
+    coded = words.flatten().dictionary_encode()
+    names = coded.dictionary.cast(pa.binary()).to_pylist()
+    at = coded.indices.to_numpy(zero_copy_only=False)
+    real = np.fromiter(map(bool, names), bool, len(names))[at]  # beside outer white space there are empty words
+    hashes = np.fromiter(map(xxhash.xxh64_intdigest, names), np.uint64, len(names))
+    ends = np.cumsum(words.value_lengths().to_numpy(zero_copy_only=False))
+    return hashes[at[real]], np.r_[0, np.cumsum(real)][ends]
 
 
-_HASHES = _Hashes()
-
-
-def shingle_set(text: str | None, k: int) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of a text's k-word shingles."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    h = np.fromiter(map(_HASHES.__getitem__, words), np.uint64, len(words))
-    if len(_HASHES) > CACHED_WORDS:
-        _HASHES.clear()
-    k = min(k, len(h))
-    out = h[: len(h) - k + 1].copy()
+def mixed(words: np.ndarray, k: int) -> np.ndarray:
+    """Hashes of all runs of ``k`` words."""
+    n = len(words) - k + 1
+    out = words[:n].copy()
     for j in range(1, k):
         out *= _M1
         out ^= out >> np.uint64(29)
-        out += h[j : len(h) - k + 1 + j]
+        out += words[j : n + j]
     out *= _M2
     out ^= out >> np.uint64(32)
     out *= _M1
-    return np.unique(out)
+    return out
+
+
+def shingle_sets_of(texts: pa.Array, k: int) -> Iterator[np.ndarray]:
+    """Of each text, the sorted distinct 64-bit hashes of its k-word shingles."""
+    words, ends = word_hashes(texts)
+    runs = mixed(words, k) if len(words) >= k else words[:0]
+    begin = 0
+    for end in ends.tolist():
+        n = end - begin
+        yield np.unique(runs[begin : end - k + 1] if n >= k else mixed(words[begin:end], n) if n else words[:0])
+        begin = end
 
 
 def half_keys(shingles: np.ndarray, m: int, half: int) -> np.ndarray:
-    """``2 * m`` keys, each of ``half`` minhashes and of its own place."""
+    """``2 * m`` keys, each of ``half`` minhashes and of its own place; the last bit tells the collection."""
     n = 2 * m * half
     rng = np.random.default_rng(20_011)
     flip, times = rng.integers(0, 1 << 64, (2, n), np.uint64)
@@ -105,7 +115,7 @@ def half_keys(shingles: np.ndarray, m: int, half: int) -> np.ndarray:
         key ^= part
         key *= _M2
         key ^= key >> np.uint64(30)
-    return key
+    return key >> np.uint64(1) << np.uint64(1) | np.repeat(np.arange(2, dtype=np.uint64), m)
 
 
 def parity_map(shingles: np.ndarray) -> np.ndarray:
@@ -119,18 +129,17 @@ def sketches(docs: DataFrame, k: int, m: int, half: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a in range(0, batch.num_rows, 500):
+            for a, texts in chunks(batch.column(1), TEXT_BYTES):
                 sizes, classes, keys, bits = [], [], [], []
-                for x in batch.column(1).slice(a, 500):
-                    s = shingle_set(x.as_py(), k)
+                for s in shingle_sets_of(texts, k):
                     sizes.append(len(s))
                     classes.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
                     keys.append(half_keys(s, m, half).view(np.int64).tolist() if len(s) else None)
                     bits.append(parity_map(s).tolist())
-                cols = [batch.column(0).slice(a, 500), pa.array(sizes, pa.int64()), pa.array(classes, pa.binary()), *(pa.array(x, pa.list_(pa.int64())) for x in (keys, bits))]
+                cols = [batch.column(0).slice(a, len(texts)), pa.array(sizes, pa.int64()), pa.array(classes, pa.binary()), *(pa.array(x, pa.list_(pa.int64())) for x in (keys, bits))]
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n_shingles", "class", "halves", "bits"])
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, class binary, halves array<long>, bits array<long>")
+    return docs.mapInArrow(lambda batches: tidy(run(batches)), "doc_id long, n_shingles long, class binary, halves array<long>, bits array<long>")
 
 
 def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
@@ -138,21 +147,21 @@ def shingle_sets(docs: DataFrame, k: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a in range(0, batch.num_rows, 500):
-                sets = [shingle_set(x.as_py(), k).view(np.int64) for x in batch.column(1).slice(a, 500)]
+            for a, texts in chunks(batch.column(1), TEXT_BYTES):
+                sets = [s.view(np.int64) for s in shingle_sets_of(texts, k)]
                 ends = np.r_[0, np.cumsum([len(s) for s in sets])].astype(np.int32)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, 500), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets)))], ["id", "shingles"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, len(texts)), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets)))], ["id", "shingles"])
 
-    return docs.mapInArrow(run, "id long, shingles array<long>")
+    return docs.mapInArrow(lambda batches: tidy(run(batches)), "id long, shingles array<long>")
 
 
-def buckets(reps: DataFrame, m: int) -> DataFrame:
-    """table key, id, n of table keys that two or more ids have."""
-    halves = reps.select("id", "n", F.posexplode("halves").alias("i", "h"))
+def buckets(reps: DataFrame) -> DataFrame:
+    """key, id of all tables: the pairs of an id's half keys of either collection, as far as another id has the half key too."""
+    halves = reps.select("id", F.explode("halves").alias("h"))
     shared = halves.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h")
-    own = halves.join(shared, "h").groupBy("id", "n").agg(F.collect_list(F.when(F.col("i") < m, F.col("h"))).alias("a"), F.collect_list(F.when(F.col("i") >= m, F.col("h"))).alias("b"))
-    rows = own.select("id", "n", "b", F.explode("a").alias("a")).select("id", "n", "a", F.explode("b").alias("b")).select(F.xxhash64("a", "b").alias("key"), "id", "n")
-    return rows
+    own = halves.join(shared, "h").groupBy("id").agg(F.collect_list("h").alias("h"))
+    one, two = F.filter("h", lambda x: x.bitwiseAND(F.lit(1)) == 0), F.filter("h", lambda x: x.bitwiseAND(F.lit(1)) == 1)
+    return own.select("id", two.alias("b"), F.explode(one).alias("a")).select("id", "a", F.explode("b").alias("b")).select(F.xxhash64("a", "b").alias("key"), "id")
 
 
 def sets_of(ids: DataFrame, docs: DataFrame, k: int) -> DataFrame:
@@ -231,14 +240,16 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, m: int = 14,
     sketch = kept(sketches(docs, k, m, half), "sketches")
     known = sketch.where("class is not null and doc_id is not null")
     reps = kept(known.groupBy("class").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("halves").alias("halves"), F.first("bits").alias("bits")), "classes")
-    bucket = kept(buckets(reps, m), "buckets")
-    may = F.col("p") * 100 >= F.col("q") * percent
+    sizes = reps.select("id", "n")
+    bucket = kept(buckets(reps), "buckets")
 
     def stars(rows: DataFrame, pick) -> DataFrame:
-        lead = kept(rows.groupBy("key").agg(pick(F.struct("id", "n")).alias("lead"), F.count("*").alias("c")).where("c > 1"), "leads")
-        pairs = spread_join(rows, lead.select("key", "lead"), "key", "id", lead).where("id <> lead.id")
-        pairs = pairs.select(F.least("id", "lead.id").alias("u"), F.greatest("id", "lead.id").alias("v"), F.least("n", "lead.n").alias("p"), F.greatest("n", "lead.n").alias("q"))
-        return pairs.where(may).select("u", "v").distinct()
+        """Pairs of each bucket's lead with its other ids, as far as sizes allow a link."""
+        lead = kept(rows.groupBy("key").agg(pick("id").alias("lead"), F.count("*").alias("c")).where("c > 1"), "leads")
+        sized = lead.select("key", "lead").join(sizes.select(F.col("id").alias("lead"), F.col("n").alias("m")), "lead")
+        pairs = spread_join(rows.select("key", "id"), sized, "key", "id", lead).where("id <> lead").select("id", "lead", "m").distinct().join(sizes, "id")
+        pairs = pairs.where(F.least("n", "m") * 100 >= F.greatest("n", "m") * percent)
+        return pairs.select(F.least("id", "lead").alias("u"), F.greatest("id", "lead").alias("v")).distinct()
 
     def several(rows: DataFrame, comp: DataFrame) -> DataFrame:
         """Bucket rows with their component, of buckets that hold several components; ``c``: ids of the bucket."""
@@ -257,13 +268,13 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, m: int = 14,
             edges = kept(edges.unionAll(confirmed(second, sets, percent)), "links")
             tried = tried.unionAll(second)
             comp = kept(components(edges), "components")
-            rest = several(rest.select("key", "id", "n"), comp)
-        light = rest.where(F.col("members") <= HEAVY_BUCKET).join(reps.select("id", "bits"), "id")
+            rest = several(rest.select("key", "id"), comp)
+        light = rest.where(F.col("members") <= HEAVY_BUCKET).join(reps.select("id", "n", "bits"), "id")
         a, b = light.alias("a"), light.alias("b")
         third = linkable(a.join(b, (F.col("a.key") == F.col("b.key")) & across(percent)))
         heavy = rest.where(F.col("members") > HEAVY_BUCKET)
         if not heavy.isEmpty():
-            third = third.unionAll(by_rarest(heavy.select("id", "n", "component").distinct().join(reps.select("id", "bits"), "id"), sets, percent)).distinct()
+            third = third.unionAll(by_rarest(heavy.select("id", "component").distinct().join(reps.select("id", "n", "bits"), "id"), sets, percent)).distinct()
         third = kept(third.join(tried, ["u", "v"], "left_anti"), "pairs")
         if not third.isEmpty():
             comp = kept(components(edges.unionAll(confirmed(third, sets, percent))), "components")

@@ -2,6 +2,12 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import sys
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -43,6 +49,15 @@ def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, counts: Data
     return dealt.join(copied, [key, part]).drop(part)
 
 
+def tidy(batches: Iterator) -> Iterator:
+    """Batches of a Python task; at its end, freed memory goes back to the machine, since workers live on beside later stages."""
+    yield from batches
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        with contextlib.suppress(OSError, AttributeError):  # another C library has no such call
+            ctypes.CDLL(None).malloc_trim(0)
+
+
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
@@ -65,7 +80,7 @@ SPACE = r"[\x20\x09-\x0D]"
 
 def words(text: Column) -> Column:
     """Runs of anything but ASCII white space; null and empty texts have none."""
-    return F.filter(F.split(F.coalesce(text, F.lit("")), f"{SPACE}+"), lambda w: w != "")
+    return F.array_remove(F.split(F.coalesce(text, F.lit("")), f"{SPACE}+"), "")
 
 
 def let(value: Column, body) -> Column:

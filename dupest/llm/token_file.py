@@ -34,6 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dupest.llm.bpe import WordTable, chunks
+from dupest.llm.shared import tidy
 from dupest.sources.storage import kept, scratch
 
 #: Text characters a shard aims at.
@@ -44,8 +45,8 @@ MANIFEST = "shard int, n_docs long, n_nameless long, n_ids long, width int, ids_
 
 
 @lru_cache(2)
-def library_table(path: str) -> WordTable:
-    """Words are encoded by the tokenizers library, each distinct one once while the table keeps it."""
+def library(path: str):
+    """The tokenizers library's encoder of a file."""
     import os
 
     os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -54,6 +55,12 @@ def library_table(path: str) -> WordTable:
     tok = Tokenizer.from_file(path)
     tok.no_truncation()
     tok.no_padding()
+    return tok
+
+
+def library_table(path: str) -> WordTable:
+    """Words are encoded by the tokenizers library, each distinct one once while the table keeps it."""
+    tok = library(path)
 
     def encode(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         flat, sizes = array("I"), []
@@ -121,7 +128,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str, end_id: int
         kinds = [pa.int32(), *[pa.int64()] * 3, pa.int32(), *[pa.string()] * 3]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [f.split()[0] for f in MANIFEST.split(", ")])
 
-    written = kept(rows.repartitionByRange(shards, order).sortWithinPartitions(order).mapInArrow(run, MANIFEST), "manifest")
+    written = kept(rows.repartitionByRange(shards, order).sortWithinPartitions(order).mapInArrow(lambda batches: tidy(run(batches)), MANIFEST), "manifest")
     # one row a shard: as many as tasks, which the driver keeps track of anyway
     base, found = 0, []
     for row in sorted(written.collect(), key=lambda r: r["shard"]):
