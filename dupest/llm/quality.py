@@ -39,16 +39,21 @@ def count_of(text: Column, chars: str) -> Column:
 
 
 def failed_rule(line: Column) -> Column:
-    """Name of the first rule that a line fails; null if it passes."""
-    n_words = F.size(words(line))
+    """Name of the first rule that a line (with a word) fails; null if it passes."""
     capitals, letters = F.length(F.regexp_replace(line, r"[^\p{Lu}]", "")), F.length(F.regexp_replace(line, r"[^\p{L}]", ""))
-    return (
-        F.when(line.rlike(r"(?:[|»›·•][^|»›·•]*){3}"), "navigation")
-        .when(3 * count_of(line, SYMBOLS) > n_words, "symbols")
-        .when((n_words >= 5) & (2 * capitals > letters), "shouting")
-        .when(line.rlike(rf"(?i)^{SPACE}*(?:©|{'|'.join(BOILERPLATE)})"), "boilerplate")
-        .when((n_words < 20) & ~line.rlike(r"[.!?:;,…。！？)\"'”’»]"), "punctuation")
-    )
+    # where capitals are more than half of the letters, two are neighbours or the last letter is one
+    may_shout = line.rlike(r"\p{Lu}\P{L}*(?:\p{Lu}|$)")
+
+    def of(n_words: Column) -> Column:
+        return (
+            F.when(line.rlike(r"(?:[|»›·•][^|»›·•]*){3}"), "navigation")
+            .when(line.rlike(f"[{SYMBOLS}]") & (3 * count_of(line, SYMBOLS) > n_words), "symbols")
+            .when((n_words >= 5) & may_shout & (2 * capitals > letters), "shouting")
+            .when(line.rlike(rf"(?i)^{SPACE}*(?:©|{'|'.join(BOILERPLATE)})"), "boilerplate")
+            .when((n_words < 20) & ~line.rlike(r"[.!?:;,…。！？)\"'”’»]"), "punctuation")
+        )
+
+    return let(F.regexp_count(line, F.lit(f"[^{SPACE[1:]}+")), of)
 
 
 def covered_words(window_hashes: Column) -> Column:
