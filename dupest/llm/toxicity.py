@@ -29,9 +29,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from dupest.llm.bpe import chunks
+from dupest.llm.shared import KnownWords, tidy
+
 #: Documents labelled 1, and documents labelled 0, that training reads at most.
 SAMPLE = (1500, 3000)
 #: Characters of either, at most.
@@ -41,8 +45,10 @@ GRAMS = (3, 4, 5, 6)
 DIM, STEPS, RATE, DECAY, SCALE = 8, 150, 0.05, 0.1, 50.0
 #: Buckets met fewer times than once for so many documents of the rarer label in the sample learn nothing.
 SEEN_PER = 30
-WORDS_AT_ONCE = 50_000
+WORDS_AT_ONCE = 10_000
 THRESHOLD = 0.3
+#: Bytes of text scored at once (a longer text is scored alone).
+TEXT_BYTES = 1_000_000
 #: Words a worker keeps scores of (bounds its memory, not its results).
 CACHED_WORDS = 500_000
 
@@ -82,10 +88,14 @@ class Model:
     bucket: np.ndarray
     bias: float
 
-    def word_scores(self, words: list[str]) -> np.ndarray:
-        owner, bucket = gram_buckets(words)
-        n = np.bincount(owner, minlength=len(words))
-        return np.bincount(owner, self.bucket[bucket], len(words)) / np.maximum(n, 1)
+    def word_scores(self, words: list[str], at_once: int = 5000) -> np.ndarray:
+        """Mean scores of words' buckets, some words at a time, since their n-grams are many."""
+        out = np.zeros(len(words))
+        for a in range(0, len(words), at_once):
+            owner, bucket = gram_buckets(words[a : a + at_once])
+            n = np.bincount(owner)
+            out[a : a + at_once] = np.bincount(owner, self.bucket[bucket], len(n)) / n
+        return out
 
 
 def least_seen(labels: np.ndarray) -> int:
@@ -101,18 +111,18 @@ def train(texts: list[str], labels: np.ndarray, prior: float, seed: int = 5, ste
     if not 0 < share < 1:
         return Model(np.zeros(BUCKETS, np.float32), float(np.log(prior / (1 - prior))))
     number: dict[str, int] = {}
-    doc, word = [], []
+    # documents x words: shares; words x buckets: means; both as coordinates, a document at a time
+    doc, word, times, part = [], [], [], []
     for i, text in enumerate(texts):
-        w = np.fromiter((number.setdefault(x, len(number)) for x in words_of(text)), np.int64)
-        doc.append(np.full(len(w), i))
-        word.append(w)
-    doc, word = np.concatenate(doc), np.concatenate(word)
-    # documents x words: shares; words x buckets: means; both as coordinates
-    pair, times = np.unique(doc * len(number) + word, return_counts=True)
-    doc, word = pair // len(number), pair % len(number)
-    part = times / np.maximum(np.bincount(doc, times, len(texts)), 1)[doc]
+        w, n = np.unique(np.fromiter((number.setdefault(x, len(number)) for x in words_of(text)), np.int64), return_counts=True)
+        doc.append(np.full(len(w), i, np.int32))
+        word.append(w.astype(np.int32))
+        times.append(n.astype(np.int32))
+        part.append(n / max(1, n.sum()))
+    doc, word, times, part = (np.concatenate(x) for x in (doc, word, times, part))
     names = list(number)
     often = np.bincount(word, times, len(names))
+    del times
     # n-grams are made twice, some words at a time, so that only those in use are ever held
     seen, parts = np.zeros(BUCKETS), []
     for a in range(0, len(names), WORDS_AT_ONCE):
@@ -197,23 +207,22 @@ class Scorer:
     """Scores texts by a model; words' scores are kept in a bounded table."""
 
     def __init__(self, model: Model) -> None:
-        self.model, self.table, self.scores = model, {}, np.zeros(0)
+        self.model, self.known, self.scores = model, KnownWords(CACHED_WORDS), np.zeros(0)
 
     def __call__(self, texts: pa.Array) -> np.ndarray:
-        rows, new = [], []
-        for x in texts:
-            words = words_of(x.as_py())
-            for w in set(words):
-                if w not in self.table:
-                    self.table[w] = len(self.table)
-                    new.append(w)
-            rows.append(np.fromiter(map(self.table.__getitem__, words), np.int64, len(words)))
-        if new:
-            self.scores = np.concatenate([self.scores, self.model.word_scores(new)])
-        logits = np.array([self.model.bias + (self.scores[r].mean() if len(r) else 0.0) for r in rows])
-        if len(self.table) > CACHED_WORDS:
-            self.table, self.scores = {}, np.zeros(0)
-        return 1 / (1 + np.exp(-np.clip(logits, -500, 500)))
+        """Scores of texts.  Arrow cuts the words and numbers them, so that only distinct ones are looked up."""
+        words = pc.utf8_split_whitespace(pc.fill_null(texts, ""))
+        coded = words.flatten().dictionary_encode()
+        rows, new = self.known.rows(coded.dictionary)
+        if len(new):
+            self.scores = np.r_[self.scores, self.model.word_scores([w.lower() for w in new.to_pylist()])]
+        at = coded.indices.to_numpy(zero_copy_only=False)
+        real = pc.greater(pc.binary_length(coded.dictionary), 0).to_numpy(zero_copy_only=False)  # beside outer white space there are empty words
+        text = np.repeat(np.arange(len(texts)), words.value_lengths().to_numpy(zero_copy_only=False))
+        sums, n = (np.bincount(text, x[at], len(texts)) for x in (np.where(real, self.scores[rows], 0.0), real))
+        if len(self.known) > CACHED_WORDS:
+            self.scores = self.scores[self.known.trim()]
+        return 1 / (1 + np.exp(-np.clip(self.model.bias + sums / np.maximum(n, 1), -500, 500)))
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -223,12 +232,11 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(shared.value)
         for batch in batches:
-            for a in range(0, batch.num_rows, 500):
-                part = batch.slice(a, 500)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(scorer(part.column(1)))], ["doc_id", "score"])
+            for a, texts in chunks(batch.column(1), TEXT_BYTES):
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, len(texts)), pa.array(scorer(texts))], ["doc_id", "score"])
 
     kind = dict(docs.dtypes)[id_col]
-    return docs.select(docs[id_col], docs[text_col]).mapInArrow(run, f"doc_id {kind}, score double")
+    return docs.select(docs[id_col], docs[text_col]).mapInArrow(lambda batches: tidy(run(batches)), f"doc_id {kind}, score double")
 
 
 def judge(docs: DataFrame, labels: DataFrame, **columns) -> DataFrame:
@@ -246,8 +254,7 @@ def without_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(shared.value)
         for batch in batches:
-            for a in range(0, batch.num_rows, 500):
-                part = batch.slice(a, 500)
-                yield part.filter(pa.array(scorer(part.column(place)) < THRESHOLD))
+            for a, texts in chunks(batch.column(place), TEXT_BYTES):
+                yield batch.slice(a, len(texts)).filter(pa.array(scorer(texts) < THRESHOLD))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lambda batches: tidy(run(batches)), docs.schema)
