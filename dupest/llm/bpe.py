@@ -37,11 +37,13 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-from dupest.llm.shared import tidy
+from dupest.llm.shared import KnownWords, tidy
 
 #: Words, and ids of words, that a task keeps between batches (bounds its memory, not its results).
-CACHED_WORDS = 250_000
-CACHED_IDS = 2_000_000
+CACHED_WORDS = 500_000
+CACHED_IDS = 4_000_000
+#: Words encoded at once (bounds memory).
+WORDS_AT_ONCE = 20_000
 #: Bytes of text handled at once (a longer text is handled alone).
 CHUNK_BYTES = 2_000_000
 
@@ -93,32 +95,19 @@ def plainer(texts: pa.Array) -> pa.Array:
     are lowered, or a combining character, which may join a small letter alone, keep their capitals.
     """
     texts = pc.if_else(pc.match_substring_regex(texts, r"<\||\p{M}"), texts, pc.ascii_lower(texts))
-    return pc.replace_substring_regex(texts, r"([^\P{L}\x{130}]|\p{N})([.,;:!?]+)(\s|$)", r"\1 \2\3")
+    return pc.replace_substring_regex(texts, r"([^\P{L}\x{130}]|\p{N})([.,;:!?%&*#$)]+)(\s|$)", r"\1 \2\3")
 
 
-class WordTable(dict):
-    """Word -> row number; an unknown word gets the next row and waits to be encoded.
+class WordTable:
+    """Ids of words: an unknown word is encoded, then found while the table keeps it.
 
     ``encode`` takes words and returns their ids in one array and where each word begins.
     """
 
-    def __init__(self, encode) -> None:
-        super().__init__()
-        self.encode, self.wait = encode, []
+    def __init__(self, encode, most_words: int | None = None, most_ids: int | None = None) -> None:
+        self.encode, self.most_ids = encode, most_ids or CACHED_IDS
+        self.known = KnownWords(most_words or CACHED_WORDS)
         self.flat, self.ends = np.zeros(0, np.uint32), np.zeros(1, np.int64)
-        self.uses = np.zeros(0, np.int64)
-
-    def __missing__(self, word: str) -> int:
-        self[word] = row = len(self)
-        self.wait.append(word)
-        return row
-
-    def settle(self) -> None:
-        if self.wait:
-            flat, ends = self.encode(self.wait)
-            self.flat = np.concatenate([self.flat, flat])
-            self.ends = np.concatenate([self.ends, self.ends[-1] + ends[1:]])
-            self.wait = []
 
     def gather(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of the words in these rows, one after the other, and where each begins."""
@@ -130,28 +119,17 @@ class WordTable(dict):
         """Ids of texts (none null), and where each text begins."""
         words = pc.ascii_split_whitespace(plainer(texts))
         coded = words.flatten().dictionary_encode()
-        names = coded.dictionary.to_pylist()
-        rows = np.fromiter(map(self.__getitem__, names), np.int64, len(names))
-        self.settle()
-        every = rows[coded.indices.to_numpy(zero_copy_only=False)]
-        ids, ends = self.gather(every)
-        self.uses = np.r_[self.uses, np.zeros(len(self) - len(self.uses), np.int64)] + np.bincount(every, minlength=len(self))
-        if len(self) > CACHED_WORDS or len(self.flat) > CACHED_IDS:
-            self.trim()
+        rows, new = self.known.rows(coded.dictionary)
+        for a in range(0, len(new), WORDS_AT_ONCE):
+            flat, ends = self.encode(new.slice(a, WORDS_AT_ONCE).to_pylist())
+            self.flat = np.concatenate([self.flat, flat])
+            self.ends = np.concatenate([self.ends, self.ends[-1] + ends[1:]])
+        ids, ends = self.gather(rows[coded.indices.to_numpy(zero_copy_only=False)])
+        if len(self.known) > self.known.most or len(self.flat) > self.most_ids:
+            kept = self.known.trim(np.diff(self.ends), self.most_ids)
+            self.flat, self.ends = self.gather(kept)
         return ids, ends[np.r_[0, np.cumsum(words.value_lengths().to_numpy(zero_copy_only=False))].astype(np.int64)]
 
-    def trim(self) -> None:
-        """Keep the words in most use, half of what may be kept at most."""
-        count = np.diff(self.ends)
-        order = np.argsort(-self.uses, kind="stable")
-        order = order[(np.arange(len(order)) < CACHED_WORDS // 2) & (np.cumsum(count[order]) <= CACHED_IDS // 2) & (self.uses[order] > 1)]
-        order.sort()
-        flat, ends = self.gather(order)
-        names = list(self)
-        self.clear()
-        self.update((names[row], i) for i, row in enumerate(order.tolist()))
-        self.flat, self.ends, self.uses = flat, ends, self.uses[order] // 2
-
 
 class WordBpe:
     """Encoder and decoder of one vocabulary file."""

@@ -7,7 +7,9 @@ import ctypes
 import sys
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,6 +51,41 @@ def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, counts: Data
     return dealt.join(copied, [key, part]).drop(part)
 
 
+class KnownWords:
+    """Row numbers of words, for tables beside it that hold something of each word.
+
+    Words are one Arrow array (a few bytes each), looked up by Arrow; those in most use are kept
+    the longest.
+    """
+
+    def __init__(self, most: int) -> None:
+        self.most, self.words, self.uses = most, pa.array([], pa.string()), np.zeros(0, np.int64)
+
+    def __len__(self) -> int:
+        return len(self.words)
+
+    def rows(self, names: pa.Array) -> tuple[np.ndarray, pa.Array]:
+        """Row of each of the distinct ``names``, and those that are new: their rows follow the known ones in order."""
+        names = names.cast(pa.string())
+        rows = pc.fill_null(pc.index_in(names, value_set=self.words), -1).to_numpy(zero_copy_only=False).astype(np.int64)
+        unknown = rows < 0
+        new = names.filter(pa.array(unknown))
+        rows[unknown] = np.arange(len(self), len(self) + len(new))
+        if len(new):
+            self.words = pa.concat_arrays([self.words, new])
+            self.uses = np.r_[self.uses, np.zeros(len(new), np.int64)]
+        self.uses[rows] += 1
+        return rows, new
+
+    def trim(self, sizes: np.ndarray | None = None, most_size: int = 0) -> np.ndarray:
+        """Keep words met in several batches, those in most use first: half of the bound at most, and half of ``most_size`` in the sum of ``sizes``; returns their former rows."""
+        order = np.argsort(-self.uses, kind="stable")
+        fits = True if sizes is None else np.cumsum(sizes[order]) <= most_size // 2
+        order = np.sort(order[(np.arange(len(order)) < self.most // 2) & (self.uses[order] > 1) & fits])
+        self.words, self.uses = self.words.take(pa.array(order)), self.uses[order] // 2
+        return order
+
+
 def tidy(batches: Iterator) -> Iterator:
     """Batches of a Python task; at its end, freed memory goes back to the machine, since workers live on beside later stages."""
     yield from batches

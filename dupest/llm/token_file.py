@@ -23,7 +23,6 @@ from __future__ import annotations
 
 import uuid
 import zlib
-from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -39,14 +38,16 @@ from dupest.sources.storage import kept, scratch
 
 #: Text characters a shard aims at.
 SHARD_CHARS = 16_000_000
-#: Words given to the library at once: what it returns for each is large.
-WORDS_AT_ONCE = 4096
+#: Words and ids that a worker's table keeps, across its tasks since the library is slow, and bytes of text handled at once.
+KEPT_WORDS, KEPT_IDS, TEXT_BYTES = 600_000, 4_000_000, 4_000_000
+#: Words given to the library at once.
+WORDS_AT_ONCE = 256
 MANIFEST = "shard int, n_docs long, n_nameless long, n_ids long, width int, ids_file string, offsets_file string, docs_file string"
 
 
 @lru_cache(2)
-def library(path: str):
-    """The tokenizers library's encoder of a file."""
+def library_table(path: str) -> WordTable:
+    """Words are encoded by the tokenizers library, each distinct one once while a worker's table keeps it."""
     import os
 
     os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -55,23 +56,27 @@ def library(path: str):
     tok = Tokenizer.from_file(path)
     tok.no_truncation()
     tok.no_padding()
-    return tok
-
 
-def library_table(path: str) -> WordTable:
-    """Words are encoded by the tokenizers library, each distinct one once while the table keeps it."""
-    tok = library(path)
+    # a special token cuts a text wherever it stands, so many words go into one text with one between each two
+    marks = [(i, t.content) for i, t in tok.get_added_tokens_decoder().items() if t.special and not (t.normalized or t.lstrip or t.rstrip or t.single_word)]
+    mark_id, mark = marks[0] if marks else (0, "")
 
     def encode(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        flat, sizes = array("I"), []
+        flat, sizes = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
         for a in range(0, len(words), WORDS_AT_ONCE):
-            for e in tok.encode_batch_fast(words[a : a + WORDS_AT_ONCE], add_special_tokens=False):
-                ids = e.ids
-                flat.extend(ids)
-                sizes.append(len(ids))
-        return np.frombuffer(flat, np.uint32), np.r_[0, np.cumsum(sizes)].astype(np.int64)
-
-    table = WordTable(encode)
+            some = words[a : a + WORDS_AT_ONCE]
+            if mark and not any(mark[0] in w for w in some):
+                ids = np.array(tok.encode_batch_fast([mark.join(some)], add_special_tokens=False)[0].ids, np.uint32)
+                cuts = np.flatnonzero(ids == mark_id)
+                sizes.append(np.diff(np.r_[-1, cuts, len(ids)]) - 1)
+                flat.append(np.delete(ids, cuts))
+            else:
+                each = [np.array(e.ids, np.uint32) for e in tok.encode_batch_fast(some, add_special_tokens=False)]
+                sizes.append(np.array([len(x) for x in each], np.int64))
+                flat += each
+        return np.concatenate(flat), np.r_[0, np.cumsum(np.concatenate(sizes))].astype(np.int64)
+
+    table = WordTable(encode, KEPT_WORDS, KEPT_IDS)
     table.width = 2 if tok.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
     return table
 
@@ -105,7 +110,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str, end_id: int
         out = None
         for batch in batches:
             nameless += batch.column(0).null_count
-            for first, texts in chunks(batch.column(1)):
+            for first, texts in chunks(batch.column(1), TEXT_BYTES):
                 if out is None:
                     table = library_table(tokenizer)
                     store, root = _open(folder)
