@@ -11,6 +11,7 @@ import time
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from conftest import same
 from pyspark.sql import functions as F
@@ -63,6 +64,17 @@ def test_line_rules(spark, line, rule):
     assert spark.range(1).select(quality.failed_rule(F.lit(line)).alias("r")).first().r == rule
 
 
+def test_shouting_is_told_by_counts_alone(spark):
+    """The quick test before the counts drops no line that they would reject."""
+    rng = random.Random(9)
+    texts = ["".join(rng.choice("ABÉabé中1 .  ") for _ in range(rng.randrange(8, 40))) + rng.choice(["", ".", "A", "b!"]) for _ in range(3000)] + ["A b C d E", "a B c D e F", "Ab Cd Ef Gh I!"]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "i long, t string").where(F.col("t").rlike("[^ ]"))
+    for r in df.select("i", "t", quality.failed_rule(F.col("t")).alias("rule")).collect():
+        letters = [c for c in r.t if c.isalpha()]
+        shouts = len(r.t.split()) >= 5 and 2 * sum(c.isupper() for c in letters) > len(letters)
+        assert (r.rule == "shouting") == shouts, r.t
+
+
 def test_repeated_windows(spark):
     rng = random.Random(4)
     texts = [" ".join(rng.choice("abcd") for _ in range(rng.randrange(0, 40))) for _ in range(200)]
@@ -83,7 +95,7 @@ def library():
 
 def test_bpe_as_the_library(library):
     own, rng = bpe.WordBpe(queries.word_bpe_path()), random.Random(1)
-    pool = list("aAbB'sStTrRevVmMlLdD  \t\n\x0b\x1c\x1d\x85\xa0 ​0123½²ⅧéÉΣσςİıßẞ中文😀‍️̱Hﬁ_-–!?.,<|>Ωµ가ǅ") + ["<|startoftext|>", "<|endoftext|>", "<|", "aaaaaaaaaaaa"]
+    pool = list("aAbB'sStTrRevVmMlLdD  \t\n\x0b\x1c\x1d\x85\xa0 ​0123½²ⅧéÉΣσςİıßẞ中文😀‍️̱Hﬁ_-–!?.,<|>%&*#$):;Ωµ가ǅ") + ["<|startoftext|>", "<|endoftext|>", "<|", "aaaaaaaaaaaa"]
     texts = ["".join(rng.choice(pool) for _ in range(rng.randrange(30))) for _ in range(3000)] + ["".join(rng.choice("abcdefgh") for _ in range(20_000)), "a" * 30_000]
     ids, ends = own.encode(texts)
     for text, a, b in zip(texts, ends, ends[1:], strict=False):
@@ -96,11 +108,12 @@ def test_bpe_as_the_library(library):
 
 def test_word_table_forgets_without_changing_results(monkeypatch):
     monkeypatch.setattr(bpe, "CACHED_WORDS", 5)
-    own, other = bpe.WordBpe(queries.word_bpe_path()), bpe.WordBpe(queries.word_bpe_path())
+    other = bpe.WordBpe(queries.word_bpe_path())
+    table = bpe.WordTable(other.encode_words)
     for k in range(20):
         texts = [f"the word{j} again number {j * k}" for j in range(k)]
-        ids, _ = own.encode(texts)
-        assert ids.tolist() == [i for t in texts for i in other.merge(other.pieces(t))[0].tolist()]
+        ids, _ = table.ids_of(pa.array(texts, pa.string()))
+        assert len(table.known) <= 5 and ids.tolist() == [i for t in texts for i in other.merge(other.pieces(t))[0].tolist()]
 
 
 def test_bpe_edges(odd, none, clashing):
@@ -110,6 +123,15 @@ def test_bpe_edges(odd, none, clashing):
     assert bpe.encode_documents(none, queries.word_bpe_path()).count() == 0
 
 
+def test_words_encoded_together_are_as_alone(library):
+    rng = random.Random(2)
+    pool = list("aAbs'9²é中.,!%<|>-") + ["<|endoftext|>", "<|startoftext|>", "Σ"]
+    texts = [" ".join("".join(rng.choice(pool[: rng.choice([9, 21])]) for _ in range(rng.randrange(1, 9))) for _ in range(rng.randrange(200))) for _ in range(60)]
+    ids, ends = token_file.library_table(queries.word_bpe_path()).ids_of(pa.array(texts))
+    for text, a, b in zip(texts, ends, ends[1:], strict=False):
+        assert ids[a:b].tolist() == library.encode(text, add_special_tokens=False).ids
+
+
 def test_token_files(odd, none, clashing, library):
     """All rows of an odd table, null ids last, extra columns not read."""
     texts = {r.doc_id: r.text or "" for r in odd.collect()}
@@ -308,6 +330,25 @@ def test_line_dedup(spark, odd, none, clashing):
     assert mine.count() == 9 and set(clashing.columns) <= set(mine.columns)
 
 
+@pytest.mark.parametrize("most", [0, 10**6])
+def test_lists_go_by_shuffle_and_by_broadcast(spark, monkeypatch, most):
+    monkeypatch.setattr(line_dedup, "SMALL_LINES", most)
+    rows = [(i, f"Menu {i % 2}\nown line {i}", "en", ["a", "b", None][i % 3], 0) for i in range(90)] + [(200 + i, None, "en", "a", 0) for i in range(2)] + [(300, "", None, None, 0)]
+    df = spark.createDataFrame(rows, DOCS)
+    cleaned = line_dedup.drop_boilerplate(df)
+    got = {r.doc_id: r for r in cleaned.collect()}
+    assert len(got) == len(rows) and all(got[i].text == f"own line {i}" and got[i].n_dropped == 1 for i in range(90))
+    assert got[200].text is None and got[300].text == "" and got[300].source is None
+
+
+def test_a_page_of_many_boilerplate_lines(spark):
+    """A line is looked up in one cell, however long its host's list is."""
+    many = [f"menu {k}" for k in range(6000)]
+    rows = [(i, "\n".join([*many, f"own {i}"]), "en", "a", 0) for i in range(12)]
+    got = line_dedup.drop_boilerplate(spark.createDataFrame(rows, DOCS)).collect()
+    assert all(r.text == f"own {r.doc_id}" and r.n_dropped == 6000 for r in got)
+
+
 def test_rare_boilerplate_of_a_hot_source_goes(spark):
     licence, shared = "Licensed under CC BY-NC 4.0.", "A long line that many pages share, " * 20
     lines = lambda i: [f"own {i}", *[licence] * (i < 12), *[shared] * (20 <= i < 28), *["on five"] * (40 <= i < 45)]
@@ -381,6 +422,16 @@ def test_toxicity_scores_as_word_for_word(spark):
     assert all(got[i] == pytest.approx(naive(t), abs=1e-9) for i, t in enumerate(texts)) and max(got.values()) > 0.5 > min(got.values())
 
 
+def test_forgotten_words_score_the_same(monkeypatch):
+    monkeypatch.setattr(toxicity, "CACHED_WORDS", 30)
+    rng = random.Random(3)
+    model = toxicity.Model(np.random.default_rng(1).normal(size=toxicity.BUCKETS).astype(np.float32), 0.1)
+    scorer = toxicity.Scorer(model)
+    for _ in range(40):
+        texts = [" ".join(f"w{min(rng.randrange(100), rng.randrange(100))}" for _ in range(rng.randrange(12))) for _ in range(5)]
+        assert np.allclose(scorer(pa.array(texts)), toxicity.Scorer(model)(pa.array(texts))) and len(scorer.known) <= 30
+
+
 def test_the_loss_falls_in_training():
     rng = random.Random(6)
     texts = [" ".join([rng.choice(["ander", "onest", "there"]) for _ in range(8)] + ["vilgro"] * (i % 3 == 0)) for i in range(60)]
@@ -608,6 +659,23 @@ def test_parity_maps_never_drop_a_link():
 
 
 # ---------------------------------------------------------------- pipeline
+@pytest.mark.parametrize("limit", [0, 10**6])
+def test_stages_on_odd_tables(spark, odd, none, clashing, tmp_path, monkeypatch, limit):
+    """Every stage but the last keeps the columns, and the rows that nothing is wrong with: nulls, empty texts, repeated rows."""
+    import corpus_pipeline as c
+
+    monkeypatch.setattr(shared, "SMALL_IDS", limit)
+    spark.createDataFrame([(1, 1, 0), (2, None, None), (None, 1, 1), (4, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame([(1, "alpha beta gamma delta epsilon zeta eta theta"), (None, None)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    left = {"toxicity": 9, "line dedup": 9, "near duplicates": 8, "decontamination": 9}  # the copy of the long text goes
+    for name, stage in c.STAGES[:-1]:
+        for docs in (odd, clashing):
+            out = stage(spark, docs, str(tmp_path))
+            assert out.columns == docs.columns and out.count() == left[name], name
+        assert stage(spark, none, str(tmp_path)).count() == 0
+    assert c.STAGES[-1][1](spark, clashing, str(tmp_path)).count() == 9 and c.STAGES[-1][1](spark, none, str(tmp_path)).count() == 0
+
+
 def test_pipeline(spark, sf, library):
     import corpus_pipeline as c
 
