@@ -13,6 +13,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from dupest.operators.adaptive import ResiduePath
 from dupest.operators.content_sample import Filter, content_filter
 from dupest.operators.maintenance import SampleStore
+from dupest.sources.storage import scratch
 
 
 def maintain_stream(log: DataFrame, store: SampleStore, checkpoint: str, volume=None, every: str | None = None):
@@ -88,7 +89,18 @@ def windowed(stream: DataFrame, flt: Filter, width: str = "1 day", late: str = "
 
 
 def drained(stream: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
-    """Run a stream over what is there into an in-memory table (for small results)."""
+    """Run a stream over what is there into a table in the shared folder, whatever the result's size.
+
+    Each micro-batch has a folder of its own there, which a replay writes over.  Read are all of
+    them, or with ``complete`` the last.
+    """
     spark: SparkSession = stream.sparkSession
-    stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+    path, done = scratch(spark, "drained"), []
+
+    def each(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number}")
+        done.append(f"{path}/{number}")
+
+    stream.writeStream.foreachBatch(each).queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    found = done[-1:] if mode == "complete" else sorted(set(done))
+    return spark.read.schema(stream.schema).parquet(*found) if found else spark.createDataFrame([], stream.schema)

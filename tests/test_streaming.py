@@ -6,6 +6,8 @@ from dupest.operators.adaptive import ResiduePath
 from dupest.operators.content_sample import content_filter
 from dupest.operators.maintenance import SampleStore
 from dupest.plans import workloads as W
+from dupest.plans.queries import QUERIES
+from dupest.sources import storage
 from dupest.sources.storage import scratch
 from dupest.sources.tables import stream_table
 from dupest.streaming import maintain
@@ -52,3 +54,34 @@ def test_state_climbs_and_matches_its_filter(spark, sf):
     row = out.orderBy(F.desc("divisor")).first()
     level = row["divisor"].bit_length() - 1
     assert level > 0 and row["n_distinct"] == content_filter(b, path.at(level)).select("fp").distinct().count()
+
+
+def test_results_of_streams_do_not_pass_through_the_driver(spark, sf):
+    """Every mode leaves its rows in the shared folder; the last batch counts where a batch holds all rows."""
+    rows = spark.range(200).select((F.col("id") % 7).alias("k"), "id").withColumn("ts", F.timestamp_seconds(F.col("id") + 1_000_000))
+    place = scratch(spark, "rows")
+    for part in (rows.where("id < 120"), rows.where("id >= 120"), rows.where("id < 50")):
+        part.coalesce(1).write.mode("append").parquet(place)
+    stream, own = stream_table(spark, place, rows, 1), storage.shared_dir(spark).removeprefix("file://")
+    once = maintain.drained(maintain.once_per_event(stream, "id", late="60 days"), "once", "append", scratch(spark, "check"))
+    assert sorted(r.id for r in once.collect()) == list(range(200))
+    counts = stream.groupBy("k").agg(F.count("*").alias("n"))
+    want = {k: len([i for i in [*range(200), *range(50)] if i % 7 == k]) for k in range(7)}
+    last = maintain.drained(counts, "last", "complete", scratch(spark, "check"))
+    assert {r.k: r.n for r in last.collect()} == want and last.count() == 7
+    every = maintain.drained(counts, "every", "update", scratch(spark, "check"))
+    assert every.count() == 21 and {r.k: r.n for r in every.groupBy("k").agg(F.max("n").alias("n")).collect()} == want
+    for name, out in (("once", once), ("last", last), ("every", every)):
+        assert out.inputFiles() and all(own in f for f in out.inputFiles()), name
+
+
+def test_a_stream_without_rows_gives_none(spark):
+    place = scratch(spark, "rows")
+    none = spark.createDataFrame([], "k long, ts timestamp")
+    none.write.parquet(place)
+    for mode in ("append", "update"):
+        assert maintain.drained(stream_table(spark, place, none).select("k"), f"none_{mode}", mode, scratch(spark, "check")).collect() == []
+
+
+def test_the_log_is_counted_from_files(spark, sf):
+    assert QUERIES["stream_dedup_log"](spark, sf).inputFiles()
