@@ -72,9 +72,12 @@ def ratio_by_window(stream: DataFrame, flt: Filter, width: str, slide: str | Non
 
 
 def ratio_by_session(stream: DataFrame, key: str, flt: Filter, gap: str, late: str = "10 minutes", ts: str = "ts") -> DataFrame:
-    """The same per session of a key: sessions end after a gap without rows."""
+    """The same per session of a key: sessions end after a gap without rows, also one of exactly that length.
+
+    Spark joins a session to a row right at its end, so that windows are given a microsecond less.
+    """
     passes = F.pmod(F.col("fp"), F.lit(flt.divisor)) == flt.remainder
-    rows = stream.withWatermark(ts, late).groupBy(key, F.session_window(ts, gap).alias("w"))
+    rows = stream.withWatermark(ts, late).groupBy(key, F.session_window(ts, f"{gap} -1 microseconds").alias("w"))
     return rows.agg(F.count("*").alias("n"), (flt.divisor * F.size(F.collect_set(F.when(passes, F.col("fp"))))).cast("long").alias("est_distinct"))
 
 

@@ -3,7 +3,7 @@
 from pyspark.sql import functions as F
 
 from dupest.operators.adaptive import ResiduePath
-from dupest.operators.content_sample import content_filter
+from dupest.operators.content_sample import Filter, content_filter
 from dupest.operators.maintenance import SampleStore
 from dupest.plans import workloads as W
 from dupest.plans.queries import QUERIES
@@ -85,3 +85,15 @@ def test_a_stream_without_rows_gives_none(spark):
 
 def test_the_log_is_counted_from_files(spark, sf):
     assert QUERIES["stream_dedup_log"](spark, sf).inputFiles()
+
+
+def test_sessions_are_read_from_files_of_the_last_batch(spark, sf):
+    """One row a session, in files; sessions that a later batch joins are told once."""
+    assert QUERIES["stream_ratio_session"](spark, sf).inputFiles()
+    hours, place = (0, 5, 20, 10, 14), scratch(spark, "rows")
+    rows = spark.createDataFrame([(1, h, 4 * h + 3) for h in hours], "user_id long, h long, fp long").withColumn("ts", F.timestamp_seconds(F.col("h") * 3600 + 1_000_000))
+    for part in (rows.where("h in (0, 5, 20)"), rows.where("h = 10"), rows.where("h = 14")):
+        part.coalesce(1).write.mode("append").parquet(place)
+    s = maintain.ratio_by_session(stream_table(spark, place, rows, 1), "user_id", Filter(4, 3), "6 hours", late="2 days")
+    out = maintain.drained(s, "sessions", "complete", scratch(spark, "check"))
+    assert out.inputFiles() and [(r.n, r.est_distinct) for r in out.orderBy("w").collect()] == [(4, 16), (1, 4)]
