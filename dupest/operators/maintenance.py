@@ -92,6 +92,7 @@ class Header:
     pending: int = 0
     total_bytes: int = 0
     estimates: int = 0
+    fixed: bool = False
 
     @property
     def filter(self) -> Filter:
@@ -186,8 +187,8 @@ class SampleStore:
         return content_filter(out, h.filter)
 
     # -- steps -------------------------------------------------------------------------------
-    def initial_scan(self, blocks: DataFrame, target: int, path: ResiduePath, level: int = 0, kind: str = "location") -> None:
-        """The one full scan; the volume's size is seen on the way."""
+    def initial_scan(self, blocks: DataFrame, target: int, path: ResiduePath, level: int = 0, kind: str = "location", fixed: bool = False) -> None:
+        """The one full scan; the volume's size is seen on the way.  ``fixed``: the filter stays, however large the sample gets."""
         if kind not in KINDS:
             raise ValueError(f"kind is one of {KINDS}")
         seen = Observation()
@@ -197,7 +198,7 @@ class SampleStore:
             total = seen.get["total"] or 0
         except Py4JJavaError:  # an input known to be empty is folded away, and the observation with it
             total = 0
-        self._publish(Header(path.m0, path.x0, path.seed, level, target, kind, generation=1, total_bytes=total))
+        self._publish(Header(path.m0, path.x0, path.seed, level, target, kind, generation=1, total_bytes=total, fixed=fixed))
 
     def log_batch(self, batch: DataFrame, batch_id: int) -> None:
         """Put by the sampled changes of one consistency point; a batch that came before is passed over."""
@@ -213,14 +214,15 @@ class SampleStore:
         return should_estimate(h.pending, h.target, bytes_now, h.total_bytes)
 
     def estimate_now(self, live: DataFrame | None, total_bytes: int, dead_files: DataFrame | None = None) -> DataFrame:
-        """Merge the logs, remove stale entries, count, estimate, and tighten if the sample has outgrown its target; one row, computed."""
+        """Merge the logs, remove stale entries, count, estimate, and tighten if the sample has outgrown its target (unless the filter is fixed); one row, computed."""
         h = self.header
         entries = self.merged(h)
         if h.kind == "location":
             entries = drop_stale(entries, live, dead_files)
         h = replace(h, generation=h.generation + 1, logs=(), pending=0, total_bytes=total_bytes, estimates=h.estimates + 1)
         entries.write.mode("overwrite").parquet(f"{self.path}/gen-{h.generation}")
-        if up := steps_up(count_sample(self._generation(h.generation)).first()["n_distinct"], h.target):
+        up = 0 if h.fixed else steps_up(count_sample(self._generation(h.generation)).first()["n_distinct"], h.target)
+        if up:
             h = replace(h, level=h.level + up, generation=h.generation + 1)
             content_filter(self._generation(h.generation - 1), h.filter).write.mode("overwrite").parquet(f"{self.path}/gen-{h.generation}")
         out = estimate_of(self._generation(h.generation).groupBy("fp").agg(F.first("size").alias("size")), h.filter, total_bytes)

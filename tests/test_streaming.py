@@ -1,12 +1,16 @@
 """The on-line estimate as a stream."""
 
+import os
+
+import duckdb
+from conftest import TABLES, same
 from pyspark.sql import functions as F
 
 from dupest.operators.adaptive import ResiduePath
 from dupest.operators.content_sample import Filter, content_filter
 from dupest.operators.maintenance import SampleStore
 from dupest.plans import workloads as W
-from dupest.plans.queries import QUERIES
+from dupest.plans.queries import QUERIES, SQL
 from dupest.sources import storage
 from dupest.sources.storage import scratch
 from dupest.sources.tables import stream_table
@@ -97,3 +101,13 @@ def test_sessions_are_read_from_files_of_the_last_batch(spark, sf):
     s = maintain.ratio_by_session(stream_table(spark, place, rows, 1), "user_id", Filter(4, 3), "6 hours", late="2 days")
     out = maintain.drained(s, "sessions", "complete", scratch(spark, "check"))
     assert out.inputFiles() and [(r.n, r.est_distinct) for r in out.orderBy("w").collect()] == [(4, 16), (1, 4)]
+
+
+def test_maintained_sample_keeps_its_filter_on_larger_volumes(spark, sf, tmp_path):
+    """Twelve times the documents, each time shifted by a character: more than twice the target passes the filter."""
+    for t in TABLES:
+        os.symlink(f"{sf}/{t}.parquet", tmp_path / f"{t}.parquet")
+    (tmp_path / "documents.parquet").unlink()
+    duckdb.sql(f"COPY (SELECT d.* REPLACE (doc_id + k * 1000 AS doc_id, repeat('-', k::INTEGER) || text AS text) FROM '{sf}/documents.parquet' d, (SELECT unnest(range(12)) AS k)) TO '{tmp_path}/documents.parquet' (FORMAT parquet)")
+    same("stream_maintain", spark, str(tmp_path), QUERIES, SQL)
+    assert QUERIES["stream_maintain"](spark, str(tmp_path)).first().n_distinct > 2000
