@@ -9,6 +9,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from dupest.functions import accuracy, blocks, fingerprints
+from dupest.plans.queries import QUERIES
 
 
 @pytest.mark.parametrize("alpha,beta,want", [(0.1, 0.9, 270), (0.06, 0.99, 1843), (0.03, 0.999, 12030), (0.01, 0.9999, 151367)])
@@ -105,3 +106,18 @@ def test_collision_correction(spark):
     seen = slots * (1 - (1 - 1 / slots) ** n)
     got = spark.range(1).select(accuracy.correct_collisions(F.lit(seen), slots).alias("n")).first().n
     assert math.isclose(got, n, rel_tol=1e-6)
+
+
+def test_target_sizes_are_those_of_a_given_table(spark, sf):
+    """The bytes a sample needs come from the distinct blocks of the documents, read by Spark."""
+    texts = [r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    sizes = [len(b.encode()) for b in {t[k : k + 64] for t in texts for k in range(0, len(t), 64)}]
+    s, ss = sum(sizes), sum(n * n for n in sizes)
+    table = QUERIES["target_size_table"](spark, sf)
+    assert table.inputFiles() == [f"file://{sf}/documents.parquet"]
+    rows = table.collect()
+    assert [r.printed_value for r in rows if not r.matches_formula] == [1513670] and len(rows) == 4
+    for r in rows:
+        assert (r.n_distinct, r.distinct_bytes) == (len(sizes), s)
+        assert r.target_bytes == math.ceil(accuracy.z_of(r.beta) ** 2 / r.alpha**2 * (ss / s)) and r.within_reach == (s >= r.target_bytes)
+    assert {r.within_reach for r in rows} == {True, False}
